@@ -1,7 +1,7 @@
 """All queries and SQL of the subpackage."""
 
-from . import secrets
+from . import packing, secrets, simhash
 
-_MODULES = (secrets,)
+_MODULES = (packing, secrets, simhash)
 QUERIES = {k: v for m in _MODULES for k, v in m.QUERIES.items()}
 ORACLES = {k: v for m in _MODULES for k, v in m.ORACLES.items()}
