@@ -1,7 +1,7 @@
 """All queries and SQL of the subpackage."""
 
-from . import packing, secrets, simhash
+from . import packing, secrets, simhash, toxicity
 
-_MODULES = (packing, secrets, simhash)
+_MODULES = (packing, secrets, simhash, toxicity)
 QUERIES = {k: v for m in _MODULES for k, v in m.QUERIES.items()}
 ORACLES = {k: v for m in _MODULES for k, v in m.ORACLES.items()}
