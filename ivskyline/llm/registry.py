@@ -1,7 +1,7 @@
 """All queries and SQL of the subpackage."""
 
-from . import packing, quality, secrets, simhash, toxicity
+from . import packing, quality, secrets, simhash, toxicity, warc
 
-_MODULES = (packing, quality, secrets, simhash, toxicity)
+_MODULES = (packing, quality, secrets, simhash, toxicity, warc)
 QUERIES = {k: v for m in _MODULES for k, v in m.QUERIES.items()}
 ORACLES = {k: v for m in _MODULES for k, v in m.ORACLES.items()}
