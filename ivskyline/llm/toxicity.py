@@ -185,6 +185,19 @@ def score(docs: DataFrame, model: SentenceModel, doc: str = "doc_id", text: str
     return docs.select(F.col(doc).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, schema)
 
 
+def accepted(docs: DataFrame, model: SentenceModel, threshold: float = 0.7, text: str = "text") -> DataFrame:
+    """The rows of docs, all columns, that score below the threshold."""
+    at = docs.columns.index(text)
+    shared = docs.sparkSession.sparkContext.broadcast(model)
+
+    def run(batches):
+        m = shared.value
+        for batch in batches:
+            yield batch.filter(pa.array([m.score(v.as_py() or "") < threshold for v in batch.column(at)], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def trained(docs: DataFrame, labels: DataFrame, sample: int = 6000) -> SentenceModel:
     pairs = labelled_sample(docs, labels, "toxic", ~held_out(3, 1), sample)
     return fit([t for t, _ in pairs], [y for _, y in pairs])
