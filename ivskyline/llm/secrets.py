@@ -77,7 +77,7 @@ def blobs(paths: DataFrame, path: str, text: str) -> DataFrame:
 
 
 def scan(addressed: DataFrame, ledger: DataFrame | None = None, rules=RULES) -> DataFrame:
-    """New ledger rows (blob, rule, spans): the pairs of these blobs and rules that the ledger lacks.
+    """(blob, found): for each blob with a rule that the ledger lacks, the spans under each such rule.
 
     The text of one path for each blob is read; that path is chosen from the light columns, so
     large groups of copies never meet in one task.
@@ -91,14 +91,29 @@ def scan(addressed: DataFrame, ledger: DataFrame | None = None, rules=RULES) ->
         todo = todo.join(seen, "blob", "left").withColumn("rules", F.array_except(wanted, F.coalesce("seen", F.array().cast("array<string>")))).where(F.size("rules") > 0)
     picked = todo.select("path", F.col("blob").alias("b"), "rules")
     texts = addressed.hint("shuffle_hash").join(picked.hint("shuffle_hash"), addressed["path"].eqNullSafe(picked["path"]) & (addressed["blob"] == picked["b"])).select("blob", "text", "rules")
-    scanned = texts.select("blob", *[F.when(F.array_contains("rules", r.id), spans_of(F.col("text"), r, k)).alias(f"s{k}") for k, r in enumerate(rules)])
+    spans = texts.select("blob", *[F.when(F.array_contains("rules", r.id), spans_of(F.col("text"), r, k)).alias(f"s{k}") for k, r in enumerate(rules)])
     rows = F.array(*[F.struct(F.lit(r.id).alias("rule"), F.col(f"s{k}").alias("spans")) for k, r in enumerate(rules)])
-    return scanned.select("blob", F.explode(rows).alias("r")).where("r.spans is not null").select("blob", "r.rule", "r.spans").dropDuplicates(["blob", "rule"])
+    found = spans.select("blob", F.filter(rows, lambda x: x["spans"].isNotNull()).alias("found"))
+    repeated = addressed.groupBy("path").agg(F.count("*").alias("n")).where("n > 1")
+    return found if repeated.isEmpty() else found.dropDuplicates(["blob"])
 
 
-def findings_by_path(addressed: DataFrame, ledger: DataFrame) -> DataFrame:
-    """(path, blob, spans): all spans of each path's blob, by start, then kind. Blobs without a find keep their paths."""
-    hits = ledger.where(F.size("spans") > 0).groupBy("blob").agg(F.sort_array(F.flatten(F.collect_list("spans"))).alias("spans"))
+def ledger_rows(scanned: DataFrame) -> DataFrame:
+    """What a run adds to the ledger: (blob, rule, spans)."""
+    return scanned.select("blob", F.explode("found").alias("r")).select("blob", "r.rule", "r.spans")
+
+
+def blob_hits(scanned: DataFrame, ledger: DataFrame | None = None, rules=RULES) -> DataFrame:
+    """(blob, spans): all spans of each blob that has any, by start, then kind."""
+    new = scanned.select("blob", F.flatten("found.spans").alias("spans"))
+    if ledger is not None:
+        old = ledger.where(F.col("rule").isin([r.id for r in rules])).select("blob", "spans")
+        new = new.unionByName(old).where(F.size("spans") > 0).groupBy("blob").agg(F.flatten(F.collect_list("spans")).alias("spans"))
+    return new.where(F.size("spans") > 0).select("blob", F.sort_array("spans").alias("spans"))
+
+
+def findings_by_path(addressed: DataFrame, hits: DataFrame) -> DataFrame:
+    """(path, blob, spans): the spans of each path's blob. Blobs without a find keep their paths."""
     return addressed.select("path", "blob").join(hits, "blob", "left").select("path", "blob", F.coalesce("spans", F.array().cast(SPAN)).alias("spans"))
 
 
@@ -110,8 +125,33 @@ def shown(spans: Column, rules=RULES) -> Column:
 def secret_scan(docs: DataFrame, path: str = "doc_id", text: str = "text", ledger: DataFrame | None = None, rules=RULES) -> DataFrame:
     """Findings of every path under `rules`, with what the ledger has and what a scan of the rest adds."""
     addressed = blobs(docs, path, text)
-    new = scan(addressed, ledger, rules)
-    return findings_by_path(addressed, new if ledger is None else ledger.select("blob", "rule", "spans").where(F.col("rule").isin([r.id for r in rules])).unionByName(new))
+    return findings_by_path(addressed, blob_hits(scan(addressed, ledger, rules), ledger, rules))
+
+
+def masked(text: Column, spans: Column, rules=RULES) -> Column:
+    """The text with each span, or run of overlapping spans, replaced by the name of its first kind."""
+    names = F.array(*[F.lit(f"[{r.kind.upper()}]") for r in rules])
+    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
+
+    def step(state: Column, span: Column) -> Column:
+        fresh = span["start"] >= state["at"]
+        gap = F.when(fresh, F.concat(F.substring(text, state["at"] + 1, span["start"] - state["at"]), F.element_at(names, span["kind"] + 1))).otherwise(F.lit(""))
+        return F.struct(F.greatest(state["at"], span["end"]).alias("at"), F.concat(state["out"], gap).alias("out"))
+
+    return F.aggregate(spans, start, step, lambda s: F.concat(s["out"], F.substring(text, s["at"] + 1, F.char_length(text))))
+
+
+def redacted(docs: DataFrame, path: str = "doc_id", text: str = "text", ledger: DataFrame | None = None, rules=RULES) -> DataFrame:
+    """The rows of docs, all columns, with secrets masked; a column n_chars follows the text."""
+    addressed = blobs(docs, path, text)
+    hits = blob_hits(scan(addressed, ledger, rules), ledger, rules).select(F.col("blob").alias("_blob"), F.col("spans").alias("_spans"))
+    body = F.coalesce(F.col(text), F.lit(""))
+    out = docs.join(hits, F.sha2(body, 256) == F.col("_blob"), "left")
+    changed = F.when(F.col("_spans").isNull(), F.col(text)).otherwise(masked(body, F.col("_spans"), rules))
+    out = out.withColumn(text, changed)
+    if "n_chars" in docs.columns:
+        out = out.withColumn("n_chars", F.when(F.col("_spans").isNull(), F.col("n_chars")).otherwise(F.char_length(text).cast(docs.schema["n_chars"].dataType)))
+    return out.select(*docs.columns)
 
 
 def digest(found: DataFrame) -> DataFrame:
