@@ -213,7 +213,8 @@ def representatives(docs: DataFrame, doc: str = "doc_id", text: str = "text", **
     """The rows of docs, all columns, that stand for their group: those of its least id, one row where the id repeats."""
     found = near_duplicates(docs, doc, text, **options)
     keys = written(found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("doc_id").agg(F.count("*").alias("n")), "representatives")
-    kept = docs.join(keys.select(F.col("doc_id").alias("_key")), F.col(doc).cast("long").eqNullSafe(F.col("_key")), "left_semi")
+    # texts go to the keys by shuffle at every size; a hash of the keys needs no sort of the texts
+    kept = docs.join(keys.select(F.col("doc_id").alias("_key")).hint("shuffle_hash"), F.col(doc).cast("long").eqNullSafe(F.col("_key")), "left_semi")
     return kept if keys.where("n > 1").isEmpty() else kept.dropDuplicates([doc])
 
 
