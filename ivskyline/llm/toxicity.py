@@ -91,8 +91,8 @@ class SentenceModel:
         return out
 
 
-def fit(texts: list[str], labels: list[int], threshold: float = 0.7, least_df: int = 5, least_z: float = 6.0, rounds: int = 200, rate: float = 0.3, decay: float = 1e-3) -> SentenceModel:
-    """Weights from document labels. Features are those whose share among toxic documents stands out by `least_z` deviations."""
+def fit(texts: list[str], labels: list[int], threshold: float = 0.7, chance: float = 0.1, rounds: int = 200, rate: float = 0.3, decay: float = 1e-3) -> SentenceModel:
+    """Weights from document labels. Features are those so much commoner in toxic documents that fewer than `chance` of all features would be by accident."""
     y = np.asarray(labels, dtype=float)
     if len(set(labels)) < 2:
         return SentenceModel({}, -20.0, -20.0)
@@ -102,10 +102,13 @@ def fit(texts: list[str], labels: list[int], threshold: float = 0.7, least_df: i
         of = counts[label]
         for f in {f for w in set(words_of(t)) for f in features(w)}:
             of[f] = of.get(f, 0) + 1
+    # a feature of n documents, k of them toxic, has by accident a probability of at most exp(-n KL(k/n, share)); all features are tested
+    least = np.log(len(set(counts[0]) | set(counts[1])) / chance)
     chosen = []
-    for f in counts[1]:
-        total = counts[1][f] + counts[0].get(f, 0)
-        if total >= least_df and (counts[1][f] - total * share) / np.sqrt(total * share * (1 - share)) >= least_z:
+    for f, k in counts[1].items():
+        total = k + counts[0].get(f, 0)
+        q = k / total
+        if q > share and total * (q * np.log(q / share) + ((1 - q) * np.log((1 - q) / (1 - share)) if q < 1 else 0.0)) >= least:
             chosen.append(f)
     if not chosen:
         return SentenceModel({}, -20.0, -20.0)
