@@ -210,6 +210,29 @@ def advance(view: View, new: DataFrame, reduce: bool = True, mode: str = "tie_do
     return View(window, packed, nrsky, written(latest, "recent"), sky, witness)
 
 
+def catch_up(view: View, news: list[DataFrame], kernel: str = "shared") -> View:
+    """The view after several timestamps at once: every new right end is a path of its own, side by side, and one window per series finds the new rows."""
+    if not news:
+        return view
+    window = view.window.slide(len(news))
+    lo, t = window.lo, window.t_c
+    kind = view.packed.schema["vals"].dataType.elementType.simpleString()
+    columns = None
+    for k, new in enumerate(news):
+        one = new.select("series_id", F.lit(k).alias("k"), F.col("v").cast(kind).alias("v"))
+        columns = one if columns is None else columns.unionByName(one)
+    added = columns.groupBy("series_id").agg(F.transform(F.sort_array(F.collect_list(F.struct("k", "v"))), lambda p: p["v"]).alias("added"))
+    grown = view.packed.join(added, "series_id").select("series_id", F.concat("vals", "added").alias("vals"))
+    packed = written(grown.select("series_id", F.lit(lo).cast("long").alias("lo"), F.slice("vals", -window.w, window.w).alias("vals")), "window")
+    levels = path_levels(packed, lo, list(range(max(lo, view.window.t_c + 1), t + 1)), kernel)
+    known = view.recent.select(F.lit(view.window.t_c).cast("long").alias("hi"), F.col("lo").alias("k"), "series_id")
+    fresh = written(views.drop_redundant(levels.unionByName(known)).where(F.col("hi") > view.window.t_c), "fresh")
+    nrsky = written(expire(view.nrsky, lo).unionByName(fresh.select(*view.nrsky.columns)), "view")
+    latest = view.recent.unionByName(fresh.select("series_id", "lo")).groupBy("series_id").agg(F.max("lo").alias("lo"))
+    sky = written(otf.query(packed, lo, t), "skyline")
+    return View(window, packed, nrsky, written(latest, "recent"), sky, written(witnesses(packed, sky, lo, t), "witness"))
+
+
 def expire(nrsky: DataFrame, lo: int) -> DataFrame:
     """Rows whose interval still lies in the window; laid out by left end, this drops one directory."""
     return nrsky.where(F.col("lo") >= lo)

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from . import sqltext as sql
 from .functions import maxsketch
-from .operators import assemble, dnc, exact, merge, naive, orderlist, otf, properties, slide, views
+from .operators import assemble, dnc, exact, merge, naive, orderlist, otf, properties, serve, slide, views
 from .plans import measures, planner
 from .sources import workloads as W
 from .store import shared_root, written
@@ -327,4 +327,26 @@ def stream_daily_hits_k2(s, d):
     return s.read.schema("series_id long, t long, v long").parquet(f"{path}/out")
 
 
+def _serve(method="view", held=None):
+    def run(s, d):
+        own = written(W.k2(s, d), "window")
+        view = views.build(own, 1, 30)
+        return serve.query_many(own, view, _asked(s), 1, 30, method=method) if held is None else serve.joined(own, view, _asked(s), 1)
+
+    return run
+
+
+query("batch_view_queries_k2", _BATCH)(_serve())
+query("batch_view_queries_joined_k2", _BATCH)(_serve(held=0))
+query("batch_fly_queries_k2", _BATCH)(_serve("fly"))
+query("batch_naive_queries_k2", _BATCH)(_serve("naive"))
+
+
+def _caught_up(load, by: int) -> slide.View:
+    own = written(load, "series")
+    return slide.catch_up(slide.start(own, 22, 12), [own.select("series_id", F.element_at("vals", 13 + k).alias("v")) for k in range(by)])
+
+
+query("view_after_catch_up_k4", sql.nrsky(sql.k4(24, 35), 24, 35))(lambda s, d: _caught_up(W.k4(s, d, 11, 35), 13).nrsky)
+query("view_after_catch_up_k2", sql.nrsky(sql.k2(16, 27), 16, 27))(lambda s, d: _caught_up(W.k2(s, d, 11, 27), 5).nrsky)
 query("synthetic_normal")(lambda s, d: otf.query(W.normal_series(s, 2000, 30, 0.5), 11, 25))
