@@ -214,6 +214,29 @@ def shared_path(values: np.ndarray, counters: Counters | None = None, leaf: int
     return level
 
 
+def path_members(values: np.ndarray) -> np.ndarray:
+    """The rows that can be in any skyline of the path: the skyline of the whole, and rows that a member dominates while tying with it at the newest timestamp."""
+    if not len(values):
+        return np.empty(0, dtype=np.int64)
+    near = np.flatnonzero(values.max(axis=1) >= values.min(axis=1).max())
+    sky = near[sort_filter(values[near])]
+    rest = np.setdiff1d(np.flatnonzero(np.isin(values[:, -1], values[sky, -1])), sky, assume_unique=True)
+    lost = np.zeros(len(rest), dtype=bool)
+    for v in np.unique(values[rest, -1]):
+        own = values[rest, -1] == v
+        lost[own] = dominated(values[rest[own]], values[sky[values[sky, -1] == v]])
+    return np.union1d(sky, rest[lost])
+
+
+def reduced_path(values: np.ndarray, counters: Counters | None = None) -> np.ndarray:
+    """Levels by shared divide and conquer over the few rows that can have one."""
+    level = np.full(len(values), -1)
+    rows = path_members(values)
+    if len(rows):
+        level[rows] = shared_path(values[rows], counters)
+    return level
+
+
 def levels_one_by_one(values: np.ndarray) -> np.ndarray:
     """The same levels with a divide and conquer of its own for every interval: nothing is shared."""
     n, m = values.shape

@@ -23,16 +23,17 @@ def paths(packed: DataFrame, lo: int, his: list[int]) -> DataFrame:
 
 
 KERNELS = {
+    "reduced": kernels.reduced_path,
     "shared": kernels.shared_path,
     "pairwise": lambda v: kernels.first_levels(kernels.unblocked(v, v)),
     "separate": kernels.levels_one_by_one,
 }
 
 
-def path_levels(packed: DataFrame, lo: int, his: list[int], kernel: str = "shared", group: int = GROUP, n: int | None = None) -> DataFrame:
+def path_levels(packed: DataFrame, lo: int, his: list[int], kernel: str = "reduced", group: int = GROUP, n: int | None = None) -> DataFrame:
     """(hi, k, series_id): k is the greatest left end in [lo:hi] with the series in the skyline of [k:hi]; series that enter nowhere have no row.
 
-    kernel: shared divide and conquer, pairwise blocking, or a divide and conquer for each interval by itself. Each right end is a path of its
+    kernel: shared divide and conquer, over all series or reduced to those that can be in any of the skylines; pairwise blocking, or a divide and conquer for each interval by itself. Each right end is a path of its
     own, so they run side by side; sets beyond `group` series are split over tasks.
     """
     n = packed.count() if n is None else n
@@ -98,7 +99,7 @@ def path_levels_distributed(packed: DataFrame, lo: int, his: list[int], blocks:
     return joined.select("hi", (top + lo).alias("k"), "series_id").where("k is not null")
 
 
-def skylist(packed: DataFrame, lo: int, hi: int, kernel: str = "shared") -> DataFrame:
+def skylist(packed: DataFrame, lo: int, hi: int, kernel: str = "reduced") -> DataFrame:
     """(hi, level, series_id): element `level` holds the series in the skyline of [hi-level:hi] and of no shorter interval of the path."""
     return path_levels(packed, lo, [hi], kernel).select("hi", (F.col("hi") - F.col("k")).alias("level"), "series_id")
 

@@ -167,7 +167,7 @@ class View:
         return views.query(self.nrsky, self.packed, i, j, checks)
 
 
-def start(packed: DataFrame, t_c: int, w: int, kernel: str = "shared") -> View:
+def start(packed: DataFrame, t_c: int, w: int, kernel: str = "reduced") -> View:
     window = BaseWindow(t_c, w)
     own = written(cut(packed, window.lo, t_c), "window")
     nrsky = written(views.build(own, window.lo, t_c, kernel), "view")
@@ -175,7 +175,7 @@ def start(packed: DataFrame, t_c: int, w: int, kernel: str = "shared") -> View:
     return View(window, own, nrsky, views.most_recent(nrsky).select("series_id", "lo"), sky, written(witnesses(own, sky, window.lo, t_c), "witness"))
 
 
-def advance(view: View, new: DataFrame, reduce: bool = True, mode: str = "tie_dominated", kernel: str = "shared", counters: dict | None = None) -> View:
+def advance(view: View, new: DataFrame, reduce: bool = True, mode: str = "tie_dominated", kernel: str = "reduced", counters: dict | None = None) -> View:
     """The view after timestamp t_c + 1 with new values (series_id, v). reduce=False skips the first two steps' cuts: levels over all series."""
     old = view.window
     window = old.slide()
@@ -199,7 +199,7 @@ def advance(view: View, new: DataFrame, reduce: bool = True, mode: str = "tie_do
         source = packed.join(entering, "series_id", "left_semi")
     else:
         entering, source = packed.select("series_id"), packed
-    levels = path_levels(source, lo, [t], kernel)
+    levels = path_levels(source, lo, [t], "shared" if reduce and kernel == "reduced" else kernel)
     # 3: those that are new
     recent = view.recent.select("series_id", F.col("lo").alias("newest"))
     fresh = written(levels.join(recent, "series_id", "left").where(F.col("newest").isNull() | (F.col("k") > F.col("newest"))).select(F.col("k").alias("lo"), "hi", "series_id"), "fresh")
@@ -210,7 +210,7 @@ def advance(view: View, new: DataFrame, reduce: bool = True, mode: str = "tie_do
     return View(window, packed, nrsky, written(latest, "recent"), sky, witness)
 
 
-def catch_up(view: View, news: list[DataFrame], kernel: str = "shared") -> View:
+def catch_up(view: View, news: list[DataFrame], kernel: str = "reduced") -> View:
     """The view after several timestamps at once: every new right end is a path of its own, side by side, and one window per series finds the new rows."""
     if not news:
         return view

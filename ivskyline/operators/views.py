@@ -24,7 +24,7 @@ def drop_redundant(levels: DataFrame) -> DataFrame:
     return levels.withColumn("_newest", newest).where(F.col("_newest").isNull() | (F.col("k") > F.col("_newest"))).select(F.col("k").alias("lo"), "hi", "series_id")
 
 
-def build(packed: DataFrame, lo: int, hi: int, kernel: str = "shared") -> DataFrame:
+def build(packed: DataFrame, lo: int, hi: int, kernel: str = "reduced") -> DataFrame:
     """The view over [lo:hi]: every right end is a path of its own, all at once, then one window per series."""
     return drop_redundant(path_levels(packed, lo, list(range(lo, hi + 1)), kernel))
 

@@ -189,6 +189,8 @@ query("most_recent_interval_k4", sql.over_view(sql.k4(11, 22), 11, 22, "select s
 query("view_bound_k4", "select 0::bigint as series_id, 0::bigint as n, 0::bigint as los, 0::bigint as his where false")(lambda s, d: views.bound_breaches(views.build(W.k4(s, d, 11, 22), 11, 22), 12))
 query("skylist_five", sql.over_view(sql.k8(1, 3), 1, 3, "select hi, hi - max(lo) as level, series_id from cube where hi = 3 group by hi, series_id"))(lambda s, d: dnc.skylist(W.k8(s), 1, 3))
 query("skylist_k4", sql.over_view(sql.k4(11, 22), 11, 22, "select hi, hi - max(lo) as level, series_id from cube where hi = 22 group by hi, series_id"))(lambda s, d: dnc.skylist(W.k4(s, d, 11, 22), 11, 22))
+query("path_levels_shared_k4", sql.levels(sql.k4(11, 22), 11, [16, 22]))(lambda s, d: dnc.path_levels(W.k4(s, d, 11, 22), 11, [16, 22], "shared"))
+query("path_levels_reduced_k4", sql.levels(sql.k4(11, 22), 11, [16, 22]))(lambda s, d: dnc.path_levels(W.k4(s, d, 11, 22), 11, [16, 22], "reduced"))
 query("path_levels_pairwise_k4", sql.levels(sql.k4(11, 22), 11, [16, 22]))(lambda s, d: dnc.path_levels(W.k4(s, d, 11, 22), 11, [16, 22], "pairwise"))
 query("path_levels_separate_k4", sql.levels(sql.k4(11, 22), 11, [16, 22]))(lambda s, d: dnc.path_levels(W.k4(s, d, 11, 22), 11, [16, 22], "separate"))
 query("path_levels_distributed_k4", sql.levels(sql.k4(11, 22), 11, [16, 22]))(lambda s, d: dnc.path_levels_distributed(W.k4(s, d, 11, 22), 11, [16, 22], 3))
@@ -205,7 +207,7 @@ def _slid(load, by: int, **options) -> slide.View:
 
 query("view_after_slide_k2", sql.nrsky(sql.k2(14, 25), 14, 25))(lambda s, d: _slid(W.k2(s, d, 11, 25), 3).nrsky)
 query("view_after_slide_k4", sql.nrsky(sql.k4(14, 25), 14, 25))(lambda s, d: _slid(W.k4(s, d, 11, 25), 3).nrsky)
-query("view_after_slide_unreduced_k4", sql.nrsky(sql.k4(12, 23), 12, 23))(lambda s, d: _slid(W.k4(s, d, 11, 23), 1, reduce=False).nrsky)
+query("view_after_slide_unreduced_k4", sql.nrsky(sql.k4(12, 23), 12, 23))(lambda s, d: _slid(W.k4(s, d, 11, 23), 1, reduce=False, kernel="shared").nrsky)
 query("view_after_slide_tie_mode_k1", sql.nrsky(sql.k1(12, 23), 12, 23))(lambda s, d: _slid(W.k1(s, d, 11, 23), 1, mode="tie").nrsky)
 query("window_skyline_after_slide_k4", sql.skyline(sql.k4(12, 23), 12, 23))(lambda s, d: _slid(W.k4(s, d, 11, 23), 1).sky)
 query("witness_after_slide_k4", f"select series_id from ({sql.k4(12, 23)}) group by series_id having series_id not in ({sql.skyline(sql.k4(12, 23), 12, 23)})")(lambda s, d: _slid(W.k4(s, d, 11, 23), 1).witness.select("series_id"))

@@ -6,6 +6,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from ivskyline.functions import kernels, rpst
+from ivskyline.functions.local import LocalIndex
 from ivskyline.operators.orderlist import reinsert
 
 
@@ -41,6 +42,7 @@ def test_levels_of_a_path(x):
                 want[s] = k
     assert (kernels.shared_path(x, leaf=2) == want).all()
     assert (kernels.levels_one_by_one(x) == want).all()
+    assert (kernels.reduced_path(x) == want).all()
     assert (kernels.first_levels(kernels.unblocked(x, x)) == want).all()
 
 
@@ -88,8 +90,26 @@ def test_trees_answer_range_minima_while_they_slide(w, lo, seed):
         lo += 1
 
 
+@settings(max_examples=40, deadline=None)
+@given(st.integers(1, 30), st.integers(1, 7), st.sampled_from([2, 4, 40]), st.integers(0, 10**6))
+def test_local_methods_agree_through_slides(n, w, top, seed):
+    rng = np.random.default_rng(seed)
+    v = rng.integers(0, top, (n, w + 9))
+    index = LocalIndex(v[:, :w], w)
+    for s in range(9):
+        for _ in range(3):
+            i = int(rng.integers(index.t_c - w + 1, index.t_c + 1))
+            j = int(rng.integers(i, index.t_c + 1))
+            want = skyline(v[:, i - 1 : j])
+            assert index.naive(i, j).tolist() == index.fly(i, j).tolist() == index.view(i, j).tolist() == want
+        index.slide_fly(v[:, w + s])
+        index.slide_view()
+    with pytest.raises(ValueError):
+        index.view(1, 1)
+
+
 def test_circular_ranges():
-    assert rpst.circular(1, 3, 3) == [(1, 2), (0, 0)] or rpst.circular(1, 3, 3) == [(1, 2), (0, 0)]
+    assert rpst.circular(1, 3, 3) == [(1, 2), (0, 0)]
     assert rpst.circular(70, 75, 24) == [(22, 23), (0, 3)]
     with pytest.raises(ValueError):
         rpst.circular(1, 9, 3)
