@@ -351,4 +351,16 @@ def _caught_up(load, by: int) -> slide.View:
 
 query("view_after_catch_up_k4", sql.nrsky(sql.k4(24, 35), 24, 35))(lambda s, d: _caught_up(W.k4(s, d, 11, 35), 13).nrsky)
 query("view_after_catch_up_k2", sql.nrsky(sql.k2(16, 27), 16, 27))(lambda s, d: _caught_up(W.k2(s, d, 11, 27), 5).nrsky)
+@query("stream_window_statistics_k2", f"select series_id, t, s_max, s_min from (select series_id, t, (max(v) over w)::bigint as s_max, (min(v) over w)::bigint as s_min from ({sql.k2(1, 30)}) window w as (partition by series_id order by t rows between 6 preceding and current row)) where t >= 7")
+def stream_window_statistics_k2(s, d):
+    from .streaming.sketches import window_statistics
+
+    path = f"{shared_root(s)}/stream-{uuid.uuid4().hex}"
+    assemble.unpack(W.k2(s, d)).repartition(4, "series_id").write.parquet(f"{path}/in")
+    stream = s.readStream.schema("series_id long, t long, v long").parquet(f"{path}/in")
+    out = window_statistics(stream, 7).select("series_id", "t", "s_max", "s_min")
+    out.writeStream.outputMode("append").format("parquet").option("path", f"{path}/out").option("checkpointLocation", f"{path}/state").trigger(availableNow=True).start().awaitTermination()
+    return s.read.schema("series_id long, t long, s_max long, s_min long").parquet(f"{path}/out")
+
+
 query("synthetic_normal")(lambda s, d: otf.query(W.normal_series(s, 2000, 30, 0.5), 11, 25))
