@@ -4,9 +4,8 @@ from __future__ import annotations
 
 import tempfile
 import uuid
-from collections.abc import Iterator
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Stands for a null identifier while keys are compared; it sorts before every other.
@@ -68,22 +67,6 @@ def shown_id(column: str):
     return F.when(F.col(column) != NULL_ID, F.col(column)).alias(column)
 
 
-def text_blocks(batches, text: int, most: int = 1 << 21) -> Iterator[tuple[list, list]]:
-    """Rows of Arrow batches in blocks of about `most` characters, so memory doesn't depend on batch sizes.
-
-    Yields a list of rows (tuples) and the texts of column number `text`; nulls become ''.
-    """
-    rows, texts, size = [], [], 0
-    for batch in batches:
-        columns = [c.to_pylist() if k != text else None for k, c in enumerate(batch.columns)]
-        values = batch.columns[text]
-        for k in range(batch.num_rows):
-            value = values[k].as_py() or ""
-            rows.append(tuple(c[k] for c in columns if c is not None))
-            texts.append(value)
-            size += len(value)
-            if size >= most:
-                yield rows, texts
-                rows, texts, size = [], [], 0
-    if rows:
-        yield rows, texts
+def held_out(modulus: int, remainder: int, key: str = "doc_id") -> Column:
+    """Whether a row is kept from training: crc32 of its id as text, modulo `modulus`. Null ids are not."""
+    return F.coalesce(F.pmod(F.crc32(F.col(key).cast("string")), F.lit(modulus)) == remainder, F.lit(False))

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import held_out, table
 
 BINS = 12
 _UPPER = np.zeros(256, dtype=bool)
@@ -152,10 +152,6 @@ def fit(positive: np.ndarray, unlabelled: np.ndarray, threshold: float = 0.3, ro
     return model
 
 
-def held_out(modulus: int, remainder: int):
-    return F.coalesce(F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(modulus)) == remainder, F.lit(False))
-
-
 def trained(docs: DataFrame, labels: DataFrame, positives: int = 6000, unlabelled: int = 12000) -> ShapeModel:
     """Fitted on the `positives` trusted ids and `unlabelled` other ids of least hash, all outside the held-out part."""
     known = labels.where(F.col("doc_id").isNotNull() & (F.col("quality") == 1) & ~held_out(5, 0)).select("doc_id").distinct()

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import held_out, table
 
 SENTENCE = re.compile(r"[^.!?\n]+[.!?\n]*")
 WORD = re.compile(r"\w+")
@@ -166,10 +166,6 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, keep, sample
     return [(r.text, r.y) for r in rows]
 
 
-def held_out(modulus: int, remainder: int):
-    return F.coalesce(F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(modulus)) == remainder, F.lit(False))
-
-
 def score(docs: DataFrame, model: SentenceModel, doc: str = "doc_id", text: str = "text", spans: bool = False) -> DataFrame:
     """(doc_id, score[, sentences]): every whole text; sentences are (start, end, probability) of the offending ones."""
     schema = "doc_id long, score double" + ", sentences array<struct<start:int,end:int,p:double>>" * spans
