@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 
 from ..functions import kernels
 from ..model import BaseWindow
-from ..store import written
+from ..store import written, written_together
 from . import otf, views
 from .assemble import cut
 from .dnc import path_levels
@@ -28,9 +28,11 @@ SLICE = 50_000  # rows that are broadcast at a time
 
 def _slices(rows: DataFrame, size: int) -> list[pa.Table]:
     """rows in Arrow tables of about `size` rows; each is broadcast by itself, so memory is bounded however many there are."""
-    n = rows.count()
-    parts = max(1, -(-n // size))
-    return [rows.where(F.pmod(F.xxhash64("series_id"), F.lit(parts)) == k).toArrow() if parts > 1 else rows.toArrow() for k in range(parts)]
+    first = rows.limit(size + 1).toArrow()
+    if first.num_rows <= size:
+        return [first]
+    parts = -(-rows.count() // size)
+    return [rows.where(F.pmod(F.xxhash64("series_id"), F.lit(parts)) == k).toArrow() for k in range(parts)]
 
 
 def _last_strict(winner: np.ndarray, loser: np.ndarray, lo: int) -> np.ndarray:
@@ -183,16 +185,21 @@ def advance(view: View, new: DataFrame, reduce: bool = True, mode: str = "tie_do
     kind = view.packed.schema["vals"].dataType.elementType.simpleString()
     value = new.select("series_id", F.col("v").cast(kind).alias("v"))
     both = view.packed.join(value, "series_id").select("series_id", F.concat("vals", F.array("v")).alias("vals"))
-    grown = written(both.select("series_id", F.lit(lo).cast("long").alias("lo"), F.slice("vals", 2, window.w).alias("vals"), F.element_at("vals", 1).alias("old")), "window")
+    spark = view.packed.sparkSession
+    step = written_together(
+        spark,
+        window=both.select("series_id", F.lit(lo).cast("long").alias("lo"), F.slice("vals", 2, window.w).alias("vals"), F.element_at("vals", 1).alias("old")),
+        held=still_witnessed(view.witness, value, lo, t),
+    )
+    grown, held = step["window"], step["held"]
     packed = grown.select("series_id", "lo", "vals")
     # 1: the new window's skyline
-    held = written(still_witnessed(view.witness, value, lo, t), "held")
     members = grown.join(view.sky, "series_id", "left_semi").select("series_id", "vals", "old")
     broken = grown.join(view.sky, "series_id", "left_anti").join(held, "series_id", "left_anti").select("series_id", "vals", F.lit(None).cast(kind).alias("old"))
     suspects = written(members.unionByName(broken), "suspects")
     beaten = written(dominators(suspects, grown, lo), "beaten")
-    sky = written(suspects.select("series_id").join(beaten, "series_id", "left_anti"), "skyline")
-    witness = written(held.unionByName(beaten), "witness")
+    step = written_together(spark, skyline=suspects.select("series_id").join(beaten, "series_id", "left_anti"), witness=held.unionByName(beaten))
+    sky, witness = step["skyline"], step["witness"]
     # 2: levels of the path that ends at t
     if reduce:
         entering = written(path_candidates(packed, sky, lo, t, mode), "entering")
@@ -203,11 +210,11 @@ def advance(view: View, new: DataFrame, reduce: bool = True, mode: str = "tie_do
     # 3: those that are new
     recent = view.recent.select("series_id", F.col("lo").alias("newest"))
     fresh = written(levels.join(recent, "series_id", "left").where(F.col("newest").isNull() | (F.col("k") > F.col("newest"))).select(F.col("k").alias("lo"), "hi", "series_id"), "fresh")
-    nrsky = written(expire(view.nrsky, lo).unionByName(fresh), "view")
     latest = view.recent.unionByName(fresh.select("series_id", "lo")).groupBy("series_id").agg(F.max("lo").alias("lo"))
+    step = written_together(spark, view=expire(view.nrsky, lo).unionByName(fresh), recent=latest)
     if counters is not None:
         counters |= {"members": members.count(), "broken": broken.count(), "entering": entering.count(), "fresh": fresh.count()}
-    return View(window, packed, nrsky, written(latest, "recent"), sky, witness)
+    return View(window, packed, step["view"], step["recent"], sky, witness)
 
 
 def catch_up(view: View, news: list[DataFrame], kernel: str = "reduced") -> View:

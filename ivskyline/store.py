@@ -4,7 +4,9 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from concurrent.futures import ThreadPoolExecutor
 
+from pyspark import inheritable_thread_target
 from pyspark.sql import DataFrame, SparkSession
 
 
@@ -29,3 +31,12 @@ def written(df: DataFrame, label: str, by: str | None = None) -> DataFrame:
         writer = writer.partitionBy(by)
     writer.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
+
+
+def written_together(spark: SparkSession, **frames: DataFrame) -> dict[str, DataFrame]:
+    """Several frames written at once: their jobs share the cluster, and each is small beside its fixed cost."""
+    if len(frames) == 1:
+        return {k: written(df, k) for k, df in frames.items()}
+    with ThreadPoolExecutor(len(frames)) as pool:
+        jobs = {k: pool.submit(inheritable_thread_target(spark)(written), df, k) for k, df in frames.items()}
+        return {k: job.result() for k, job in jobs.items()}
