@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .assemble import cut
@@ -47,5 +47,6 @@ def always_in(answers: list[DataFrame]) -> DataFrame:
     return out
 
 
-def rank_by_max(packed: DataFrame) -> DataFrame:
-    return packed.select("series_id", F.dense_rank().over(Window.orderBy(F.array_max("vals").desc())).alias("rank"))
+def wide(packed: DataFrame, i: int, j: int) -> DataFrame:
+    """One column for each timestamp of [i:j], for display."""
+    return packed.select("series_id", *[F.element_at("vals", (F.lit(t) - F.col("lo") + 1).cast("int")).alias(f"t{t}") for t in range(i, j + 1)])

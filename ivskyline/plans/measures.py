@@ -62,6 +62,34 @@ def scan_counters(packed: DataFrame, i: int, j: int, bound: str = "window") -> D
     return otf.scanned(otf.candidates(packed, i, j, bound), counted=True).agg(F.sum("examined").alias("examined"), F.sum("removed").alias("removed"), F.sum("kept").alias("kept"))
 
 
+def tree_visits(packed: DataFrame, i: int, j: int, w: int, t_c: int) -> DataFrame:
+    """(height, least, most, total): nodes that the range minima of [i:j] visit in the trees."""
+    import numpy as np
+    import pyarrow as pa
+
+    from ..functions import rpst
+
+    def run(batches):
+        for batch in batches:
+            if batch.num_rows:
+                xs, ys = rpst._matrices(batch.column(0))
+                seen = np.zeros(len(xs), dtype=np.int64)
+                for a, b in rpst.circular(i, j, w):
+                    rpst.range_min(xs, ys, a, b, w, seen)
+                yield pa.RecordBatch.from_arrays([pa.array(seen)], ["visited"])
+
+    seen = rpst.trees(packed, t_c, w).select("tree").mapInArrow(run, "visited long")
+    return seen.agg(F.lit(rpst.height(w)).alias("height"), F.min("visited").alias("least"), F.max("visited").alias("most"), F.sum("visited").alias("total"))
+
+
+def tie_recoveries(packed: DataFrame, sky: DataFrame, lo: int, t: int, mode: str = "tie_dominated") -> DataFrame:
+    """(series, members, entering): how far the second step cuts its input, and how many it takes in beside the skyline."""
+    own = packed.agg(F.count("*").alias("series"))
+    members = sky.agg(F.count("*").alias("members"))
+    entering = slide.path_candidates(packed, sky, lo, t, mode).agg(F.count("*").alias("entering"))
+    return own.select("series", members.scalar().alias("members"), entering.scalar().alias("entering"))
+
+
 def timed(action, runs: int = 3) -> float:
     """Mean seconds of an action, after one run that does not count."""
     action()

@@ -305,6 +305,27 @@ def rollup_region_k1(s, d):
     return joined.rollup("n_regionkey", "n_nationkey").agg(F.sum(W.cents(F.col("o_totalprice"))).alias("total"))
 
 
+@query("cube_nation_year_k1", "select c_nationkey, year(o_orderdate)::int as y, sum(cast(round(o_totalprice * 100) as bigint))::bigint as total, grouping(c_nationkey)::int as over_nations, grouping(year(o_orderdate)::int)::int as over_years from orders join customer on o_custkey = c_custkey group by cube (c_nationkey, year(o_orderdate)::int)")
+def cube_nation_year_k1(s, d):
+    from .sources.tables import load
+
+    orders = load(s, d, "orders").select("o_custkey", "o_totalprice", F.year("o_orderdate").alias("y"))
+    joined = orders.join(load(s, d, "customer").select("c_custkey", "c_nationkey"), F.col("o_custkey") == F.col("c_custkey"))
+    return joined.cube("c_nationkey", "y").agg(F.sum(W.cents(F.col("o_totalprice"))).alias("total"), F.grouping("c_nationkey").cast("int").alias("over_nations"), F.grouping("y").cast("int").alias("over_years"))
+
+
+@query("user_bursts_k2", "with e as (select user_id, ts, case when ts - lag(ts) over (partition by user_id order by ts) <= interval 6 hours then 0 else 1 end as fresh from events), g as (select user_id, sum(fresh) over (partition by user_id order by ts rows unbounded preceding) as burst from e) select user_id, count(*)::bigint as n from g group by user_id, burst")
+def user_bursts_k2(s, d):
+    from .sources.tables import load
+    from .streaming.ticks import user_bursts
+
+    # two events exactly a gap apart stay together in the definition, so the gap is a little longer
+    return user_bursts(load(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp")), "6 hours 1 microsecond").select("user_id", "n")
+
+
+query("wide_display_k4", sql.wide(sql.k4(11, 13), 11, 13).replace("as v1", "as t1"))(lambda s, d: properties.wide(W.k4(s, d, 11, 13), 11, 13))
+query("tie_recoveries_k5", f"with m as materialized ({_entering(sql.k5(11, 13), 11, 13, True)}) select (select count(*) from customer)::bigint as series, (select count(*) from ({sql.skyline(sql.k5(11, 13), 11, 13)}))::bigint as members, (select count(*) from m)::bigint as entering")(lambda s, d: (lambda own: measures.tie_recoveries(own, written(otf.query(own, 11, 13), "skyline"), 11, 13))(W.k5(s, d, 11, 13)))
+query("tree_visits_k4")(lambda s, d: measures.tree_visits(W.k4(s, d, 57, 80), 70, 75, 24, 80))
 query("trailing_sums_k3", sql.k3_running(12, 24, 12))(lambda s, d: assemble.running_totals(assemble.unpack(W.k3(s, d, 1, 24)), 12).where(F.col("t").between(12, 24)))
 query("chunked_reading_k4", sql.skyline(sql.k4(1, 83), 20, 30))(lambda s, d: otf.query(assemble.from_chunks(assemble.chunked(assemble.unpack(W.k4(s, d)), 12), 12, 20, 30), 20, 30))
 
