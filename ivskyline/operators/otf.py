@@ -8,6 +8,7 @@ stop inside each partition, and the partitions' candidates are merged.
 from __future__ import annotations
 
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -81,11 +82,19 @@ def query_many(packed: DataFrame, queries: DataFrame) -> DataFrame:
     taus = own.groupBy("query_id").agg(F.max("s_min").alias("tau"))
     rest = own.join(F.broadcast(taus), "query_id").where("s_max >= tau").select("query_id", "series_id", "vals", "s_max", "s_min")  # one tau to a query
 
-    def one(group: pa.Table) -> pa.Table:
-        kept = kernels.ordered_scan(matrix(group["vals"]), group["s_max"].to_numpy(), group["s_min"].to_numpy())
-        return group.select(["query_id", "series_id"]).take(pa.array(kept))
+    def scan(group: pa.Table) -> pa.Table:
+        return group.take(pa.array(kernels.ordered_scan(matrix(group["vals"]), group["s_max"].to_numpy(), group["s_min"].to_numpy())))
 
-    return rest.groupBy("query_id").applyInArrow(one, rest.select("query_id", "series_id").schema)
+    def local(batches):
+        """Each partition's own candidates of every query first, so that what meets in a query's group is local skylines."""
+        parts = [pa.Table.from_batches([b]) for b in batches if b.num_rows]
+        if parts:
+            t = pa.concat_tables(parts)
+            for q in t["query_id"].unique():
+                yield from scan(t.filter(pc.equal(t["query_id"], q))).to_batches()
+
+    kept = rest.mapInArrow(local, rest.schema)
+    return kept.groupBy("query_id").applyInArrow(lambda g: scan(g).select(["query_id", "series_id"]), rest.select("query_id", "series_id").schema)
 
 
 class OnTheFlyIndex:
