@@ -39,10 +39,13 @@ DROPPED_TAGS = frozenset("head script style noscript template iframe object svg
 RAW_TAGS = frozenset("script style textarea title xmp noembed noframes".split())
 VOID_TAGS = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 MARKED = re.compile(
-    r"(?:^|[\s_-])(?:ads?|adverts?|advertisement|advertising|sponsor(?:ed)?|promo(?:tion)?s?|banner|nav(?:bar|igation)?|menu|breadcrumbs?|sidebar|side|footer|foot|header|masthead|comments?|commentlist|disqus|respond|replies|reply|"
+    r"(?:^|[\s_-])(?:ads?|adsbygoogle|adsense|adverts?|advertisement|advertising|sponsor(?:ed)?|promo(?:tion)?s?|banner|nav(?:bar|igation)?|menu|breadcrumbs?|sidebar|side|footer|foot|comments?|commentlist|disqus|respond|replies|reply|"
     r"cookies?|consent|notice|gdpr|popup|modal|overlay|newsletter|subscribe|subscription|signup|login|share|sharing|social|related|recommend(?:ed|ations)?|popular|trending|widget|toolbar|pager|pagination|copyright|legal|disclaimer|skip(?:-?link)?|tags?|byline-ad|hidden)(?:$|[\s_-])",
     re.I,
 )
+#: Marks of the page's own head; inside an article they mark the article's.
+HEADS = re.compile(r"(?:^|[\s_-])(?:header|masthead|topbar)(?:$|[\s_-])", re.I)
+HUMP = re.compile(r"(?<=[a-z0-9])(?=[A-Z])")
 ROLES = frozenset("navigation banner contentinfo complementary search dialog alert alertdialog form menu menubar toolbar".split())
 # one token: a comment or declaration, or a tag with its attributes (quoted values may hold ">")
 TOKEN = re.compile(r"<!--.*?(?:-->|$)|<[!?][^>]*>?|<(/?)([a-zA-Z][\w:-]*)((?:[^<>\"']|\"[^\"]*\"|'[^']*')*)>?", re.S)
@@ -75,8 +78,10 @@ def _marked(tag: str, attributes: str, in_article: bool) -> bool:
         return False
     for name, a, b, c in ATTRIBUTE.findall(attributes):
         name, value = name.lower(), a or b or c
-        if name in ("class", "id") and MARKED.search(value):
-            return True
+        if name in ("class", "id"):
+            parts = HUMP.sub("-", value)
+            if MARKED.search(parts) or not in_article and HEADS.search(parts):
+                return True
         if name == "role" and value.lower() in ROLES or name == "aria-hidden" and value.lower() == "true":
             return True
         if name == "style" and re.search(r"display\s*:\s*none", value, re.I):
@@ -187,18 +192,23 @@ def classify(blocks: list[tuple[str, Block]]) -> list[int]:
                 labels.append(NEAR)
             else:
                 labels.append(BAD)
-    decided = [k for k, x in enumerate(labels) if x in (GOOD, BAD)]
+    if GOOD not in labels:  # nothing long stands on the page: the near-good blocks are decided good
+        labels = [GOOD if x == NEAR else x for x in labels]
+    before = after = BAD
+    left, right = [], []
+    for x in labels:
+        left.append(before)
+        before = x if x in (GOOD, BAD) else before
+    for x in reversed(labels):
+        right.append(after)
+        after = x if x in (GOOD, BAD) else after
     out = list(labels)
-    for k, x in enumerate(labels):
+    for k, (x, a, b) in enumerate(zip(labels, left, reversed(right), strict=True)):
         if x in (UNDECIDED_SHORT, NEAR):
-            before = next((labels[j] for j in reversed(decided) if j < k), BAD)
-            after = next((labels[j] for j in decided if j > k), BAD)
-            good = (before == GOOD) + (after == GOOD)
-            heading = blocks[k][1].heading and after == GOOD
-            out[k] = GOOD if good == 2 or good and (x == NEAR or heading) else BAD
-    for spare in (NEAR, UNDECIDED_SHORT):  # nothing long stands on the page: its best blocks are the text
-        if GOOD not in out:
-            out = [GOOD if x == spare else y for x, y in zip(labels, out, strict=True)]
+            good = (a == GOOD) + (b == GOOD)
+            out[k] = GOOD if good == 2 or good and (x == NEAR or blocks[k][1].heading and b == GOOD) else BAD
+    if GOOD not in out:
+        out = [GOOD if x == UNDECIDED_SHORT else y for x, y in zip(labels, out, strict=True)]
     return out
 
 

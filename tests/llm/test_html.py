@@ -16,6 +16,9 @@ PROSE = "The cat of the house was in the garden and it is that we all have to be
         ("<article><p>1 < 2 and 3 > 2</p></article>", "1 < 2 and 3 > 2"),
         ("<article><header><h1>In</h1></header><p>x</article><header>Out</header>", "In\n\nx"),
         ("<article><p hidden>no</p><div role=navigation>no</div><div style='display: none'>no</div><p>yes</p></article>", "yes"),
+        (f"<div class=siteHeader><p>{PROSE}</p></div><article><div class=entry-header><h1>Head</h1></div><p>{PROSE}</p><div class=commentList><p>{PROSE}</p></div></article>", f"Head\n\n{PROSE}"),
+        ("<div class=content><h2>Head</h2><p>It is the first of the lines that we have, and it is not a long one at all.</p><p>So.</p><p>It is the last of the lines that we have, and it is not a long one at all.</p></div>", "Head\n\nIt is the first of the lines that we have, and it is not a long one at all.\n\nSo.\n\nIt is the last of the lines that we have, and it is not a long one at all."),
+        ("<ARTICLE><P>UP</P><NAV>no</NAV><P CLASS=AD>no</P></ARTICLE>", "UP"),
         ("<article><p>open", "open"),
         ("", ""),
         (None, ""),
