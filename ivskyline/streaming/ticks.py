@@ -15,6 +15,7 @@ from pyspark.sql.streaming import StreamingQuery
 
 from ..operators import slide
 from ..store import shared_root
+from . import epochs
 
 EVENTS = "event_id bigint, user_id bigint, ts timestamp_ntz, event_type string, value double, props string"
 
@@ -38,14 +39,21 @@ def user_bursts(events: DataFrame, gap: str = "30 minutes") -> DataFrame:
 
 
 class ViewTicker:
-    """Feeds closed days to a view. The set of series is fixed: those of `entities`, silent ones with 0."""
+    """Feeds closed days to a view. The set of series is fixed: those of `entities`, silent ones with 0.
 
-    def __init__(self, spark: SparkSession, entities: DataFrame, w: int, on_slide: Callable[[slide.View], None] | None = None):
+    With state_dir the view is saved after every batch, and a new ticker takes it up from there; a batch that it has seen is left alone.
+    """
+
+    def __init__(self, spark: SparkSession, entities: DataFrame, w: int, on_slide: Callable[[slide.View], None] | None = None, state_dir: str | None = None):
         self.spark, self.entities, self.w, self.on_slide = spark, entities.select("series_id").distinct(), w, on_slide
         self.view: slide.View | None = None
         self.pending: dict[int, DataFrame] = {}
         self.epoch = -1
         self.t = 0
+        self.state_dir = state_dir
+        if state_dir and (saved := epochs.load(spark, state_dir)):
+            self.epoch, self.view = saved
+            self.t = self.view.window.t_c
 
     def values(self, day: DataFrame | None) -> DataFrame:
         if day is None:
@@ -64,6 +72,8 @@ class ViewTicker:
             for t in range(self.t + 1, last + 1):
                 self.tick(t, rows.where(F.col("t") == t))
         self.epoch = batch
+        if self.state_dir and self.view is not None:
+            epochs.save(self.view, self.state_dir, batch)
 
     def tick(self, t: int, day: DataFrame | None) -> None:
         new = self.values(day)

@@ -15,7 +15,7 @@ from ivskyline.sources.tables import TABLES
 from ivskyline.streaming import ticks
 from pyspark.sql import functions as F
 
-SOME = ["otf_k4", "otf_k1", "naive_sfs_k5", "view_query_k2", "nrsky_k1", "path_levels_distributed_k4", "max_sketch_slid_k4", "interval_min_wraparound_k4", "batch_intervals_k2", "stream_daily_hits_k2", "skyline_share_sigma_k6", "view_after_slide_k4"]
+SOME = ["otf_k4", "otf_k1", "naive_sfs_k5", "view_query_k2", "nrsky_k1", "path_levels_distributed_k4", "max_sketch_slid_k4", "interval_min_wraparound_k4", "batch_intervals_k2", "stream_daily_hits_k2", "skyline_share_sigma_k6", "view_after_slide_k4", "batch_view_queries_k2", "batch_view_queries_joined_k2", "view_after_catch_up_k2", "stream_window_statistics_k2", "user_bursts_k2", "tie_recoveries_k5"]
 
 
 def same(a: pd.DataFrame, b: pd.DataFrame) -> bool:
@@ -86,6 +86,24 @@ def test_days_replayed_as_a_stream_give_the_batch_view(spark, sf, tmp_path):
     assert ticker.view is before
 
 
+def test_a_new_ticker_takes_up_the_saved_view(spark, tmp_path):
+    pages = spark.createDataFrame([(1,), (2,), (3,)], "series_id long")
+    day = lambda t: spark.createDataFrame([(s, t, (s * t) % 4) for s in (1, 2, 3)], "series_id long, t long, v long")
+    one = ticks.ViewTicker(spark, pages, 3, state_dir=f"{tmp_path}/s")
+    whole = ticks.ViewTicker(spark, pages, 3)
+    for b, t in enumerate((3, 4)):
+        rows = day(t) if b else day(1).union(day(2)).union(day(3))
+        one.on_batch(rows, b)
+        whole.on_batch(rows, b)
+    two = ticks.ViewTicker(spark, pages, 3, state_dir=f"{tmp_path}/s")
+    assert two.epoch == 1 and two.view.window == one.view.window
+    two.on_batch(day(4), 1)  # seen
+    for ticker in (two, whole):
+        ticker.on_batch(day(6), 2)  # nothing happened on day 5
+    got = [sorted(map(tuple, x.view.nrsky.select("lo", "hi", "series_id").collect())) for x in (two, whole)]
+    assert got[0] == got[1] and two.view.window.t_c == 6
+
+
 def test_entry_and_registry(spark):
     assert entry.entry(spark).columns == ["series_id"]
     missing = set(entry.oracle_sql()) - set(entry.queries())
