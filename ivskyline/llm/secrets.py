@@ -1,8 +1,12 @@
 """Secret scan over an incremental ledger of blobs, in DataFrame functions only.
 
 Every version of every path is addressed by the SHA-256 of its content. A ledger row says that one
-blob was scanned under one rule version and what was found. A run scans only the (blob, rule version)
-pairs that the ledger lacks, one row per blob, and then joins the findings to all paths of the blob.
+blob was scanned under one rule version and what was found. A run records only the (blob, rule version)
+pairs that the ledger lacks, from one row per blob, and then joins the findings to all paths of the blob.
+
+Texts move as little as they can. In a first run every blob is unseen; the optimiser then asks "has it any find?" where the texts are read, and only
+texts with finds are dealt to their blob's row. In a later run the unseen blobs are counted first: up to `few` of them
+are sent to the texts, and nothing else is scanned or moved; beyond that texts and unseen blobs meet by shuffle.
 
 Null texts are empty texts. A null path stays a null path. Repeated rows are repeated paths: each gets
 the findings. An empty table gives an empty result. Extra columns are ignored.
@@ -15,6 +19,8 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import written
+
 
 @dataclass(frozen=True)
 class Rule:
@@ -76,7 +82,7 @@ def blobs(paths: DataFrame, path: str, text: str) -> DataFrame:
     return paths.select(F.col(path).alias("path"), F.sha2(body, 256).alias("blob"), body.alias("text"))
 
 
-def scan(addressed: DataFrame, ledger: DataFrame | None = None, rules=RULES) -> DataFrame:
+def scan(addressed: DataFrame, ledger: DataFrame | None = None, rules=RULES, few: int = 200_000) -> DataFrame:
     """(blob, found): for each blob with a rule that the ledger lacks, the spans under each such rule.
 
     The text of one path for each blob is read; that path is chosen from the light columns, so
@@ -89,8 +95,11 @@ def scan(addressed: DataFrame, ledger: DataFrame | None = None, rules=RULES) ->
     else:
         seen = ledger.where(F.col("rule").isin([r.id for r in rules])).groupBy("blob").agg(F.collect_set("rule").alias("seen"))
         todo = todo.join(seen, "blob", "left").withColumn("rules", F.array_except(wanted, F.coalesce("seen", F.array().cast("array<string>")))).where(F.size("rules") > 0)
+        todo = written(todo, "unseen")
     picked = todo.select("path", F.col("blob").alias("b"), "rules")
-    texts = addressed.hint("shuffle_hash").join(picked.hint("shuffle_hash"), addressed["path"].eqNullSafe(picked["path"]) & (addressed["blob"] == picked["b"])).select("blob", "text", "rules")
+    # a row of the unseen is some 300 bytes, so few of them are a broadcast of checked size
+    picked = F.broadcast(picked) if ledger is not None and todo.count() <= few else picked.hint("shuffle_hash")
+    texts = addressed.join(picked, addressed["path"].eqNullSafe(picked["path"]) & (addressed["blob"] == picked["b"])).select("blob", "text", "rules")
     spans = texts.select("blob", *[F.when(F.array_contains("rules", r.id), spans_of(F.col("text"), r, k)).alias(f"s{k}") for k, r in enumerate(rules)])
     rows = F.array(*[F.struct(F.lit(r.id).alias("rule"), F.col(f"s{k}").alias("spans")) for k, r in enumerate(rules)])
     found = spans.select("blob", F.filter(rows, lambda x: x["spans"].isNotNull()).alias("found"))

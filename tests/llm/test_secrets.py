@@ -49,6 +49,7 @@ def test_ledger_scans_only_what_is_new(spark):
     addressed = secrets.blobs(docs, "doc_id", "text")
     new = secrets.scan(addressed, old)
     assert new.join(old, "blob").count() == 0
+    assert sorted(map(str, secrets.scan(addressed, old, few=0).collect())) == sorted(map(str, new.collect()))
     assert new.count() == 3  # three contents beyond the ledger's: two texts and the empty one
     later = (*secrets.RULES[:2], secrets.Rule("hex", r"[0-9a-f]{16,}", 16, version=2), *secrets.RULES[3:])
     again = secrets.ledger_rows(secrets.scan(addressed, old.unionByName(secrets.ledger_rows(new)), later))
