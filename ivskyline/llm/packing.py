@@ -27,6 +27,7 @@ from .common import partitions, table, written
 TOKENIZER = "byte_bpe_50k.json"
 RANKS = "byte_bpe_50k.tiktoken"
 END = 2
+GROUP = 256
 
 
 def tokenizer_path(name: str = TOKENIZER) -> str:
@@ -177,11 +178,13 @@ def plan_histogram(counts: dict[int, int], capacity: int = 1024, documents: int
 def pack(items: DataFrame, capacity: int = 1024, documents: int | None = None, attention: int | None = None, weights=(1.0, 1.0, 1.0), score: str = "norm", order=("doc_id", "piece")) -> DataFrame:
     """items with sequence_id and offset. `items` has a column length; it is read twice, so it should be a written table."""
     spark = items.sparkSession
-    salts = 4 * partitions(spark, 8)
-    salted = items.withColumn("_salt", F.pmod(F.xxhash64(*order), F.lit(salts)).cast("int"))
-    groups = salted.groupBy("length", "_salt").agg(F.count("*").alias("n"))
-    counts = {r.length: r.n for r in groups.groupBy("length").agg(F.sum("n").alias("n")).collect()}  # at most `capacity` rows
+    counts = {r.length: r.n for r in items.groupBy("length").agg(F.count("*").alias("n")).collect()}  # at most `capacity` rows
     plan = plan_histogram(counts, capacity, documents, attention, weights, score)
+    # ranks are taken in groups of some hundred pieces, or of a share of a length that very many have
+    most = 4 * partitions(spark, 8)
+    salts = F.broadcast(spark.createDataFrame([(k, min(most, -(-n // GROUP))) for k, n in counts.items()], "length long, _salts int"))
+    salted = items.join(salts, "length").withColumn("_salt", F.pmod(F.xxhash64(*order), F.col("_salts")).cast("int"))
+    groups = salted.groupBy("length", "_salt").agg(F.count("*").alias("n"))
     before = groups.select("length", "_salt", (F.sum("n").over(Window.partitionBy("length").orderBy("_salt")) - F.col("n")).alias("_before"))
     ranked = salted.join(before, ["length", "_salt"]).withColumn("_rank", F.col("_before") + F.row_number().over(Window.partitionBy("length", "_salt").orderBy(*order)) - 1)
     shared = spark.sparkContext.broadcast(plan)
