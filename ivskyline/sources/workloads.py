@@ -125,7 +125,14 @@ def k9(spark: SparkSession, d: str, lo: int = 1, hi: int = 8, policy: str = "fil
     return pack(obs, lo, hi, policy=policy)
 
 
+def normal_draw(*keys) -> Column:
+    """A standard normal value from the hash of its keys, so it is the same however the rows are dealt."""
+    uniform = lambda salt: (F.pmod(F.xxhash64(*keys, F.lit(salt)), F.lit(1 << 52)).cast("double") + 1.0) / F.lit(float(1 << 52))
+    return F.sqrt(-2.0 * F.log(uniform(1))) * F.cos(2.0 * F.pi() * uniform(2))
+
+
 def normal_series(spark: SparkSession, n: int, w: int, sigma: float, seed: int = 1) -> DataFrame:
     """Generated series: a standard normal mean for each, values normal about it, in millionths."""
-    values = F.array(*[(F.round(1e6 * (F.col("mu") + sigma * F.randn(seed + k)))).cast("long") for k in range(1, w + 1)])
-    return spark.range(n).select(F.col("id").alias("series_id"), F.randn(seed).alias("mu")).select("series_id", F.lit(1).cast("long").alias("lo"), values.alias("vals"))
+    key = F.col("id")
+    values = F.transform(F.sequence(F.lit(1), F.lit(w)), lambda t: F.round(1e6 * (F.col("mu") + sigma * normal_draw(key, t, F.lit(seed)))).cast("long"))
+    return spark.range(n).select("id", normal_draw(key, F.lit(0), F.lit(seed)).alias("mu")).select(key.alias("series_id"), F.lit(1).cast("long").alias("lo"), values.alias("vals"))

@@ -186,3 +186,11 @@ def test_invariance_and_containment(spark, five):
     v = views.build(five, 1, 5)
     for i, j in ((1, 5), (2, 4)):
         assert set(ids(otf.query(five, i, j))) <= set(ids(views.candidates(v, i, j)))
+
+
+def test_generated_series_are_the_same_however_dealt(spark):
+    a, b = W.normal_series(spark, 400, 30, 0.5), W.normal_series(spark, 400, 30, 0.5).repartition(7)
+    x = np.array([r.vals for r in a.orderBy("series_id").collect()])
+    assert (x == np.array([r.vals for r in b.orderBy("series_id").collect()])).all()
+    assert abs(x.mean()) < 2e5 and abs((x - x.mean(axis=1, keepdims=True)).std() / 1e6 - 0.5) < 0.02
+    assert abs(x.mean(axis=1).std() / 1e6 - 1.0) < 0.15
