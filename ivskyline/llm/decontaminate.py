@@ -154,8 +154,8 @@ class Index:
                 for key in set(row):
                     self.lookup[len(part[n]), key].append(k + n)
 
-    def windows(self, data: np.ndarray, first: int) -> set[tuple[int, int]]:
-        """(item size, start) of the windows that the strings in data point to; data begins at place `first` of its text."""
+    def windows(self, data: np.ndarray, begins: np.ndarray) -> set[tuple[int, int, int]]:
+        """(item size, text, start in the text) of the windows that the strings in data point to; text d lies from begins[d] on."""
         h = gram_hashes(data, self.power)
         hit = np.flatnonzero(self.seen.take(h >> self.shift))
         if not len(hit):
@@ -164,10 +164,11 @@ class Index:
         high = np.searchsorted(self.hashes, h[hit], side="right")
         own = high > low
         hit, low, high = hit[own], low[own], high[own]
-        out: set[tuple[int, int]] = set()
-        for p, a, b in zip(hit.tolist(), low.tolist(), high.tolist(), strict=True):
+        out: set[tuple[int, int, int]] = set()
+        text = np.searchsorted(begins, hit, side="right") - 1
+        for p, d, a, b in zip((hit - begins[text]).tolist(), text.tolist(), low.tolist(), high.tolist(), strict=True):
             for k in range(a, b):
-                out.add((int(self.sizes[self.owner[k]]), p + first - int(self.offset[k])))
+                out.add((int(self.sizes[self.owner[k]]), d, p - int(self.offset[k])))
         return out
 
     def found(self, texts: list[bytes]) -> list[list[tuple[int, int, int, int]]]:
@@ -185,13 +186,7 @@ class Index:
             data = np.frombuffer(b"\0".join(places), dtype=np.uint8)
             begins = np.array(starts, dtype=np.int64)
             if len(data) >= self.gram:
-                for size, start in self.windows(data, 0):
-                    # the string lies within one text; its window may begin before it
-                    t = int(np.searchsorted(begins, start + size - 1, side="right")) - 1
-                    t = max(t, 0)
-                    for d in (t, t - 1, t + 1):
-                        if 0 <= d < len(group) and begins[d] - size < start < begins[d] + len(places[d]):
-                            laid.append((size, group[d], start - int(begins[d])))
+                laid.extend((size, group[d], start) for size, d, start in self.windows(data, begins))
             places, starts, at, group = [], [], 0, []
 
         for d, text in enumerate(texts):
@@ -206,8 +201,8 @@ class Index:
                 for k in range(0, len(text), BLOCK):
                     part = np.frombuffer(text[k : k + BLOCK + self.gram - 1], dtype=np.uint8)
                     if len(part) >= self.gram:
-                        for size, start in self.windows(part, k):
-                            laid.append((size, d, start))
+                        for size, _, start in self.windows(part, np.zeros(1, dtype=np.int64)):
+                            laid.append((size, d, start + k))
             for key, item in self.short:
                 if b" " + item + b" " in b" " + text + b" ":
                     p = (b" " + text + b" ").find(b" " + item + b" ")

@@ -89,6 +89,16 @@ def test_places_across_blocks(spark):
     assert r.distance == 0 and abs(r.start_byte - at) < 3
 
 
+def test_text_that_ends_inside_an_item_whatever_follows():
+    rng = np.random.default_rng(6)
+    item = D.normal(prose(rng, 60))[:200].strip()
+    index = D.Index([(1, item)])
+    for after in ([b"", b"", b""], [b"few words", b"", b"more"], [D.normal(prose(rng, 80))], []):
+        for cut in (10, 30, 38):
+            found = index.found([item[: len(item) - cut], *after])
+            assert [[h[0] for h in x] for x in found] == [[1]] + [[]] * len(after), (cut, after)
+
+
 def test_odd_rows(spark, odd_docs, no_docs):
     bench = spark.createDataFrame(ITEMS, "item_id long, text string")
     assert D.contamination(odd_docs, bench).count() == 0
