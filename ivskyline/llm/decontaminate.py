@@ -7,11 +7,13 @@ meet if any key agrees. `tables_needed` says how many keys reach a target recall
 best-fitting stretch of the window, at most `ratio` of the item's length.
 
 Embedding a window at every byte of the corpus would cost hundreds of steps a byte. Windows are therefore laid where an item
-could lie: where the text has one of the item's `gram`-byte strings, the window begins so that the string stands where the item has it.
-A passage within r edits of an item of n bytes keeps at least n - gram + 1 - gram * r of those strings.
+could lie: where at least a share SHARE of the item's strings of GRAM bytes stand, all on places (string's place in the text less its place in the item)
+no further apart than the edits allowed can move them. A passage within r edits of an item of n bytes keeps at least n - GRAM + 1 - GRAM * r strings,
+so up to about 14 % edits one is laid wherever the edits are. Beyond that one is laid unless the edits stand so evenly that they
+break nearly all strings (one every five bytes breaks each): with edits at random places 99 % or more of items of 80 bytes had one at 20 %.
 
 Text is compared in lower case with all ASCII marks as blanks and runs of blanks as one; items that leave fewer than
-`gram` bytes count only as whole words, exactly. The benchmark is broadcast in slices of bounded size; a larger benchmark takes more
+LEAST bytes count only as whole words, exactly. The benchmark is broadcast in slices of bounded size; a larger benchmark takes more
 passes over the text, never more memory.
 
 Null and empty texts hold nothing; null and empty items are ignored. Null ids are kept. Rows that repeat report alike; several items of one id report each. Very long
@@ -32,6 +34,10 @@ from .common import table
 
 _BLANKS = bytes(c if c >= 128 or chr(c).isalnum() else 32 for c in range(256))
 BLOCK = 1 << 16
+#: Bytes of the strings that point to windows; items below LEAST bytes count only as whole words.
+GRAM, LEAST = 6, 16
+#: The share of an item's strings, of those on places no further apart than its edits allow, that lays a window.
+SHARE = 0.14
 
 
 def normal(text: str) -> bytes:
@@ -70,6 +76,10 @@ def edit_distance_within(item: bytes, window: bytes) -> tuple[int, int]:
     return best, end
 
 
+#: Share of places in which the embeddings of an item and of a passage at the full ratio agree (measured), and windows to an item's length.
+AGREEMENT, STRIDE = 0.3, 40
+
+
 class Walks:
     """The embedding's random bits and sampled places, the same on every machine."""
 
@@ -110,12 +120,12 @@ _TABLE = np.random.default_rng(20_240_101).integers(1, 2**32, 256, dtype=np.uint
 _STEPS = [np.uint32(int(x) | 1) for x in np.random.default_rng(7).integers(1, 2**32, 8)]
 
 
-def gram_hashes(data: np.ndarray, power: int) -> np.ndarray:
-    """A hash of the 2**power bytes from each place on, doubling the length at each step."""
-    h = _TABLE[data]
-    for k in range(power):
-        h = h[: len(h) - (1 << k)] * _STEPS[k] + h[1 << k :]
-    return h
+def gram_hashes(data: np.ndarray) -> np.ndarray:
+    """A hash of the GRAM bytes from each place on: strings of 2, of 4 by doubling, and the two joined."""
+    two = _TABLE[data]
+    two = two[:-1] * _STEPS[0] + two[1:]
+    four = two[:-2] * _STEPS[1] + two[2:]
+    return four[:-2] * _STEPS[2] + two[4:]
 
 
 def _padded(strings: list[bytes], width: int = 0) -> np.ndarray:
@@ -126,67 +136,76 @@ def _padded(strings: list[bytes], width: int = 0) -> np.ndarray:
 class Index:
     """Items, the hashes of their strings, and the keys of their embeddings."""
 
-    def __init__(self, items: list[tuple[int, bytes]], ratio: float = 0.2, power: int = 4, walks: int = 8, keys: int = 8, sampled: int = 3, seed: int = 11):
-        self.power, self.ratio = power, ratio
-        self.gram = 1 << power
-        self.walks = Walks(walks, keys, sampled, seed)
-        self.short = [(k, t) for k, t in items if 0 < len(t) < self.gram]
-        self.items = [(k, t) for k, t in items if len(t) >= self.gram]
+    def __init__(self, items: list[tuple[int, bytes]], ratio: float = 0.2, walks: int = 8, sampled: int = 3, seed: int = 11, recall: float = 0.99, agreement: float = AGREEMENT):
+        self.ratio = ratio
+        self.walks = Walks(walks, -(-tables_needed(recall, agreement, sampled) // walks), sampled, seed)
+        self.short = [(k, t) for k, t in items if 0 < len(t) < LEAST]
+        self.items = [(k, t) for k, t in items if len(t) >= LEAST]
         hashes, owner, offset = [], [], []
         for n, (_, t) in enumerate(self.items):
-            h = gram_hashes(np.frombuffer(t, dtype=np.uint8), power)
+            h = gram_hashes(np.frombuffer(t, dtype=np.uint8))
             hashes.append(h)
             owner.append(np.full(len(h), n))
             offset.append(np.arange(len(h)))
         h = np.concatenate(hashes) if hashes else np.empty(0, np.uint32)
         order = np.argsort(h, kind="stable")
-        self.hashes = h[order]
         self.owner = np.concatenate(owner)[order] if hashes else np.empty(0, int)
         self.offset = np.concatenate(offset)[order] if hashes else np.empty(0, int)
+        self.hashes, self.low, self.count = np.unique(h[order], return_index=True, return_counts=True)
         self.shift = np.uint32(32 - 22)
         self.seen = np.zeros(1 << 22, dtype=bool)
         self.seen[self.hashes >> self.shift] = True
         self.sizes = np.array([len(t) for _, t in self.items], dtype=np.int64)
-        self.lookup: dict[tuple[int, int], list[int]] = defaultdict(list)  # (size, key) -> items
-        for k in range(0, len(self.items), 4096):
-            part = [t for _, t in self.items[k : k + 4096]]
-            for n, row in enumerate(self.walks.of(_padded(part), self.sizes[k : k + len(part)]).tolist()):
-                for key in set(row):
-                    self.lookup[len(part[n]), key].append(k + n)
+        self.slack = (ratio * self.sizes).astype(np.int64)
+        self.need = np.maximum(1, (SHARE * self.sizes).astype(np.int64))
+        self.longest = int(self.sizes.max()) if len(self.sizes) else 0
+        self.reach = int(self.slack.max()) if len(self.sizes) else 0
+        parts = [[t for _, t in self.items[k : k + 4096]] for k in range(0, len(self.items), 4096)]
+        self.keys = np.concatenate([self.walks.of(_padded(part), np.array([len(t) for t in part])) for part in parts]) if parts else None
 
     def windows(self, data: np.ndarray, begins: np.ndarray) -> set[tuple[int, int, int]]:
-        """(item size, text, start in the text) of the windows that the strings in data point to; text d lies from begins[d] on."""
-        h = gram_hashes(data, self.power)
+        """(text, item, start in the text) of the windows that the strings in data point to; text d lies from begins[d] on."""
+        if len(data) < GRAM or not len(self.items):
+            return set()
+        h = gram_hashes(data)
         hit = np.flatnonzero(self.seen.take(h >> self.shift))
+        at = np.minimum(np.searchsorted(self.hashes, h[hit]), len(self.hashes) - 1)
+        own = self.hashes[at] == h[hit]
+        hit, at = hit[own], at[own]
         if not len(hit):
             return set()
-        low = np.searchsorted(self.hashes, h[hit], side="left")
-        high = np.searchsorted(self.hashes, h[hit], side="right")
-        own = high > low
-        hit, low, high = hit[own], low[own], high[own]
-        out: set[tuple[int, int, int]] = set()
+        count = self.count[at]
+        k = np.repeat(self.low[at] - np.cumsum(count) + count, count) + np.arange(count.sum())
         text = np.searchsorted(begins, hit, side="right") - 1
-        for p, d, a, b in zip((hit - begins[text]).tolist(), text.tolist(), low.tolist(), high.tolist(), strict=True):
-            for k in range(a, b):
-                out.add((int(self.sizes[self.owner[k]]), d, p - int(self.offset[k])))
-        return out
+        # one number for (text, item, where the item would begin), with room between items so that no two are near
+        room = len(data) + self.longest + self.reach + 1
+        pairs = np.repeat(text * len(self.items), count) + self.owner[k]
+        packed = np.sort(pairs * room + np.repeat(hit - begins[text] + self.longest, count) - self.offset[k])
+        pairs = packed // room
+        item = pairs % len(self.items)
+        last = np.arange(len(packed)) + self.need[item] - 1
+        full = np.flatnonzero(last < len(packed))
+        full = full[packed[last[full]] - packed[full] <= self.slack[item[full]]]
+        # the place moves along the passage with its edits: windows at the least, the middle and the greatest of the places
+        full = np.concatenate([full, full, full]), np.concatenate([full, full + self.need[item[full]] // 2, last[full]])
+        first, item = pairs[full[0]], item[full[0]]
+        stride = np.maximum(1, self.sizes[item] // STRIDE)
+        start = (packed[full[1]] - first * room - self.longest + stride // 2) // stride * stride
+        return set(zip((first // len(self.items)).tolist(), item.tolist(), start.tolist(), strict=True))
 
     def found(self, texts: list[bytes]) -> list[list[tuple[int, int, int, int]]]:
         """For each text, (item, distance, start, end) of its contaminating items, the closest place of each."""
         out: list[dict[int, tuple[int, int, int]]] = [{} for _ in texts]
-        laid: list[tuple[int, int, int]] = []  # (item size, text, start)
+        laid: set[tuple[int, int, int]] = set()  # (text, item, start)
         # all texts of the block side by side, a zero byte between them, so none shares a string with its neighbour
         places, starts, at = [], [], 0
         group: list[int] = []
 
         def flush() -> None:
             nonlocal places, starts, at, group
-            if not group:
-                return
-            data = np.frombuffer(b"\0".join(places), dtype=np.uint8)
-            begins = np.array(starts, dtype=np.int64)
-            if len(data) >= self.gram:
-                laid.extend((size, group[d], start) for size, d, start in self.windows(data, begins))
+            if group:
+                data = np.frombuffer(b"\0".join(places), dtype=np.uint8)
+                laid.update((group[d], n, start) for d, n, start in self.windows(data, np.array(starts, dtype=np.int64)))
             places, starts, at, group = [], [], 0, []
 
         for d, text in enumerate(texts):
@@ -198,34 +217,42 @@ class Index:
                 if at > BLOCK:
                     flush()
             else:
+                # blocks overlap by the longest passage, so that one of them holds all its strings
                 for k in range(0, len(text), BLOCK):
-                    part = np.frombuffer(text[k : k + BLOCK + self.gram - 1], dtype=np.uint8)
-                    if len(part) >= self.gram:
-                        for size, _, start in self.windows(part, np.zeros(1, dtype=np.int64)):
-                            laid.append((size, d, start + k))
+                    part = np.frombuffer(text[k : k + BLOCK + self.longest + self.reach], dtype=np.uint8)
+                    laid.update((d, n, start + k) for _, n, start in self.windows(part, np.zeros(1, dtype=np.int64)))
             for key, item in self.short:
                 if b" " + item + b" " in b" " + text + b" ":
                     p = (b" " + text + b" ").find(b" " + item + b" ")
                     out[d][key] = (0, p, p + len(item))
         flush()
-        laid = sorted(set(laid))
-        for k in range(0, len(laid), 4096):
-            part = laid[k : k + 4096]
-            sizes = np.array([size for size, _, _ in part], dtype=np.int64)
-            strings = [bytes(max(0, -start)) + texts[d][max(0, start) : max(0, start + size)] for size, d, start in part]
-            for (size, d, start), own in zip(part, self.walks.of(_padded(strings, int(sizes.max())), sizes).tolist(), strict=True):
-                slack = int(self.ratio * size)
-                for n in {n for key in own for n in self.lookup.get((size, key), ())}:
-                    key, item = self.items[n]
-                    best = out[d].get(key)
-                    if best is not None and best[0] == 0:
-                        continue
-                    a, b = max(0, start - slack), start + size + slack
-                    window = texts[d][a:b]
-                    p = window.find(item)
-                    distance, end = (0, p + size) if p >= 0 else edit_distance_within(item, window)
-                    if distance <= slack and (best is None or distance < best[0]):
-                        out[d][key] = (distance, max(0, a + end - size), a + end)
+        near: list[list[int]] = []  # [text, item, first start, last start], windows of one place together
+        todo = sorted(laid, key=lambda x: self.sizes[x[1]])
+        met: list[tuple[int, int, int]] = []
+        for k in range(0, len(todo), 4096):
+            part = todo[k : k + 4096]
+            own = np.array([n for _, n, _ in part])
+            sizes = self.sizes[own]
+            strings = [bytes(max(0, -start)) + texts[d][max(0, start) : max(0, start + size)] for (d, _, start), size in zip(part, sizes.tolist(), strict=True)]
+            agree = (self.walks.of(_padded(strings, int(sizes.max())), sizes) == self.keys[own]).any(axis=1)
+            met += [x for x, any_key in zip(part, agree.tolist(), strict=True) if any_key]
+        for d, n, start in sorted(met):
+            if near and near[-1][:2] == [d, n] and start - near[-1][3] <= self.slack[n]:
+                near[-1][3] = start
+            else:
+                near.append([d, n, start, start])
+        for d, n, first, last in near:
+            key, item = self.items[n]
+            size, slack = len(item), int(self.slack[n])
+            best = out[d].get(key)
+            if best is not None and best[0] == 0:
+                continue
+            a = max(0, first - slack)
+            window = texts[d][a : last + size + slack]
+            p = window.find(item)
+            distance, end = (0, p + size) if p >= 0 else edit_distance_within(item, window)
+            if distance <= slack and (best is None or distance < best[0]):
+                out[d][key] = (distance, max(0, a + end - size), a + end)
         return [sorted((key, *v) for key, v in o.items()) for o in out]
 
 

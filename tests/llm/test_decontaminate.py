@@ -89,6 +89,24 @@ def test_places_across_blocks(spark):
     assert r.distance == 0 and abs(r.start_byte - at) < 3
 
 
+@pytest.mark.parametrize("share", [0.1, 0.15, 0.2])
+@pytest.mark.parametrize("size", [80, 150, 400])
+def test_recall_up_to_the_full_ratio(size, share):
+    rng = np.random.default_rng(size)
+    items = [(k, D.normal(prose(rng, size))[:size].strip()) for k in range(60)]
+    index = D.Index(items)
+    texts = [D.normal(prose(rng, 40) + " " + edited(rng, t.decode(), int(share * len(t))) + " " + prose(rng, 40)) for _, t in items]
+    hit = sum(k in {h[0] for h in own} for (k, _), own in zip(items, index.found(texts), strict=True))
+    assert hit >= 57
+
+
+def test_one_edit_in_nine_bytes_hides_nothing():
+    rng = np.random.default_rng(9)
+    items = [(k, D.normal(prose(rng, 60))[:200].strip()) for k in range(40)]
+    texts = [bytes(35 if k % 9 == 4 else c for k, c in enumerate(t)).replace(b"#", b"q") for _, t in items]
+    assert sum(k in {h[0] for h in own} for (k, _), own in zip(items, D.Index(items).found(texts), strict=True)) >= 38
+
+
 def test_text_that_ends_inside_an_item_whatever_follows():
     rng = np.random.default_rng(6)
     item = D.normal(prose(rng, 60))[:200].strip()
