@@ -8,7 +8,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ivskyline.llm import decontaminate, packing, secrets, simhash, toxicity
+from ivskyline.llm import decontaminate, near_copies, packing, secrets, toxicity
 from ivskyline.llm.common import table, written
 
 
@@ -18,8 +18,8 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps the document of least id of each group."""
-    return simhash.representatives(docs)
+    """Keeps the document of least id of each group; shingles of five words, similarity of 0.8 or more."""
+    return near_copies.representatives(docs)
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -209,15 +209,19 @@ def near_duplicates(docs: DataFrame, doc: str = "doc_id", text: str = "text", wo
     return prints.join(of_print, prints["fp"] == of_print["f"]).select("doc_id", "fp", "component_id")
 
 
-def representatives(docs: DataFrame, doc: str = "doc_id", text: str = "text", **options) -> DataFrame:
-    """The rows of docs, all columns, that stand for their group: those of its least id, one row where the id repeats."""
-    found = near_duplicates(docs, doc, text, **options)
+def standing(docs: DataFrame, found: DataFrame, doc: str) -> DataFrame:
+    """The rows of docs whose id names its component in found (doc_id, component_id), one row where the id repeats."""
     keys = written(found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).groupBy("doc_id").agg(F.count("*").alias("n")), "representatives")
     # texts go to the keys by shuffle at every size; a hash of the keys needs no sort of the texts
     kept = docs.join(keys.select(F.col("doc_id").alias("_key")).hint("shuffle_hash"), F.col(doc).cast("long").eqNullSafe(F.col("_key")), "left_semi")
     return kept if keys.where("n > 1").isEmpty() else kept.dropDuplicates([doc])
 
 
+def representatives(docs: DataFrame, doc: str = "doc_id", text: str = "text", **options) -> DataFrame:
+    """The rows of docs, all columns, that stand for their group: those of its least id, one row where the id repeats."""
+    return standing(docs, near_duplicates(docs, doc, text, **options), doc)
+
+
 def op9_near_duplicates(spark, sf_dir: str) -> DataFrame:
     found = near_duplicates(table(spark, sf_dir, "documents"))
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
