@@ -54,44 +54,38 @@ def bands(hashes: np.ndarray) -> np.ndarray:
 
 
 def sketches(docs: DataFrame, doc: str, text: str) -> DataFrame:
-    """(doc_id, node, size, bands, shingles): node is the content's hash, size the number of shingles, whose hashes are joined as bytes."""
+    """(doc_id, node, size, bands, shingles): node is the content's hash, size the number of shingles."""
 
     def run(batches):
-        for batch in batches:
-            node, size, keys, own = [], [], [], []
-            for v in batch.column(1):
-                parts = (v.as_py() or "").encode("utf-8", "surrogatepass").lower().split()
-                s = shingles(parts)
-                node.append(xxhash.xxh64_intdigest(b" ".join(parts), SEED))
-                size.append(len(s))
-                keys.append(bands(s) if len(s) else np.empty(0, np.int64))
-                own.append(s.tobytes())
-            if node:
-                arrays = [batch.column(0), pa.array(np.array(node, dtype=np.uint64).view(np.int64)), pa.array(size, pa.int64()), pa.array(keys, pa.list_(pa.int64())), pa.array(own, pa.binary())]
+        for whole in batches:
+            for at in range(0, whole.num_rows, 512):
+                batch = whole.slice(at, 512)
+                node, size, keys, own = [], [], [], []
+                for v in batch.column(1):
+                    parts = (v.as_py() or "").encode("utf-8", "surrogatepass").lower().split()
+                    s = shingles(parts)
+                    node.append(xxhash.xxh64_intdigest(b" ".join(parts), SEED))
+                    size.append(len(s))
+                    keys.append(bands(s) if len(s) else np.empty(0, np.int64))
+                    own.append(s.view(np.int64))
+                arrays = [batch.column(0), pa.array(np.array(node, dtype=np.uint64).view(np.int64)), pa.array(size, pa.int64()), pa.array(keys, pa.list_(pa.int64())), pa.array(own, pa.list_(pa.int64()))]
                 yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "node", "size", "bands", "shingles"])
 
-    return docs.select(F.col(doc).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, "doc_id long, node long, size long, bands array<long>, shingles binary")
+    return docs.select(F.col(doc).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, "doc_id long, node long, size long, bands array<long>, shingles array<long>")
 
 
 def verified(pairs: DataFrame, sketched: DataFrame, firsts: DataFrame, similarity: float) -> DataFrame:
     """The pairs (u, v) of contents whose shingle sets are similar."""
     nodes = pairs.select("u").union(pairs.select("v")).distinct().withColumnRenamed("u", "node")
-    wanted = firsts.select("node", "least").join(nodes, "node").select(F.col("node").alias("w"), "least")
+    # written first: while they are few, their size is then known and the shingles of all other documents stay where they lie
+    wanted = written(firsts.select("node", "least").join(nodes, "node").select(F.col("node").alias("w"), "least"), "wanted")
     # one document stands for each content, so a content of many copies is not gathered
     sets = sketched.join(wanted, (F.col("node") == F.col("w")) & F.col("doc_id").eqNullSafe(F.col("least")), "left_semi")
     sets = written(sets.select("node", "shingles").dropDuplicates(["node"]), "shingles")
 
-    def run(batches):
-        for batch in batches:
-            keep = []
-            for a, b in zip(batch.column("a"), batch.column("b"), strict=True):
-                x, y = (np.frombuffer(s.as_buffer(), dtype=np.uint64) for s in (a, b))
-                both = len(np.intersect1d(x, y, assume_unique=True))
-                keep.append(both / (len(x) + len(y) - both) >= similarity)
-            yield batch.select(["u", "v"]).filter(pa.array(keep, pa.bool_()))
-
     first, second = (sets.select(F.col("node").alias(k), F.col("shingles").alias(c)) for k, c in (("u", "a"), ("v", "b")))
-    return pairs.join(second, "v").join(first, "u").select("u", "v", "a", "b").mapInArrow(run, "u long, v long")
+    both = F.size(F.array_intersect("a", "b"))
+    return pairs.join(second, "v").join(first, "u").where(both / (F.size("a") + F.size("b") - both) >= similarity).select("u", "v")
 
 
 def near_copies(docs: DataFrame, doc: str = "doc_id", text: str = "text", similarity: float = SIMILARITY) -> DataFrame:
