@@ -1,15 +1,16 @@
 """Main text of web pages by two-pass block rules.
 
-A page is cut into blocks at block-level tags. The first pass labels each block by its length, the share of its characters that
-are link text and its density of stop words: good, bad, short (too short to tell) or near-good. The second pass gives undecided
-blocks the label of their nearest decided neighbours. The page's own marks come before the rules: what stands in menus,
-headers of the page, footers, asides, forms, scripts, styles, adverts, notices and reader comments (by tag, role, class or id) is out; and where a page has an
-article or main element, the blocks in it count as decided good unless they are mostly links, and those beside it count as bad. Only pages without
-such an element depend on the word rules alone. Stop words are those of the languages at hand, by their
-most frequent function words.
+A page is cut into blocks at block-level tags. The first pass labels each block by the share of its characters that are link text,
+its length and its density of stop words: good (long and dense), bad (mostly links; outside an article also sparse ones), or undecided: short, or near-good. The
+second pass gives undecided blocks the label of their nearest decided neighbours. The page's own marks only exclude: what stands in menus,
+headers of the page, footers, asides, forms, scripts, styles, adverts, notices and reader comments (by tag, role, class or id), and, where a page has an
+article or main element, what stands beside it. In an article the neighbours are the article's own blocks; there a block of few stop words is undecided, not bad, since
+lists, tables and other languages are text too, and an undecided block goes only if decided bad ones stand on both sides. An excluded element inside a line (an icon, an advert, a
+share link) takes nothing with it: the paragraph goes on after it. Stop words are those of the languages at hand, by their most frequent function words.
 
 Null and empty html give an empty text. Null ids and urls are kept. Repeated rows give equal rows. Broken markup never fails:
-unclosed tags close at the end. Extra columns are ignored. An empty table gives an empty result.
+unclosed tags close at the end. Very long pages are read whole, in time linear in their length whatever their tags. Ties do not occur: each block has one nearest
+neighbour a side. Extra columns, of any name, are ignored. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -34,7 +35,7 @@ STOP_WORDS = frozenset(
 BLOCK_TAGS = frozenset(
     "address article aside blockquote body caption center dd details dialog div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hgroup hr html legend li main menu nav ol option p pre section select summary table tbody td tfoot th thead title tr ul".split()
 )
-# Elements whose content is never main text.
+# Elements whose content is never main text. Those that are no blocks leave the paragraph around them whole.
 DROPPED_TAGS = frozenset("head script style noscript template iframe object svg math canvas video audio map nav footer aside form button select textarea input dialog menu".split())
 RAW_TAGS = frozenset("script style textarea title xmp noembed noframes".split())
 VOID_TAGS = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -50,14 +51,26 @@ ROLES = frozenset("navigation banner contentinfo complementary search dialog ale
 # one token: a comment or declaration, or a tag with its attributes (quoted values may hold ">")
 TOKEN = re.compile(r"<!--.*?(?:-->|$)|<[!?][^>]*>?|<(/?)([a-zA-Z][\w:-]*)((?:[^<>\"']|\"[^\"]*\"|'[^']*')*)>?", re.S)
 ATTRIBUTE = re.compile(r"([\w:-]+)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))")
-# closing these is optional: a tag of the first kind closes open ones of the second
-IMPLIED = {"p": {"p"}, "li": {"li", "p"}, "dt": {"dt", "dd", "p"}, "dd": {"dt", "dd", "p"}, "tr": {"tr", "td", "th", "p"}, "td": {"td", "th", "p"}, "th": {"td", "th", "p"}, "option": {"option"}}
-#: A tag closes what it implies no further out than these.
-WALLS = frozenset("ul ol dl table div article section main body nav aside footer header form blockquote td th li".split())
+# an opening tag closes the innermost open one of the first set, unless one of the second stands further in
+HOLDS = frozenset("ul ol dl menu table td th caption article section main nav aside footer header form blockquote body".split())
+CLOSES = {
+    "li": ({"li"}, HOLDS),
+    "dt": ({"dt", "dd"}, HOLDS),
+    "dd": ({"dt", "dd"}, HOLDS),
+    "tr": ({"tr"}, {"table"}),
+    "td": ({"td", "th"}, {"tr", "table"}),
+    "th": ({"td", "th"}, {"tr", "table"}),
+    "tbody": ({"thead", "tbody", "tfoot"}, {"table"}),
+    "tfoot": ({"thead", "tbody", "tfoot"}, {"table"}),
+    "option": ({"option"}, {"select"}),
+    "body": ({"head"}, ()),
+}
+PARAGRAPH = ({"p"}, {"table", "td", "th", "caption", "button", "object"})
+HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 SPACE = re.compile(r"[\s\x00-\x1f\x7f​﻿]+")
 
-#: Length in characters and stop-word share at which a block is good or near-good, and link share at which it is bad.
-SHORT, LONG, STOPS_LOW, STOPS_HIGH, LINKS = 70, 200, 0.08, 0.16, 0.4
+#: Length in characters and stop-word share at which a block is good or near-good, and link share at which it is bad, beside an article and in it.
+SHORT, LONG, STOPS_LOW, STOPS_HIGH, LINKS, ALL_LINKS = 70, 200, 0.08, 0.16, 0.4, 0.9
 BAD, UNDECIDED_SHORT, NEAR, GOOD = range(4)
 
 
@@ -89,24 +102,70 @@ def _marked(tag: str, attributes: str, in_article: bool) -> bool:
     return bool(re.search(r"(?:^|\s)hidden(?:\s|$)", attributes))
 
 
+class _Open:
+    """The open elements. Each tag's places are at hand and marks are counted, so no tag costs a look through the whole stack."""
+
+    def __init__(self):
+        self.stack: list[list] = []  # [tag, excluded by a mark of its own, article, still open]
+        self.places: dict[str, list[int]] = {}
+        self.blocks: list[int] = []
+        self.excluded = self.articles = 0
+
+    def top(self, tags) -> int:
+        places = self.places
+        return max([p[-1] for t in tags if (p := places.get(t))], default=-1)
+
+    def push(self, tag: str, excluded: bool, article: bool) -> None:
+        self.places.setdefault(tag, []).append(len(self.stack))
+        if tag in BLOCK_TAGS:
+            self.blocks.append(len(self.stack))
+        self.stack.append([tag, excluded, article, True])
+        self.excluded += excluded
+        self.articles += article
+
+    def _leave(self, entry: list) -> None:
+        entry[3] = False
+        self.excluded -= entry[1]
+        self.articles -= entry[2]
+
+    def cut(self, at: int) -> None:
+        """Closes the element at this place and all in it."""
+        while len(self.stack) > at:
+            entry = self.stack.pop()
+            if entry[3]:
+                self.places[entry[0]].pop()
+                self._leave(entry)
+        while self.blocks and self.blocks[-1] >= at:
+            self.blocks.pop()
+
+    def lift(self, at: int) -> None:
+        """Closes an inline element that was opened around blocks still open."""
+        entry = self.stack[at]
+        self.places[entry[0]].pop()
+        self._leave(entry)
+
+
 def blocks_of(page: str) -> list[Block]:
-    """The page's blocks in order, each with what encloses it."""
+    """The page's blocks in order, each with what encloses it. Time is linear in the page, however its tags nest."""
     blocks: list[Block] = []
-    stack: list[tuple[str, bool, bool]] = []  # tag, out, inside an article
+    open_ = _Open()
     now: Block | None = None
-    links = 0
-    at = 0
+    links = at = 0
 
     def add(raw: str) -> None:
         nonlocal now
         if not raw:
             return
+        out = open_.excluded > 0
+        if now is not None and now.out and not out:
+            now = None
         if now is None:
             if raw.isspace():
                 return
-            _, out, inside = stack[-1] if stack else ("", False, False)
-            now = Block(out, inside, any(t[0] in ("h1", "h2", "h3", "h4", "h5", "h6") for t in stack[-3:]))
+            now = Block(out, open_.articles > 0, open_.top(HEADINGS) >= 0)
             blocks.append(now)
+        elif out and not now.out:
+            return  # an excluded element inside a line: the line goes on after it
         now.parts.append(raw)
         n = len(raw.strip())
         now.size += n
@@ -119,94 +178,74 @@ def blocks_of(page: str) -> list[Block]:
         if not (tag := m[2]):
             continue
         tag = tag.lower()
+        block = tag in BLOCK_TAGS
+        if block:
+            now, links = None, 0
         if m[1]:
             if tag == "a":
                 links = max(0, links - 1)
-            if tag in ("p", "br") and not any(t[0] == tag for t in stack):
-                now = None if tag == "p" else now
-                continue
-            if tag in BLOCK_TAGS or tag in DROPPED_TAGS:
-                now = None
-                links = 0
-            for k in range(len(stack) - 1, -1, -1):
-                if stack[k][0] == tag:
-                    del stack[k:]
-                    break
+            if (place := open_.top((tag,))) >= 0:
+                if block or not open_.blocks or place > open_.blocks[-1]:
+                    open_.cut(place)
+                else:
+                    open_.lift(place)
             continue
-        if tag in BLOCK_TAGS or tag in DROPPED_TAGS:
-            now = None
-            links = 0
-            closes = IMPLIED.get(tag) or ({"p"} if tag in BLOCK_TAGS else ())
-            while stack and (stack[-1][0] in closes or stack[-1][0] not in WALLS and stack[-1][0] not in DROPPED_TAGS and any(t[0] in closes for t in stack[_wall(stack) :])):
-                if stack.pop()[0] in closes and not (stack and stack[-1][0] in closes):
-                    break
         if tag == "br":
             add(" ")
             continue
+        if block:
+            for closed, holds in (PARAGRAPH, CLOSES.get(tag)) if tag in CLOSES else (PARAGRAPH,):
+                if (place := open_.top(closed)) >= 0 and place > open_.top(holds):
+                    open_.cut(place)
         if tag == "a":
             links += 1
         if tag in VOID_TAGS or m[3].rstrip().endswith("/"):
             continue
-        _, out, inside = stack[-1] if stack else ("", False, False)
-        out = out or _marked(tag, m[3], inside)
-        inside = inside or tag in ("article", "main") or 'role="main"' in m[3] or 'itemprop="articleBody"' in m[3]
         if tag in RAW_TAGS:
-            end = re.compile(rf"</{tag}\s*>", re.I).search(page, at)
+            end = re.compile(rf"</{tag}\b[^>]*>", re.I).search(page, at)
             at = end.end() if end else len(page)
             continue
-        if tag in BLOCK_TAGS or out and not (stack and stack[-1][1]) or tag in DROPPED_TAGS:
-            if out and now is not None and not now.out:
-                now = None
-            stack.append((tag, out, inside))
-        elif tag in ("b", "i", "em", "strong", "u", "span", "a", "font", "small", "big", "code", "sup", "sub"):
-            pass
+        article = tag in ("article", "main") or 'role="main"' in m[3] or 'itemprop="articleBody"' in m[3]
+        open_.push(tag, _marked(tag, m[3], open_.articles > 0), article)
     add(page[at:])
     return blocks
 
 
-def _wall(stack) -> int:
-    for k in range(len(stack) - 1, -1, -1):
-        if stack[k][0] in WALLS:
-            return k + 1
-    return 0
+def first_pass(text: str, block: Block, article: bool) -> int:
+    """By link share, length and stop-word density. article: whether the page marks one."""
+    if block.out or article and not block.inside:
+        return BAD
+    linked = block.linked / max(1, block.size)
+    if linked > (ALL_LINKS if block.inside else LINKS):
+        return BAD
+    if len(text) < SHORT:
+        return BAD if linked > 0 and not block.inside else UNDECIDED_SHORT
+    words = text.lower().split()
+    stops = sum(w.strip(".,;:!?") in STOP_WORDS for w in words) / max(1, len(words))
+    if stops >= STOPS_HIGH and linked <= LINKS:
+        return GOOD if len(text) >= LONG else NEAR
+    return NEAR if stops >= STOPS_LOW or block.inside else BAD
 
 
 def classify(blocks: list[tuple[str, Block]]) -> list[int]:
-    """Both passes over (text, block)."""
+    """Both passes over (text, block). In an article only its own blocks are neighbours, and its ends count as good; elsewhere the page's ends count as bad."""
     article = any(b.inside and not b.out for _, b in blocks)
-    labels = []
-    for text, b in blocks:
-        linked = b.linked / max(1, b.size)
-        if b.out or article and not b.inside or linked > LINKS and (not b.inside or linked > 0.9 and len(text) < SHORT):
-            labels.append(BAD)
-        elif b.inside:
-            labels.append(GOOD)
-        elif len(text) < SHORT:
-            labels.append(BAD if linked > 0 else UNDECIDED_SHORT)
-        else:
-            words = text.lower().split()
-            stops = sum(w.strip(".,;:!?") in STOP_WORDS for w in words) / max(1, len(words))
-            if stops >= STOPS_HIGH:
-                labels.append(GOOD if len(text) >= LONG else NEAR)
-            elif stops >= STOPS_LOW:
-                labels.append(NEAR)
-            else:
-                labels.append(BAD)
+    labels = [first_pass(text, b, article) for text, b in blocks]
     if GOOD not in labels:  # nothing long stands on the page: the near-good blocks are decided good
         labels = [GOOD if x == NEAR else x for x in labels]
-    before = after = BAD
-    left, right = [], []
-    for x in labels:
-        left.append(before)
-        before = x if x in (GOOD, BAD) else before
-    for x in reversed(labels):
-        right.append(after)
-        after = x if x in (GOOD, BAD) else after
+    own = [k for k, (_, b) in enumerate(blocks) if not article or b.inside and not b.out]
+    edge = GOOD if article else BAD
+    left, right = {}, {}
+    for order, nearest in ((own, left), (own[::-1], right)):
+        before = edge
+        for k in order:
+            nearest[k] = before
+            before = labels[k] if labels[k] in (GOOD, BAD) else before
     out = list(labels)
-    for k, (x, a, b) in enumerate(zip(labels, left, reversed(right), strict=True)):
-        if x in (UNDECIDED_SHORT, NEAR):
-            good = (a == GOOD) + (b == GOOD)
-            out[k] = GOOD if good == 2 or good and (x == NEAR or blocks[k][1].heading and b == GOOD) else BAD
+    for k in own:
+        if labels[k] in (UNDECIDED_SHORT, NEAR):
+            good = (left[k] == GOOD) + (right[k] == GOOD)
+            out[k] = GOOD if good == 2 or good and (article or labels[k] == NEAR or blocks[k][1].heading and right[k] == GOOD) else BAD
     if GOOD not in out:
         out = [GOOD if x == UNDECIDED_SHORT else y for x, y in zip(labels, out, strict=True)]
     return out
