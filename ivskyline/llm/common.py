@@ -17,11 +17,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The folder that all machines see; one of our own only where the session names none."""
+    """The folder that all machines see. Where the session names none, a temporary one, but only if driver and tasks are one machine."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if root:
         return root.rstrip("/")
     if not (own := getattr(spark, "_ivskyline_shared", None)):
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all machines share")
         own = "file://" + tempfile.mkdtemp(prefix="ivskyline-")
         spark.sparkContext.setCheckpointDir(own)
         spark._ivskyline_shared = own
@@ -50,16 +52,28 @@ def partitions(spark: SparkSession, least: int = 1) -> int:
     return max(least, int(spark.conf.get("spark.sql.shuffle.partitions")))
 
 
-def one_row_per_id(df: DataFrame, key: str, value: str) -> DataFrame:
-    """(key, value) with value's null as '' and a null key as NULL_ID, one row for each key.
+#: Keys that hold more than one row in HOT are joined by broadcast; there are fewer than HOT of them, whatever the data.
+HOT = 1000
 
-    Only where some key repeats (a look at the key column alone tells) is the text moved:
-    then the least text stands for the key.
+
+def joined(left: DataFrame, key: str, right: DataFrame, rows: str, total: int, how: str = "inner") -> DataFrame:
+    """left with the columns that right, one row to a key, has for its key.
+
+    rows is the column of right that says how many rows of left have the key, total how many left has. The few keys that hold more than a share 1/HOT of
+    all rows come by broadcast and their rows stay where they are; no other key can fill a task, so the rest is shuffled. how: inner or left.
     """
-    out = df.select(F.coalesce(F.col(key).cast("long"), F.lit(NULL_ID)).alias(key), F.coalesce(F.col(value), F.lit("")).alias(value))
-    if out.groupBy(key).agg(F.count("*").alias("n")).where("n > 1").isEmpty():
-        return out
-    return out.groupBy(key).agg(F.min(value).alias(value))
+    values = [c for c in right.columns if c not in (key, rows)]
+    kind = left.schema[key].dataType
+    hot = right.where(F.col(rows) * HOT > total).select(F.col(key).alias("_hot_key"), F.struct(*values).alias("_hot"))
+    rest = right.where(F.col(rows) * HOT <= total).select(F.col(key).alias("_rest_key"), F.struct(*values).alias("_rest"))
+    near = left.join(F.broadcast(hot), F.col(key) == F.col("_hot_key"), "left")
+    # rows that are served go anywhere: each key has one row in rest, and what a served row might meet there by chance is not looked at
+    anywhere = F.xxhash64(*left.columns).cast(kind)
+    far = near.withColumn("_to", F.when(F.col("_hot_key").isNull(), F.col(key)).otherwise(anywhere)).join(rest, F.col("_to") == F.col("_rest_key"), "left")
+    if how == "inner":
+        far = far.where(F.col("_hot_key").isNotNull() | F.col("_rest_key").isNotNull())
+    value = lambda c: F.when(F.col("_hot_key").isNotNull(), F.col("_hot")[c]).otherwise(F.col("_rest")[c]).alias(c)
+    return far.select(*[F.col(c) for c in left.columns], *[value(c) for c in values])
 
 
 def shown_id(column: str):

@@ -1,37 +1,41 @@
 """Deterministic sharded WARC writer with revisit records, and its reader.
 
-Records are range-partitioned and sorted by id. Each partition writes gzip members, one to a record, into files that
+Records are dealt into shards by ranges of (id, digest) and sorted. Shards are a property of the rows alone: their number follows from the payloads' total size, and
+their bounds from the pages whose hash falls below a level, some SAMPLED to a shard, cut where equal shares of bytes lie. Each shard writes gzip members, one to a record, into files that
 roll at a compressed size, each first under a temporary name, then renamed; a manifest row names every committed file with its
 record count, size and SHA-256, and the manifest is published last. A task that runs twice writes the same bytes under a name of its own attempt
-and renames over the same target, so a lost executor leaves nothing but a stray temporary file. Record ids and dates are derived from content, so two runs over
-the same rows give the same archives.
+and renames over the same target, so a lost executor leaves nothing but a stray temporary file. Record ids and dates are derived from content. So two runs over
+the same rows give the same archives, however the rows are partitioned and whatever the session's settings.
 
 Of records with equal payloads that of the largest id is the response and the others revisit it; payloads below `least` bytes are all
-responses. Which one that is comes from an aggregate over digests and meets the page again inside the one
-shuffle that the range sort needs anyway.
+responses. Which one that is comes from an aggregate over digests; digests that many pages share meet those pages by broadcast.
 
 Null html is an empty payload, a null url an empty target. A null id sorts first and comes back as null. Of rows that repeat an
-id with the same payload the first written is the response and the rest revisit it. An empty table writes an empty manifest. Extra columns are ignored.
+id with the same payload the first written is the response and the rest revisit it. An empty table writes an empty manifest. Extra columns, of any name, are ignored. A payload of any length is one
+record and is held whole, once, by the task that writes or reads it; ids, urls and payloads may tie, and rows that agree in all three give equal records.
 Paths must be of a store that pyarrow.fs opens (file, hdfs, s3, gs).
 """
 
 from __future__ import annotations
 
 import base64
+import bisect
 import hashlib
 import io
 import zlib
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.fs as pafs
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import NULL_ID, partitions, shared_path, table
+from .common import NULL_ID, joined, partitions, shared_path, table, written
 
 DATE = "2000-01-01T00:00:00Z"
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
+SAMPLED = 64
 MANIFEST = "partition int, part int, file string, records long, bytes long, sha256 string"
 
 
@@ -109,42 +113,80 @@ class _Roll:
             self.part, self.out = self.part + 1, None
 
 
+def bounds(light: DataFrame, shards: int | None) -> list[tuple[int, str]]:
+    """The least (id, digest) of every shard but the first. light: (k, d, n) of each page."""
+    total = light.agg(F.count("*").alias("pages"), F.sum("n").alias("bytes")).first()
+    if not total.pages:
+        return []
+    shards = shards or max(min(64, -(-total.bytes >> 22)), -(-total.bytes >> 30), 1)
+    level = min(1.0, SAMPLED * shards / total.pages) * 2.0**64 - 2.0**63
+    chosen = light.where(F.xxhash64("k", "d") < level).groupBy("k", "d").agg(F.sum("n").alias("n"))
+    rows = sorted((r.k, r.d, r.n) for r in chosen.collect())  # about SAMPLED to a shard, whatever the table
+    ends = np.cumsum([n + 1 for _, _, n in rows])
+    cuts = np.searchsorted(ends, np.arange(1, shards) * (ends[-1] if len(ends) else 0) / shards, side="right")
+    return sorted({rows[k][:2] for k in cuts.tolist() if k < len(rows)})
+
+
+def shard_of(limits: list[tuple[int, str]]):
+    """(id, digest) -> number of its shard."""
+    keys = np.array([k for k, _ in limits], dtype=np.int64)
+
+    @F.arrow_udf("int")
+    def place(k: pa.Array, d: pa.Array) -> pa.Array:
+        own = k.to_numpy()
+        out = np.searchsorted(keys, own, side="right")
+        for at in np.flatnonzero(np.searchsorted(keys, own, side="left") != out):  # ids that are bounds: the digest decides
+            out[at] = bisect.bisect_right(limits, (int(own[at]), d[int(at)].as_py()))
+        return pa.array(out, pa.int32())
+
+    return place
+
+
 def write_archives(pages: DataFrame, uri: str, key: str = "page_id", url: str = "url", html: str = "html", least: int = 0, most: int = 64 << 20, level: int = 6, shards: int | None = None) -> DataFrame:
     """Writes the archives under `uri` and publishes their manifest at uri/manifest, which is returned."""
     spark = pages.sparkSession
     fs, root = pafs.FileSystem.from_uri(uri)
     fs.create_dir(f"{root}/_temporary", recursive=True)
     body = F.coalesce(F.col(html), F.lit(""))
-    rows = pages.select(F.coalesce(F.col(key).cast("long"), F.lit(NULL_ID)).alias("k"), F.coalesce(F.col(url), F.lit("")).alias("url"), body.alias("html"))
-    light = rows.select("k", F.sha1(F.col("html").cast("binary")).alias("d"), F.octet_length("html").alias("n"))
-    largest = light.where(F.col("n") >= least).groupBy("d").agg(F.max("k").alias("response"))
-    refers = light.join(largest, "d").where(F.col("k") != F.col("response")).select("k", "response", F.col("d").alias("digest")).distinct()
+    rows = pages.select(F.coalesce(F.col(key).cast("long"), F.lit(NULL_ID)).alias("k"), F.sha1(body.cast("binary")).alias("d"), F.coalesce(F.col(url), F.lit("")).alias("url"), body.alias("html"))
+    light = written(rows.select("k", "d", F.octet_length("html").cast("long").alias("n")), "digests")
+    limits = bounds(light, shards)
+    largest = written(light.where(F.col("n") >= least).groupBy("d").agg(F.max("k").alias("response"), F.count("*").alias("pages")).where("pages > 1"), "repeated")
+    refers = joined(light.select("k", "d"), "d", largest, "pages", light.count()).where(F.col("k") != F.col("response")).distinct()
     # what a page refers to goes to the page's place in the order, just ahead of it
-    both = refers.select("k", F.lit(0).alias("kind"), F.col("digest").alias("url"), F.lit(None).cast("string").alias("html"), "response").unionByName(rows.select("k", F.lit(1).alias("kind"), "url", "html", F.lit(None).cast("long").alias("response")))
-    dealt = both.repartitionByRange(shards or partitions(spark), "k").sortWithinPartitions("k", "kind", "url", "html")
+    both = refers.select("k", "d", F.lit(None).cast("string").alias("url"), F.lit(None).cast("string").alias("html"), "response").unionByName(rows.withColumn("response", F.lit(None).cast("long")))
+    dealt = both.withColumn("shard", shard_of(limits)("k", "d")).repartitionById(len(limits) + 1, "shard")
+    dealt = dealt.select("shard", "k", "d", F.col("response").isNull().alias("page"), "url", "html", "response").sortWithinPartitions("shard", "k", "d", "page", "url")
 
     def run(batches):
         task = TaskContext.get()
-        files = _Roll(uri, task.partitionId(), f"{task.stageId()}-{task.taskAttemptId()}", most)
-        current, known, written = None, {}, {}
+        files, current, refers, repeat = None, None, None, 0
+        done: list[tuple] = []
+
+        def close():
+            files.close()
+            done.extend(files.done)
+
         for batch in batches:
-            for k, kind, target, text, response in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if k != current:
-                    current, known, written = k, {}, {}
-                if kind == 0:
-                    known[target] = response
+            for at in range(batch.num_rows):
+                shard, k, d, page, target, text, response = (c[at].as_py() for c in batch.columns)
+                if files is None or shard != files.partition:
+                    if files is not None:
+                        close()
+                    files = _Roll(uri, shard, f"{task.stageId()}-{task.taskAttemptId()}", most)
+                if (k, d) != current:
+                    current, refers, repeat = (k, d), None, 0
+                if not page:
+                    refers = response
                     continue
                 payload = text.encode("utf-8", "surrogatepass")
-                sha = hashlib.sha1(payload)
-                repeat = written.get(sha.digest(), 0)
-                written[sha.digest()] = repeat + 1
-                to = known.get(sha.hexdigest())
-                if to is None and repeat and len(payload) >= least:
-                    to = k
-                files.add(_member(record(k, target, payload, base64.b32encode(sha.digest()).decode(), to, repeat), level))
-        files.close()
-        if files.done:
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*files.done), (pa.int32(), pa.int32(), pa.string(), pa.int64(), pa.int64(), pa.string()), strict=True)], ["partition", "part", "file", "records", "bytes", "sha256"])
+                to = k if refers is None and repeat and len(payload) >= least else refers
+                files.add(_member(record(k, target, payload, base64.b32encode(bytes.fromhex(d)).decode(), to, repeat), level))
+                repeat += 1
+        if files is not None:
+            close()
+        if done:
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*done), (pa.int32(), pa.int32(), pa.string(), pa.int64(), pa.int64(), pa.string()), strict=True)], ["partition", "part", "file", "records", "bytes", "sha256"])
 
     dealt.mapInArrow(run, MANIFEST).write.parquet(f"{uri}/manifest")
     fs.delete_dir(f"{root}/_temporary")

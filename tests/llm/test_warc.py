@@ -63,3 +63,40 @@ def test_odd_rows(spark):
     assert manifest.count() == 0 and warc.read_archives(spark, uri).count() == 0
     uri, _ = archive(spark, [(7, "u", "a"), (7, "u", "a")])
     assert sorted(r.record_type for r in warc.read_archives(spark, uri).collect()) == ["response", "revisit"]
+
+
+def test_long_payloads_and_a_payload_that_most_pages_share(spark):
+    long_page = "".join(f"<p>{k}</p>" for k in range(400_000))
+    rows = [(1, "u", long_page), *[(k, f"u{k}", "<p>same</p>") for k in range(2, 1500)], *[(k, f"u{k}", f"<p>{k}</p>") for k in range(1500, 2000)]]
+    uri, _ = archive(spark, rows)
+    got = {r.page_id: r for r in warc.read_archives(spark, uri).collect()}
+    assert len(got) == len(rows) and got[1].payload_bytes == len(long_page)
+    assert {got[k].refers_to for k in range(2, 1499)} == {1499} and got[1499].record_type == "response" and got[1700].record_type == "response"
+
+
+def test_many_rows_dealt_anew_give_the_same_files(spark):
+    from pyspark.sql import functions as F
+
+    def pages(parts):
+        rows = spark.range(120_000).select(F.col("id").alias("page_id"), F.concat(F.lit("http://a/"), "id").alias("url"), F.concat(F.lit("<p>"), F.pmod(F.xxhash64("id"), F.lit(90_000)), F.lit("</p>")).alias("html"))
+        return rows.repartition(parts, F.xxhash64("url"))
+
+    def run(parts, partitions):
+        before = spark.conf.get("spark.sql.shuffle.partitions")
+        spark.conf.set("spark.sql.shuffle.partitions", partitions)
+        try:
+            manifest = warc.write_archives(pages(parts), shared_path(spark, "warc"), most=300_000, shards=7)
+            return sorted((r.file, r.records, r.bytes, r.sha256) for r in manifest.collect())
+        finally:
+            spark.conf.set("spark.sql.shuffle.partitions", before)
+
+    first = run(3, "4")
+    assert sum(r[1] for r in first) == 120_000 and len({r[0][:11] for r in first}) == 7
+    assert run(11, "9") == first
+
+
+def test_shards_follow_from_the_rows(spark):
+    light = spark.createDataFrame([(k, f"{k * 7919 % 1000:040x}", 2_000_000) for k in range(40)], "k long, d string, n long")
+    limits = warc.bounds(light, None)
+    assert limits == sorted(limits) and 5 < len(limits) < 20  # of 4 MB each
+    assert warc.bounds(light.repartition(5, "d"), None) == limits and warc.bounds(light.where("k < 0"), None) == []
