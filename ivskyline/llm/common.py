@@ -5,7 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 #: Stands for a null identifier while keys are compared; it sorts before every other.
@@ -76,6 +76,23 @@ def joined(left: DataFrame, key: str, right: DataFrame, rows: str, total: int, h
     return far.select(*[F.col(c) for c in left.columns], *[value(c) for c in values])
 
 
+def numbered(df: DataFrame, key: str, value: str) -> tuple[DataFrame, DataFrame | None]:
+    """((key, value) with value's null as '' and a null key as NULL_ID, names). Keys are unique in it.
+
+    Only where some key repeats (a look at the key column alone tells) are rows numbered anew, in the order of key, then value; names (number, name)
+    then tells what they were called, and is None otherwise.
+    """
+    out = df.select(F.coalesce(F.col(key).cast("long"), F.lit(NULL_ID)).alias(key), F.coalesce(F.col(value), F.lit("")).alias(value))
+    if out.groupBy(key).agg(F.count("*").alias("n")).where("n > 1").isEmpty():
+        return out, None
+    ranges = written(out.repartitionByRange(partitions(df.sparkSession), key, value).withColumn("_part", F.spark_partition_id()), "ranges")
+    sizes = ranges.groupBy("_part").agg(F.count("*").alias("_n"))
+    before = sizes.select(F.col("_part").alias("_p"), (F.sum("_n").over(Window.orderBy("_part")) - F.col("_n")).alias("_before"))
+    own = F.row_number().over(Window.partitionBy("_part").orderBy(key, value))
+    rows = written(ranges.withColumn("_own", own).join(F.broadcast(before), F.col("_part") == F.col("_p")).select((F.col("_before") + F.col("_own")).cast("long").alias("_number"), key, value), "numbered")
+    return rows.select(F.col("_number").alias(key), value), rows.select(F.col("_number").alias("number"), F.col(key).alias("name"))
+
+
 def shown_id(column: str):
     """The identifier with NULL_ID turned back to null."""
     return F.when(F.col(column) != NULL_ID, F.col(column)).alias(column)

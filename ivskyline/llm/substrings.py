@@ -1,7 +1,8 @@
 """Exact removal of repeated substrings with suffix arrays by two-stage sorting.
 
 A byte goes if some `length`-byte string over it also starts earlier, in a smaller document or at an earlier place of the same one. Texts
-are UTF-8 bytes; a string never crosses documents.
+are UTF-8 bytes; a string never crosses documents. Equal segments are told by a 64-bit hash of their bytes beside their 48-bit owner, without a look at the bytes:
+of m different segments of one owner two are taken for equal with a probability of m * m / 2**65.
 
 Sharding. Each window of `length` bytes owns the least hash of its `GRAM`-byte strings. Equal windows own equal hashes, so windows dealt by that hash meet
 their equals and nobody else need be sent; consecutive windows whose owner stands at one place travel as one segment, in which no two are equal. Segments whose
@@ -12,9 +13,9 @@ are equal. Owners with more than `most` different contents are dealt window by w
 Sorting. Suffixes smaller than their successor are sorted directly on their first `length` bytes; each other suffix c.S follows from where S stands, by
 one scan over the buckets of first bytes in order. Adjacent common prefixes then tell the groups of equal windows.
 
-Null texts are empty: nothing removed. Texts shorter than `length` are kept whole. A null id sorts before all others. Of rows that repeat an id one
-with the least text stands for all. Very long texts are cut into blocks that overlap by a window. An empty table gives an empty result. Extra columns
-are ignored.
+Null texts are empty: nothing removed. Texts shorter than `length` are kept whole. A null id sorts before all others. Rows that repeat an id
+are documents of their own, in the order of their texts, and each has its row in the result. Very long texts are cut into blocks that overlap by a window. An empty table gives an empty result. Extra columns,
+of any name, are ignored.
 """
 
 from __future__ import annotations
@@ -27,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import NULL_ID, one_row_per_id, partitions, shown_id, table, written
+from .common import numbered, partitions, shown_id, table, written
 
 GRAM = 32
 BLOCK = 1 << 15  # so that places in a block, at most two of these long, take 16 bits
@@ -417,7 +418,8 @@ def repeated_spans(texts: DataFrame, dealt: DataFrame, length: int = 100, most:
 def deduplicated(docs: DataFrame, doc: str = "doc_id", text: str = "text", length: int = 100, most: int = 1000, kept: bool = True) -> DataFrame:
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256[, spans, kept]) of every document. `kept` is what stays, as bytes: a cut may fall inside a character."""
     spark = docs.sparkSession
-    texts = one_row_per_id(docs, doc, text).select(F.col(doc).alias("doc_id"), F.col(text).alias("text"))
+    texts, own_names = numbered(docs, doc, text)
+    texts = texts.select(F.col(doc).alias("doc_id"), F.col(text).alias("text"))
     dealt = texts.repartition(partitions(spark), "doc_id")
     spans = repeated_spans(texts, dealt, length, most)
     lists = spans.groupBy("doc_id").agg(F.collect_list(F.struct("start", "end")).alias("spans")).withColumnRenamed("doc_id", "d")
@@ -444,7 +446,10 @@ def deduplicated(docs: DataFrame, doc: str = "doc_id", text: str = "text", lengt
             if rows:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), types, strict=True)], names)
 
-    return joined.mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", spans array<struct<start:int,end:int>>, kept binary" * kept)
+    out = joined.mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", spans array<struct<start:int,end:int>>, kept binary" * kept)
+    if own_names is not None:
+        out = out.join(own_names, out["doc_id"] == own_names["number"]).withColumn("doc_id", F.col("name")).drop("number", "name")
+    return out
 
 
 def op6_repeated_substrings(spark, sf_dir: str) -> DataFrame:

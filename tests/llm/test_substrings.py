@@ -5,6 +5,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from ivskyline.llm import substrings as S
+from ivskyline.llm.common import NULL_ID
 
 
 def covered(texts, length):
@@ -80,7 +81,17 @@ def test_long_texts_are_cut_into_blocks(spark):
 
 
 def test_odd_rows(spark, odd_docs, no_docs):
-    got = {r.doc_id: r for r in S.deduplicated(odd_docs.withColumn("kind", odd_docs.score)).collect()}
-    assert sorted(k for k in got if k > 0) == [1, 2, 3, 4, 5, 6, 7] and S.NULL_ID in got
+    rows = S.deduplicated(odd_docs.withColumn("kind", odd_docs.score)).collect()
+    got = {r.doc_id: r for r in rows}
+    assert sorted(r.doc_id for r in rows) == [NULL_ID, 1, 2, 3, 4, 5, 6, 7, 7]
     assert got[2].n_bytes == 0 and got[5].n_removed == 0
     assert S.deduplicated(no_docs).count() == 0
+
+
+def test_rows_that_repeat_an_id_are_documents_of_their_own(spark):
+    a, b = "a first text of some length, that " * 6, "b second text of some length, that " * 6
+    docs = spark.createDataFrame([(2, a), (1, b), (2, a), (None, b), (1, a)], "doc_id long, text string")
+    got = sorted((r.doc_id, r.n_removed, r.n_bytes) for r in S.deduplicated(docs).collect())
+    own = covered([b.encode(), a.encode(), b.encode(), a.encode(), a.encode()], 100)
+    ids = [NULL_ID, 1, 1, 2, 2]
+    assert got == sorted((k, sum(c), len(c)) for k, c in zip(ids, own, strict=True))
