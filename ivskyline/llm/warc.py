@@ -118,7 +118,7 @@ def bounds(light: DataFrame, shards: int | None) -> list[tuple[int, str]]:
     total = light.agg(F.count("*").alias("pages"), F.sum("n").alias("bytes")).first()
     if not total.pages:
         return []
-    shards = shards or max(min(64, -(-total.bytes >> 22)), -(-total.bytes >> 30), 1)
+    shards = shards or max(min(64, -(-total.bytes >> 19)), -(-total.bytes >> 30), 1)
     level = min(1.0, SAMPLED * shards / total.pages) * 2.0**64 - 2.0**63
     chosen = light.where(F.xxhash64("k", "d") < level).groupBy("k", "d").agg(F.sum("n").alias("n"))
     rows = sorted((r.k, r.d, r.n) for r in chosen.collect())  # about SAMPLED to a shard, whatever the table

@@ -96,7 +96,7 @@ def test_many_rows_dealt_anew_give_the_same_files(spark):
 
 
 def test_shards_follow_from_the_rows(spark):
-    light = spark.createDataFrame([(k, f"{k * 7919 % 1000:040x}", 2_000_000) for k in range(40)], "k long, d string, n long")
+    light = spark.createDataFrame([(k, f"{k * 7919 % 1000:040x}", 250_000) for k in range(40)], "k long, d string, n long")
     limits = warc.bounds(light, None)
-    assert limits == sorted(limits) and 5 < len(limits) < 20  # of 4 MB each
+    assert limits == sorted(limits) and 5 < len(limits) < 20  # of half a megabyte each
     assert warc.bounds(light.repartition(5, "d"), None) == limits and warc.bounds(light.where("k < 0"), None) == []
