@@ -1,25 +1,26 @@
 """Secret scan over an incremental ledger of blobs, in DataFrame functions only.
 
-Every version of every path is addressed by the SHA-256 of its content. A ledger row says that one
-blob was scanned under one rule version and what was found. A run records only the (blob, rule version)
-pairs that the ledger lacks, from one row per blob, and then joins the findings to all paths of the blob.
+Every version of every path is addressed by the SHA-256 of its content. The ledger is a table to which each run appends: a row says that a
+blob was scanned under some rule versions and what each found. A run scans only the (blob, rule version)
+pairs that the ledger lacks, each from one path of the blob, appends them, and then joins what the ledger says to all paths.
 
-Texts move as little as they can. In a first run every blob is unseen; the optimiser then asks "has it any find?" where the texts are read, and only
-texts with finds are dealt to their blob's row. In a later run the unseen blobs are counted first: up to `few` of them
-are sent to the texts, and nothing else is scanned or moved; beyond that texts and unseen blobs meet by shuffle.
+The path that stands for a blob is chosen from addresses alone. Texts meet the choice by path and address, so copies of one content never gather in one task,
+and only chosen texts reach the regexes. Where few pairs are unseen they are sent to the texts, which then stay where they are.
 
 Null texts are empty texts. A null path stays a null path. Repeated rows are repeated paths: each gets
-the findings. An empty table gives an empty result. Extra columns are ignored.
+the findings; a content that is tied to several paths is scanned from the least. Very long texts are scanned whole, as one value. An empty table gives an empty result.
+Extra columns, of any name, are ignored, and kept by `redacted`.
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.errors import AnalysisException
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import joined, shared_path, table, written
 
 
 @dataclass(frozen=True)
@@ -53,6 +54,7 @@ MORE_RULES = (
 RULES = BASE_RULES + MORE_RULES
 
 SPAN = "array<struct<start:int,kind:int,end:int>>"
+LEDGER = f"blob string, rules array<string>, found array<struct<rule:string,spans:{SPAN}>>"
 
 
 def spans_of(text: Column, rule: Rule, order: int) -> Column:
@@ -82,48 +84,64 @@ def blobs(paths: DataFrame, path: str, text: str) -> DataFrame:
     return paths.select(F.col(path).alias("path"), F.sha2(body, 256).alias("blob"), body.alias("text"))
 
 
-def scan(addressed: DataFrame, ledger: DataFrame | None = None, rules=RULES, few: int = 200_000) -> DataFrame:
-    """(blob, found): for each blob with a rule that the ledger lacks, the spans under each such rule.
+def read_ledger(spark: SparkSession, ledger: str) -> DataFrame:
+    """The ledger at this path; empty before its first run."""
+    try:
+        return spark.read.schema(LEDGER).parquet(ledger)
+    except AnalysisException:
+        return spark.createDataFrame([], LEDGER)
 
-    The text of one path for each blob is read; that path is chosen from the light columns, so
-    large groups of copies never meet in one task.
-    """
+
+def unseen(heads: DataFrame, ledger: DataFrame, rules=RULES) -> DataFrame:
+    """(blob, path, rules): for each blob the rules that the ledger lacks, if any, and the path to scan it from. heads: (path, blob)."""
     wanted = F.array(*[F.lit(r.id) for r in rules])
-    todo = addressed.groupBy("blob").agg(F.min("path").alias("path"))
-    if ledger is None:
-        todo = todo.withColumn("rules", wanted)
-    else:
-        seen = ledger.where(F.col("rule").isin([r.id for r in rules])).groupBy("blob").agg(F.collect_set("rule").alias("seen"))
-        todo = todo.join(seen, "blob", "left").withColumn("rules", F.array_except(wanted, F.coalesce("seen", F.array().cast("array<string>")))).where(F.size("rules") > 0)
-        todo = written(todo, "unseen")
-    picked = todo.select("path", F.col("blob").alias("b"), "rules")
+    seen = ledger.groupBy("blob").agg(F.array_distinct(F.flatten(F.collect_list("rules"))).alias("seen"))
+    todo = heads.groupBy("blob").agg(F.min("path").alias("path")).join(seen, "blob", "left")
+    return todo.select("blob", "path", F.array_except(wanted, F.coalesce("seen", F.array().cast("array<string>"))).alias("rules")).where(F.size("rules") > 0)
+
+
+def scan(addressed: DataFrame, todo: DataFrame, rules=RULES, few: int = 200_000, watch: Observation | None = None) -> DataFrame:
+    """(blob, found): the rules of `todo` that find anything in a blob, with their spans. watch counts the texts that the regexes read.
+
+    todo must be a written table: its rules are then values of a row, and no regex can be asked before the row is chosen.
+    """
+    picked = todo.select(F.col("path").alias("p"), F.col("blob").alias("b"), "rules")
     # a row of the unseen is some 300 bytes, so few of them are a broadcast of checked size
-    picked = F.broadcast(picked) if ledger is not None and todo.count() <= few else picked.hint("shuffle_hash")
-    texts = addressed.join(picked, addressed["path"].eqNullSafe(picked["path"]) & (addressed["blob"] == picked["b"])).select("blob", "text", "rules")
+    picked = F.broadcast(picked) if todo.count() <= few else picked.hint("shuffle_hash")
+    texts = addressed.join(picked, addressed["path"].eqNullSafe(picked["p"]) & (addressed["blob"] == picked["b"])).select("path", "blob", "text", "rules")
+    if not todo.join(addressed.groupBy("path", "blob").agg(F.count("*").alias("n")).where("n > 1").select(F.col("blob").alias("b")), F.col("blob") == F.col("b"), "left_semi").isEmpty():
+        texts = texts.dropDuplicates(["blob"])
+    if watch is not None:
+        texts = texts.observe(watch, F.count("*").alias("texts"))
     spans = texts.select("blob", *[F.when(F.array_contains("rules", r.id), spans_of(F.col("text"), r, k)).alias(f"s{k}") for k, r in enumerate(rules)])
     rows = F.array(*[F.struct(F.lit(r.id).alias("rule"), F.col(f"s{k}").alias("spans")) for k, r in enumerate(rules)])
-    found = spans.select("blob", F.filter(rows, lambda x: x["spans"].isNotNull()).alias("found"))
-    repeated = addressed.groupBy("path").agg(F.count("*").alias("n")).where("n > 1")
-    return found if repeated.isEmpty() else found.dropDuplicates(["blob"])
+    return spans.select("blob", F.filter(rows, lambda x: F.size(x["spans"]) > 0).alias("found"))
 
 
-def ledger_rows(scanned: DataFrame) -> DataFrame:
-    """What a run adds to the ledger: (blob, rule, spans)."""
-    return scanned.select("blob", F.explode("found").alias("r")).select("blob", "r.rule", "r.spans")
+def update(docs: DataFrame, ledger: str, path: str = "doc_id", text: str = "text", rules=RULES, few: int = 200_000, watch: Observation | None = None) -> DataFrame:
+    """Scans what the ledger at this path lacks and appends it. Returns (path, blob) of every row of docs."""
+    addressed = blobs(docs, path, text)
+    heads = written(addressed.select("path", "blob"), "heads")
+    todo = written(unseen(heads, read_ledger(docs.sparkSession, ledger), rules), "unseen")
+    found = scan(addressed, todo, rules, few, watch).withColumnRenamed("blob", "b")
+    rows = todo.join(found, F.col("blob") == F.col("b"), "left").select("blob", "rules", F.coalesce("found", F.array().cast(found.schema["found"].dataType)).alias("found"))
+    rows.write.mode("append").parquet(ledger)
+    return heads
 
 
-def blob_hits(scanned: DataFrame, ledger: DataFrame | None = None, rules=RULES) -> DataFrame:
-    """(blob, spans): all spans of each blob that has any, by start, then kind."""
-    new = scanned.select("blob", F.flatten("found.spans").alias("spans"))
-    if ledger is not None:
-        old = ledger.where(F.col("rule").isin([r.id for r in rules])).select("blob", "spans")
-        new = new.unionByName(old).where(F.size("spans") > 0).groupBy("blob").agg(F.flatten(F.collect_list("spans")).alias("spans"))
-    return new.where(F.size("spans") > 0).select("blob", F.sort_array("spans").alias("spans"))
+def blob_hits(heads: DataFrame, ledger: DataFrame, rules=RULES) -> DataFrame:
+    """(blob, spans, paths): all spans under these rules of each blob of heads that has any, by start, then kind, and how many paths it has."""
+    own = F.filter("found", lambda x: x["rule"].isin([r.id for r in rules]))
+    spans = ledger.select("blob", own.alias("found")).where(F.size("found") > 0)
+    spans = spans.groupBy("blob").agg(F.array_distinct(F.flatten(F.collect_list("found"))).alias("found"))
+    spans = spans.select(F.col("blob").alias("b"), F.sort_array(F.flatten("found.spans")).alias("spans"))
+    paths = heads.groupBy("blob").agg(F.count("*").alias("paths"))
+    return written(paths.join(spans, F.col("blob") == F.col("b")).select("blob", "spans", "paths"), "hits")
 
 
-def findings_by_path(addressed: DataFrame, hits: DataFrame) -> DataFrame:
+def findings_by_path(heads: DataFrame, hits: DataFrame) -> DataFrame:
     """(path, blob, spans): the spans of each path's blob. Blobs without a find keep their paths."""
-    return addressed.select("path", "blob").join(hits, "blob", "left").select("path", "blob", F.coalesce("spans", F.array().cast(SPAN)).alias("spans"))
+    return joined(heads, "blob", hits, "paths", heads.count(), "left").select("path", "blob", F.coalesce("spans", F.array().cast(SPAN)).alias("spans"))
 
 
 def shown(spans: Column, rules=RULES) -> Column:
@@ -131,10 +149,11 @@ def shown(spans: Column, rules=RULES) -> Column:
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", F.element_at(names, s["kind"] + 1), s["start"], s["end"])), ",")
 
 
-def secret_scan(docs: DataFrame, path: str = "doc_id", text: str = "text", ledger: DataFrame | None = None, rules=RULES) -> DataFrame:
-    """Findings of every path under `rules`, with what the ledger has and what a scan of the rest adds."""
-    addressed = blobs(docs, path, text)
-    return findings_by_path(addressed, blob_hits(scan(addressed, ledger, rules), ledger, rules))
+def secret_scan(docs: DataFrame, path: str = "doc_id", text: str = "text", ledger: str | None = None, rules=RULES, **options) -> DataFrame:
+    """(path, blob, spans): findings of every path under `rules`, from the ledger at this path (a new one if none is named) as this run leaves it."""
+    ledger = ledger or shared_path(docs.sparkSession, "ledger")
+    heads = update(docs, ledger, path, text, rules, **options)
+    return findings_by_path(heads, blob_hits(heads, read_ledger(docs.sparkSession, ledger), rules))
 
 
 def masked(text: Column, spans: Column, rules=RULES) -> Column:
@@ -150,12 +169,13 @@ def masked(text: Column, spans: Column, rules=RULES) -> Column:
     return F.aggregate(spans, start, step, lambda s: F.concat(s["out"], F.substring(text, s["at"] + 1, F.char_length(text))))
 
 
-def redacted(docs: DataFrame, path: str = "doc_id", text: str = "text", ledger: DataFrame | None = None, rules=RULES) -> DataFrame:
+def redacted(docs: DataFrame, path: str = "doc_id", text: str = "text", ledger: str | None = None, rules=RULES, **options) -> DataFrame:
     """The rows of docs, all columns, with secrets masked; a column n_chars follows the text."""
-    addressed = blobs(docs, path, text)
-    hits = blob_hits(scan(addressed, ledger, rules), ledger, rules).select(F.col("blob").alias("_blob"), F.col("spans").alias("_spans"))
+    ledger = ledger or shared_path(docs.sparkSession, "ledger")
+    heads = update(docs, ledger, path, text, rules, **options)
+    hits = blob_hits(heads, read_ledger(docs.sparkSession, ledger), rules).select(F.col("blob").alias("_blob"), F.col("spans").alias("_spans"), F.col("paths").alias("_paths"))
     body = F.coalesce(F.col(text), F.lit(""))
-    out = docs.join(hits, F.sha2(body, 256) == F.col("_blob"), "left")
+    out = joined(docs.withColumn("_blob", F.sha2(body, 256)), "_blob", hits, "_paths", heads.count(), "left")
     changed = F.when(F.col("_spans").isNull(), F.col(text)).otherwise(masked(body, F.col("_spans"), rules))
     out = out.withColumn(text, changed)
     if "n_chars" in docs.columns:
@@ -177,7 +197,7 @@ def digest(found: DataFrame) -> DataFrame:
 
 
 def op2_secret_scan(spark, sf_dir: str) -> DataFrame:
-    return digest(secret_scan(spark.read.parquet(f"{sf_dir}/documents.parquet")))
+    return digest(secret_scan(table(spark, sf_dir, "documents")))
 
 
 def _oracle() -> str:

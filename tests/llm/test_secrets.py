@@ -1,7 +1,10 @@
 import hashlib
 import re
 
+from pyspark.sql import Observation
+
 from ivskyline.llm import secrets
+from ivskyline.llm.common import shared_path, written
 
 BASE = (
     ("assign", re.compile(r"""((?:[pP][aA][sS][sS][wW][oO][rR][dD]|[pP][aA][sS][sS][wW][dD]|[sS][eE][cC][rR][eE][tT]|[tT][oO][kK][eE][nN]|[aA][pP][iI]_?[kK][eE][yY]))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""), 2, 12),
@@ -45,18 +48,51 @@ def test_added_kinds(spark):
 
 def test_ledger_scans_only_what_is_new(spark):
     docs = spark.createDataFrame([(k, t) for k, t in enumerate(TEXTS)] + [(9, TEXTS[0])], "doc_id long, text string")
-    old = secrets.ledger_rows(secrets.scan(secrets.blobs(docs.where("doc_id < 3"), "doc_id", "text"))).cache()
-    addressed = secrets.blobs(docs, "doc_id", "text")
-    new = secrets.scan(addressed, old)
-    assert new.join(old, "blob").count() == 0
-    assert sorted(map(str, secrets.scan(addressed, old, few=0).collect())) == sorted(map(str, new.collect()))
-    assert new.count() == 3  # three contents beyond the ledger's: two texts and the empty one
-    later = (*secrets.RULES[:2], secrets.Rule("hex", r"[0-9a-f]{16,}", 16, version=2), *secrets.RULES[3:])
-    again = secrets.ledger_rows(secrets.scan(addressed, old.unionByName(secrets.ledger_rows(new)), later))
-    assert {r.rule for r in again.collect()} == {"hex@2"}
     whole = {r.path: r.spans for r in secrets.secret_scan(docs).collect()}
-    assert {r.path: r.spans for r in secrets.secret_scan(docs, ledger=old).collect()} == whole
-    assert whole[9] == whole[0]
+    assert whole[9] == whole[0] != []
+    ledger, sizes = shared_path(spark, "ledger"), [0]
+
+    def run(rows, rules=secrets.RULES, few=200_000):
+        """(findings, texts that the regexes read)"""
+        watch = Observation()
+        got = {r.path: r.spans for r in secrets.secret_scan(rows, ledger=ledger, rules=rules, few=few, watch=watch).collect()}
+        return got, watch.get["texts"] if rows_of_ledger() else 0
+
+    def rows_of_ledger():
+        """How many rows the last run appended."""
+        n = secrets.read_ledger(spark, ledger).count()
+        sizes.append(n)
+        return n - sizes[-2]
+
+    assert run(docs.where("doc_id < 3")) == ({k: whole[k] for k in range(3)}, 3)
+    assert run(docs, few=0) == (whole, 3)  # three contents beyond the ledger's: two texts and the empty one, which two paths share
+    assert run(docs) == (whole, 0)
+    later = (*secrets.RULES[:2], secrets.Rule("hex", r"[0-9a-f]{16,}", 16, version=2), *secrets.RULES[3:])
+    assert run(docs, later) == (whole, 6)  # a new version of one rule: all contents again, under that rule only
+    rows = secrets.read_ledger(spark, ledger).collect()
+    assert sorted(len(r.rules) for r in rows) == [1] * 6 + [6] * 6
+    assert {f.rule for r in rows for f in r.found if len(r.rules) == 1} == {"hex@2"}
+
+
+def test_each_content_is_read_once_and_no_regex_is_asked_before(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    docs = docs.unionByName(docs.withColumn("doc_id", docs.doc_id + 10_000_000))
+    contents = docs.fillna("", "text").select("text").distinct().count()
+    watch = Observation()
+    assert secrets.secret_scan(docs, watch=watch, few=0).count() == docs.count()
+    assert watch.get["texts"] == contents < docs.count()
+    addressed = secrets.blobs(docs, "doc_id", "text")
+    todo = written(secrets.unseen(addressed.select("path", "blob"), secrets.read_ledger(spark, "nowhere")), "unseen")
+    plan = secrets.scan(addressed, todo, few=0)._jdf.queryExecution().executedPlan().toString()
+    above, below = plan.split("Join", 1)
+    assert "regexp_extract_all" in above and "regexp" not in below and "Python" not in plan
+
+
+def test_a_content_that_most_paths_share_is_joined_in_place(spark):
+    docs = spark.createDataFrame([(k, TEXTS[0]) for k in range(3000)] + [(k, f"token=abcdefghijkl{k}") for k in range(3000, 4500)], "doc_id long, text string")
+    out = secrets.digest(secrets.secret_scan(docs)).collect()
+    assert len(out) == 4500 and all(r.n_assign == (3 if r.doc_id < 3000 else 1) for r in out)
+    assert {r.text for r in secrets.redacted(docs).where("doc_id >= 3000").collect()} == {"[ASSIGN]"}
 
 
 def test_masking(spark):
