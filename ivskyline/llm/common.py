@@ -42,6 +42,17 @@ def written(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def publish(fs, temporary: str, target: str) -> None:
+    """Renames a whole file into place. A task that runs again brings the same bytes, so what stands there may go."""
+    try:
+        fs.move(temporary, target)
+    except OSError:
+        if not fs.get_file_info(target).is_file:
+            raise
+        fs.delete_file(target)
+        fs.move(temporary, target)
+
+
 def checkpointed(df: DataFrame) -> DataFrame:
     """For small frames: a reliable checkpoint, whose files go when the frame is no longer used."""
     shared_root(df.sparkSession)

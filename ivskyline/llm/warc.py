@@ -31,7 +31,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import NULL_ID, joined, partitions, shared_path, table, written
+from .common import NULL_ID, joined, partitions, publish, shared_path, table, written
 
 DATE = "2000-01-01T00:00:00Z"
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
@@ -108,7 +108,7 @@ class _Roll:
     def close(self) -> None:
         if self.out is not None:
             self.out.close()
-            self.fs.move(self.temporary, f"{self.root}/{self.name}")
+            publish(self.fs, self.temporary, f"{self.root}/{self.name}")
             self.done.append((self.partition, self.part, self.name, self.records, self.size, self.sha.hexdigest()))
             self.part, self.out = self.part + 1, None
 
