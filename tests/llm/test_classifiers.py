@@ -41,9 +41,53 @@ def test_toxic_sentences_are_found():
     assert model.score(text) >= 0.7 > model.score("a fine start. and an end.")
 
 
+def plain_score(model, text, threshold=0.7):
+    """The noisy-or as a product over all sentences, and the sentences it blames."""
+    p = []
+    for m in toxicity.SENTENCE.finditer(text):
+        words = set(toxicity.WORD.findall(m[0].lower()))
+        x = sum(model.weights.get(f, 0.0) for w in words for f in toxicity.features(w))
+        p.append((*m.span(), 1 / (1 + np.exp(-(model.bias + x)))))
+    clean = np.prod([1 - q for *_, q in p]) if p else 1.0
+    odds = min(max((1 - clean) / max(clean, 1e-300), 1e-13), np.exp(30))
+    score = 1 / (1 + 1 / (odds * np.exp(model.shift)))
+    top = max((q for *_, q in p), default=0)
+    return score, {(a, b) for a, b, q in p if q >= 0.5 or score >= threshold and q == top and q > 1 / (1 + np.exp(-model.bias))}
+
+
+def test_whole_table_toxicity_against_a_plain_noisy_or(spark):
+    sf = "/root/testdata/sf0.01"
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    model = toxicity.trained(docs, labels)
+    y = {r.doc_id: r.toxic for r in labels.collect()}
+    rows = sorted((r.doc_id, r.text or "") for r in docs.collect())
+    train, _ = part([r for r in rows if r[0] in y], 3, 1)
+    local = toxicity.fit([t for _, t in train], [y[k] for k, _ in train])
+    assert local.weights.keys() == model.weights.keys() and all(abs(local.weights[k] - v) < 1e-6 for k, v in model.weights.items())
+    assert min(model.weights.values()) > 0 and abs(local.bias - model.bias) < 1e-6 and abs(local.shift - model.shift) < 1e-6
+    got = {r.doc_id: r for r in toxicity.op7_toxicity(spark, sf).collect()}
+    assert set(got) == {k for k, _ in rows}
+    for k, t in rows:
+        score, spans = plain_score(model, t)
+        assert abs(got[k].score - score) < 1e-6 and got[k].predicted == (got[k].score >= 0.7)
+        found = {tuple(map(int, s.split(":"))) for s in got[k].offending.split(",") if s}
+        assert found == spans and (found or not got[k].predicted)
+
+
+def test_whole_table_quality_against_a_plain_model(spark, sf):
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    model = quality.trained(docs, labels)
+    got = {r.doc_id: r for r in quality.op1_quality(spark, sf).collect()}
+    rows = [(r.doc_id, r.text or "") for r in docs.collect()]
+    assert set(got) == {k for k, _ in rows}
+    want = model.score(np.array([quality.measures(t) for _, t in rows]))
+    for (k, _), p in zip(rows, want, strict=True):
+        assert abs(got[k].score - p) < 1e-9 and got[k].predicted == (got[k].score >= 0.3) and got[k].held_out == (zlib.crc32(str(k).encode()) % 5 == 0)
+
+
 def test_toxicity_odd_rows(spark, odd_docs, no_docs):
     model = toxicity.fit(["bad bad"] * 30 + ["good"] * 30, [1] * 30 + [0] * 30)
-    out = toxicity.score(odd_docs, model, spans=True).collect()
+    out = toxicity.score(odd_docs, model).collect()
     assert len(out) == 9 and all(0 <= r.score <= 1 for r in out)
     assert toxicity.score(no_docs, model).count() == 0
     assert toxicity.accepted(odd_docs, model).count() == 9 and toxicity.accepted(odd_docs, model).columns == odd_docs.columns
