@@ -1,14 +1,16 @@
 """Near copies by word shingles: documents link when their sets of five-word shingles have a Jaccard similarity of 0.8 or more.
 
-Texts of equal words, without regard to ASCII case and blanks, are one content. Contents meet by min-hashing: BANDS bands of ROWS minima, so that two of similarity s
+Texts of equal words, without regard to ASCII case and blanks, are one content. Contents meet in two ways. By SimHash, as in `simhash`: the majority fingerprints of their five-word shingles
+within RADIUS bits, through covering tables, which finds close copies of any length. And, since texts of similarity 0.8 differ in some ten of 64 bits, which no number of covering tables
+that one could write reaches, by min-hashing: BANDS bands of ROWS minima, so that two of similarity s
 meet with probability 1 - (1 - s**ROWS)**BANDS, which is 0.9999 at 0.8. What meets is verified on the shingles' 64-bit hashes.
 
 In each bucket all members are compared with its least one. Buckets whose members are then in more than one component have
 their members of different components compared with one another, unless their sizes alone rule the similarity out. So every pair that meets is either
-compared or already in one component.
+compared or already in one component. Contents that many documents share and bands that many contents share are joined by broadcast.
 
 Texts of at most five words have one shingle, their whole. Null and empty texts, and those of blanks only, are one content.
-Null and repeated ids are treated as in `simhash`.
+Null and repeated ids, very long texts, ties, extra columns and empty tables are treated as in `simhash`.
 """
 
 from __future__ import annotations
@@ -19,11 +21,11 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import written
-from .simhash import SEED, components, standing
+from .common import joined, written
+from .simhash import SEED, components, identified, links, majority, named, standing
 
 WORDS, SIMILARITY = 5, 0.8
-BANDS, ROWS = 24, 5
+BANDS, ROWS, RADIUS = 24, 5, 3
 _SALT = np.random.default_rng(SEED).integers(1, 2**63, BANDS * ROWS, dtype=np.uint64) | np.uint64(1)
 _STEP, _MIX = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
@@ -54,24 +56,26 @@ def bands(hashes: np.ndarray) -> np.ndarray:
 
 
 def sketches(docs: DataFrame, doc: str, text: str) -> DataFrame:
-    """(doc_id, node, size, bands, shingles): node is the content's hash, size the number of shingles."""
+    """(doc_id, raw, node, fp, size, bands, shingles): node is the content's hash, fp its fingerprint, size the number of shingles."""
 
     def run(batches):
         for whole in batches:
             for at in range(0, whole.num_rows, 512):
                 batch = whole.slice(at, 512)
-                node, size, keys, own = [], [], [], []
-                for v in batch.column(1):
+                node, fp, size, keys, own = [], [], [], [], []
+                for v in batch.column(2):
                     parts = (v.as_py() or "").encode("utf-8", "surrogatepass").lower().split()
                     s = shingles(parts)
                     node.append(xxhash.xxh64_intdigest(b" ".join(parts), SEED))
+                    fp.append(majority(s))
                     size.append(len(s))
                     keys.append(bands(s) if len(s) else np.empty(0, np.int64))
                     own.append(s.view(np.int64))
-                arrays = [batch.column(0), pa.array(np.array(node, dtype=np.uint64).view(np.int64)), pa.array(size, pa.int64()), pa.array(keys, pa.list_(pa.int64())), pa.array(own, pa.list_(pa.int64()))]
-                yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "node", "size", "bands", "shingles"])
+                long = lambda x: pa.array(np.array(x, dtype=np.uint64).view(np.int64))
+                arrays = [batch.column(0), batch.column(1), long(node), long(fp), pa.array(size, pa.int64()), pa.array(keys, pa.list_(pa.int64())), pa.array(own, pa.list_(pa.int64()))]
+                yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "raw", "node", "fp", "size", "bands", "shingles"])
 
-    return docs.select(F.col(doc).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, "doc_id long, node long, size long, bands array<long>, shingles array<long>")
+    return identified(docs, doc, text).mapInArrow(run, "doc_id long, raw long, node long, fp long, size long, bands array<long>, shingles array<long>")
 
 
 def verified(pairs: DataFrame, sketched: DataFrame, firsts: DataFrame, similarity: float) -> DataFrame:
@@ -88,17 +92,28 @@ def verified(pairs: DataFrame, sketched: DataFrame, firsts: DataFrame, similarit
     return pairs.join(second, "v").join(first, "u").where(both / (F.size("a") + F.size("b") - both) >= similarity).select("u", "v")
 
 
-def near_copies(docs: DataFrame, doc: str = "doc_id", text: str = "text", similarity: float = SIMILARITY) -> DataFrame:
-    """(doc_id, component_id): component_id is the least doc_id that links reach."""
+def by_fingerprint(contents: DataFrame, radius: int) -> DataFrame:
+    """(u, v): contents of one fingerprint with the least of them, and the least of linked fingerprints with each other."""
+    prints = written(contents.groupBy("fp").agg(F.min("node").alias("centre"), F.count("*").alias("n")), "fingerprints")
+    alike = joined(contents.select("node", "fp"), "fp", prints.where("n > 1"), "n", contents.count()).where("node <> centre").select(F.col("centre").alias("u"), F.col("node").alias("v"))
+    near = links(prints, radius)
+    centre = lambda c: prints.select(F.col("fp").alias(c), F.col("centre").alias(f"{c}_node"))
+    return alike.unionByName(near.join(centre("u"), "u").join(centre("v"), "v").select(F.col("u_node").alias("u"), F.col("v_node").alias("v")))
+
+
+def near_copies(docs: DataFrame, doc: str = "doc_id", text: str = "text", similarity: float = SIMILARITY, radius: int = RADIUS) -> DataFrame:
+    """(doc_id, raw, root, component_id): root names the component, component_id is the least doc_id that links reach."""
     sketched = written(sketches(docs, doc, text), "sketches")
-    firsts = written(sketched.groupBy("node").agg(F.min("doc_id").alias("least"), F.first("size").alias("size"), F.first("bands").alias("bands")), "contents")
+    once = [F.first(c).alias(c) for c in ("fp", "size", "bands")]
+    firsts = written(sketched.groupBy("node").agg(F.min("doc_id").alias("least"), F.count("*").alias("n"), *once), "contents")
     keyed = firsts.select("node", "size", F.explode("bands").alias("band"))
-    crowded = keyed.groupBy("band").agg(F.min("node").alias("centre"), F.count("*").alias("n")).where("n > 1").select("band", "centre")
-    members = written(keyed.join(crowded, "band"), "members")
+    crowded = written(keyed.groupBy("band").agg(F.min("node").alias("centre"), F.count("*").alias("n")).where("n > 1"), "bands")
+    members = written(joined(keyed, "band", crowded, "n", keyed.count()), "members")
 
-    star = members.where("node <> centre").select(F.col("centre").alias("u"), F.col("node").alias("v")).distinct()
+    star = members.where("node <> centre").select(F.col("centre").alias("u"), F.col("node").alias("v")).unionByName(by_fingerprint(firsts, radius)).distinct()
     edges = written(verified(written(star, "pairs"), sketched, firsts, similarity), "links")
-    roots = components(edges).select(F.col("node").alias("r"), "root")
+    linked = components(edges)
+    roots = linked.select(F.col("node").alias("r"), "root")
     labelled = members.join(roots, members["node"] == roots["r"], "left").select("band", "centre", "node", "size", F.coalesce("root", "node").alias("label"))
     several = labelled.groupBy("band").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select("band")
     rest = written(labelled.where("node <> centre").join(several, "band"), "open")
@@ -107,15 +122,10 @@ def near_copies(docs: DataFrame, doc: str = "doc_id", text: str = "text", simila
     cross = a.join(b, (F.col("a.band") == F.col("b.band")) & (F.col("a.node") < F.col("b.node")) & (F.col("a.label") != F.col("b.label")) & fits)
     cross = written(cross.select(F.col("a.node").alias("u"), F.col("b.node").alias("v")).distinct(), "pairs")
     if not cross.isEmpty():
-        edges = edges.unionByName(verified(cross, sketched, firsts, similarity))
-        roots = components(edges).select(F.col("node").alias("r"), "root")
-
-    known = firsts.join(roots, firsts["node"] == roots["r"], "left").select("node", "least", F.coalesce("root", "node").alias("root"))
-    named = known.groupBy("root").agg(F.min("least").alias("component_id"))
-    of_content = known.select("node", "root").join(named, "root").select(F.col("node").alias("c"), "component_id")
-    return sketched.select("doc_id", "node").join(of_content, F.col("node") == F.col("c")).select("doc_id", "component_id")
+        linked = components(edges.unionByName(verified(cross, sketched, firsts, similarity)))
+    return named(sketched.select("doc_id", "raw", F.col("node").alias("content")), "content", firsts.select(F.col("node").alias("content"), "least", "n"), linked).select("doc_id", "raw", "root", "component_id")
 
 
 def representatives(docs: DataFrame, doc: str = "doc_id", text: str = "text", **options) -> DataFrame:
-    """The rows of docs, all columns, that stand for their group: those of its least id, one row where the id repeats."""
-    return standing(docs, near_copies(docs, doc, text, **options), doc)
+    """The rows of docs, all columns, that stand for their group: one row of its least id each."""
+    return standing(docs, near_copies(docs, doc, text, **options), doc, text)

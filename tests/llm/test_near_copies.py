@@ -48,3 +48,14 @@ def test_odd_rows(spark, odd_docs, no_docs):
     kept = N.representatives(odd_docs)
     assert kept.columns == odd_docs.columns
     assert sorted(r.doc_id for r in kept.collect() if r.doc_id is not None) == [1, 2, 6, 7]
+
+
+def test_null_and_repeated_ids_lose_no_text(spark):
+    a, b = " ".join(f"a{k}" for k in range(60)), " ".join(f"b{k}" for k in range(60))
+    rows = [(None, a), (None, b), (None, b), (4, a + " more"), (5, "five words that stand alone"), (5, "other words of the same id"), (5, "other words of the same id")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    kept = N.representatives(docs).collect()
+    texts = [r.text for r in kept]
+    assert b in texts and rows[4][1] in texts and rows[5][1] in texts and len(set(texts)) == len(texts)
+    assert (a in texts) != (a + " more" in texts)
+    assert len(kept) == len({r.root for r in N.near_copies(docs).collect()})

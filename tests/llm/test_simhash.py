@@ -86,3 +86,28 @@ def test_odd_rows(spark, odd_docs, no_docs):
     kept = simhash.representatives(odd_docs)
     assert kept.columns == odd_docs.columns
     assert sorted(r.doc_id for r in kept.collect() if r.doc_id is not None) == [1, 2, 6, 7]
+
+
+def test_null_and_repeated_ids_lose_no_text(spark):
+    a, b = " ".join(f"a{k}" for k in range(60)), " ".join(f"b{k}" for k in range(60))
+    rows = [(None, a), (None, b), (None, b), (4, a + " more"), (5, "five words that stand alone"), (5, "other words of the same id"), (5, "other words of the same id")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    kept = simhash.representatives(docs).collect()
+    texts = [r.text for r in kept]
+    assert b in texts and rows[4][1] in texts and rows[5][1] in texts and len(set(texts)) == len(texts)
+    assert len(kept) == len({r.root for r in simhash.near_duplicates(docs).collect()})
+
+
+def test_a_crowd_of_one_fingerprint_and_a_crowd_of_near_ones(spark):
+    rng = np.random.default_rng(4)
+    base = 0x0123456789ABCDEF
+    near = sorted({base ^ int(rng.integers(0, 2**12)) << 20 for _ in range(3000)})
+    far = [int(x) for x in rng.integers(0, 2**63, 500)]
+    frame = spark.createDataFrame([(simhash.signed(v),) for v in near + far], "fp long")
+    got = {}
+    for r in simhash.components(simhash.links(frame, 3, 64, one_in=4)).collect():
+        got.setdefault(r.root, []).append(r.node % 2**64)
+    assert sorted(sorted(g) for g in got.values()) == [g for g in brute_components(near) if len(g) > 1]
+    text = "the same text of all of them"
+    docs = spark.createDataFrame([(k, text) for k in range(5, 4000)] + [(2, "another")], "doc_id long, text string")
+    assert {(r.doc_id == 2, r.component_id) for r in simhash.near_duplicates(docs).collect()} == {(True, 2), (False, 5)}
