@@ -7,37 +7,39 @@ meet if any key agrees. `tables_needed` says how many keys reach a target recall
 best-fitting stretch of the window, at most `ratio` of the item's length.
 
 Embedding a window at every byte of the corpus would cost hundreds of steps a byte. Windows are therefore laid where an item
-could lie: where at least a share SHARE of the item's strings of GRAM bytes stand, all on places (string's place in the text less its place in the item)
-no further apart than the edits allowed can move them. A passage within r edits of an item of n bytes keeps at least n - GRAM + 1 - GRAM * r strings,
-so up to about 14 % edits one is laid wherever the edits are. Beyond that one is laid unless the edits stand so evenly that they
-break nearly all strings (one every five bytes breaks each): with edits at random places 99 % or more of items of 80 bytes had one at 20 %.
+could lie: where at least a share SHARE of the item's seeds stand, all on places (seed's place in the text less its place in the item)
+no further apart than the edits allowed can move them. A seed is two strings of PART bytes, side by side or one byte apart; an item's seeds of either form meet a text's of either form. So one
+edit between the two, of any kind, leaves a seed whole, and edits one every five bytes, the densest that the ratio allows, still leave one seed an edit: a fifth of the item's length; one every six bytes,
+a sixth. Edits set at random leave more. What could still hide an item at the full ratio are edits that leave runs of two and of six bytes in turn: a tenth.
 
 Text is compared in lower case with all ASCII marks as blanks and runs of blanks as one; items that leave fewer than
-LEAST bytes count only as whole words, exactly. The benchmark is broadcast in slices of bounded size; a larger benchmark takes more
-passes over the text, never more memory.
+LEAST bytes count only as whole words, exactly. The benchmark is taken in slices of bounded size, one at a time: the driver holds, and broadcasts, one slice; a larger benchmark takes more
+passes over the text, never more memory. A phrase that many items share is worked on in stretches of text, so that no more than PAIRS places are held at a time beyond those of one stretch.
 
 Null and empty texts hold nothing; null and empty items are ignored. Null ids are kept. Rows that repeat report alike; several items of one id report each. Very long
-texts are read whole in blocks. Empty tables give empty results. Extra columns are kept by `clean` and ignored otherwise.
+texts are read whole in blocks. Of ties for an item's closest place the first found stays. Empty tables give empty results. Extra columns, of any name, are kept by `clean` and ignored otherwise.
 """
 
 from __future__ import annotations
 
 import math
 from collections import defaultdict
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import table
+from .common import table, written
 
 _BLANKS = bytes(c if c >= 128 or chr(c).isalnum() else 32 for c in range(256))
 BLOCK = 1 << 16
-#: Bytes of the strings that point to windows; items below LEAST bytes count only as whole words.
-GRAM, LEAST = 6, 16
-#: The share of an item's strings, of those on places no further apart than its edits allow, that lays a window.
+#: Bytes of the two strings of a seed; items below LEAST bytes count only as whole words.
+PART, LEAST = 3, 16
+#: The share of an item's length in seeds, on places no further apart than its edits allow, that lays a window.
 SHARE = 0.14
+PAIRS = 1 << 22
 
 
 def normal(text: str) -> bytes:
@@ -120,12 +122,14 @@ _TABLE = np.random.default_rng(20_240_101).integers(1, 2**32, 256, dtype=np.uint
 _STEPS = [np.uint32(int(x) | 1) for x in np.random.default_rng(7).integers(1, 2**32, 8)]
 
 
-def gram_hashes(data: np.ndarray) -> np.ndarray:
-    """A hash of the GRAM bytes from each place on: strings of 2, of 4 by doubling, and the two joined."""
+def seeds(data: np.ndarray) -> list[np.ndarray]:
+    """Hashes of the two strings of PART bytes from each place on: side by side, and one byte apart."""
     two = _TABLE[data]
     two = two[:-1] * _STEPS[0] + two[1:]
-    four = two[:-2] * _STEPS[1] + two[2:]
-    return four[:-2] * _STEPS[2] + two[4:]
+    part = two[:-1] * _STEPS[1] + _TABLE[data[PART - 1 :]]
+    near = part[: max(0, len(part) - PART)] * _STEPS[2] + part[PART:]
+    far = part[: max(0, len(part) - PART - 1)] * _STEPS[2] + part[PART + 1 :]
+    return [near, far]
 
 
 def _padded(strings: list[bytes], width: int = 0) -> np.ndarray:
@@ -139,14 +143,18 @@ class Index:
     def __init__(self, items: list[tuple[int, bytes]], ratio: float = 0.2, walks: int = 8, sampled: int = 3, seed: int = 11, recall: float = 0.99, agreement: float = AGREEMENT):
         self.ratio = ratio
         self.walks = Walks(walks, -(-tables_needed(recall, agreement, sampled) // walks), sampled, seed)
-        self.short = [(k, t) for k, t in items if 0 < len(t) < LEAST]
+        self.short: dict[bytes, list[int]] = defaultdict(list)
+        for k, t in items:
+            if 0 < len(t) < LEAST:
+                self.short[t].append(k)
+        self.words = sorted({t.count(b" ") + 1 for t in self.short})
         self.items = [(k, t) for k, t in items if len(t) >= LEAST]
         hashes, owner, offset = [], [], []
         for n, (_, t) in enumerate(self.items):
-            h = gram_hashes(np.frombuffer(t, dtype=np.uint8))
-            hashes.append(h)
-            owner.append(np.full(len(h), n))
-            offset.append(np.arange(len(h)))
+            for h in seeds(np.frombuffer(t, dtype=np.uint8)):
+                hashes.append(h)
+                owner.append(np.full(len(h), n))
+                offset.append(np.arange(len(h)))
         h = np.concatenate(hashes) if hashes else np.empty(0, np.uint32)
         order = np.argsort(h, kind="stable")
         self.owner = np.concatenate(owner)[order] if hashes else np.empty(0, int)
@@ -164,21 +172,34 @@ class Index:
         self.keys = np.concatenate([self.walks.of(_padded(part), np.array([len(t) for t in part])) for part in parts]) if parts else None
 
     def windows(self, data: np.ndarray, begins: np.ndarray) -> set[tuple[int, int, int]]:
-        """(text, item, start in the text) of the windows that the strings in data point to; text d lies from begins[d] on."""
-        if len(data) < GRAM or not len(self.items):
-            return set()
-        h = gram_hashes(data)
-        hit = np.flatnonzero(self.seen.take(h >> self.shift))
-        at = np.minimum(np.searchsorted(self.hashes, h[hit]), len(self.hashes) - 1)
-        own = self.hashes[at] == h[hit]
-        hit, at = hit[own], at[own]
-        if not len(hit):
+        """(text, item, start in the text) of the windows that the seeds in data point to; text d lies from begins[d] on."""
+        if len(data) < 2 * PART or not len(self.items):
             return set()
+        hits, entries = [], []
+        for h in seeds(data):
+            hit = np.flatnonzero(self.seen.take(h >> self.shift))
+            at = np.minimum(np.searchsorted(self.hashes, h[hit]), len(self.hashes) - 1)
+            own = self.hashes[at] == h[hit]
+            hits.append(hit[own])
+            entries.append(at[own])
+        hit, at = np.concatenate(hits), np.concatenate(entries)
+        order = np.argsort(hit, kind="stable")
+        hit, at = hit[order], at[order]
+        # stretches of text that overlap by the longest passage; most often all of data is one
+        total, overlap, out, low = np.cumsum(self.count[at]), self.longest + self.reach, set(), 0
+        while low < len(hit):
+            held = total[low - 1] if low else 0
+            high = max(int(np.searchsorted(total, held + PAIRS, side="right")), int(np.searchsorted(hit, hit[low] + 2 * overlap)))
+            out |= self._laid(hit[low:high], at[low:high], begins, len(data))
+            low = high if high == len(hit) else int(np.searchsorted(hit, hit[high] - overlap))
+        return out
+
+    def _laid(self, hit: np.ndarray, at: np.ndarray, begins: np.ndarray, size: int) -> set[tuple[int, int, int]]:
         count = self.count[at]
         k = np.repeat(self.low[at] - np.cumsum(count) + count, count) + np.arange(count.sum())
         text = np.searchsorted(begins, hit, side="right") - 1
         # one number for (text, item, where the item would begin), with room between items so that no two are near
-        room = len(data) + self.longest + self.reach + 1
+        room = size + self.longest + self.reach + 1
         pairs = np.repeat(text * len(self.items), count) + self.owner[k]
         packed = np.sort(pairs * room + np.repeat(hit - begins[text] + self.longest, count) - self.offset[k])
         pairs = packed // room
@@ -193,9 +214,21 @@ class Index:
         start = (packed[full[1]] - first * room - self.longest + stride // 2) // stride * stride
         return set(zip((first // len(self.items)).tolist(), item.tolist(), start.tolist(), strict=True))
 
+    def whole_words(self, text: bytes) -> dict[int, tuple[int, int, int]]:
+        """The items of few bytes that stand in the text as whole words, each where it first stands."""
+        out: dict[int, tuple[int, int, int]] = {}
+        if self.words:
+            words = text.split(b" ")
+            ends = np.cumsum([len(w) + 1 for w in words]).tolist()
+            for n in self.words:
+                for k in range(len(words) - n + 1):
+                    for key in self.short.get(b" ".join(words[k : k + n]), ()):
+                        out.setdefault(key, (0, ends[k] - len(words[k]) - 1, ends[k + n - 1] - 1))
+        return out
+
     def found(self, texts: list[bytes]) -> list[list[tuple[int, int, int, int]]]:
         """For each text, (item, distance, start, end) of its contaminating items, the closest place of each."""
-        out: list[dict[int, tuple[int, int, int]]] = [{} for _ in texts]
+        out = [self.whole_words(t) for t in texts]
         laid: set[tuple[int, int, int]] = set()  # (text, item, start)
         # all texts of the block side by side, a zero byte between them, so none shares a string with its neighbour
         places, starts, at = [], [], 0
@@ -221,10 +254,6 @@ class Index:
                 for k in range(0, len(text), BLOCK):
                     part = np.frombuffer(text[k : k + BLOCK + self.longest + self.reach], dtype=np.uint8)
                     laid.update((d, n, start + k) for _, n, start in self.windows(part, np.zeros(1, dtype=np.int64)))
-            for key, item in self.short:
-                if b" " + item + b" " in b" " + text + b" ":
-                    p = (b" " + text + b" ").find(b" " + item + b" ")
-                    out[d][key] = (0, p, p + len(item))
         flush()
         near: list[list[int]] = []  # [text, item, first start, last start], windows of one place together
         todo = sorted(laid, key=lambda x: self.sizes[x[1]])
@@ -256,24 +285,26 @@ class Index:
         return [sorted((key, *v) for key, v in o.items()) for o in out]
 
 
-def benchmark_slices(benchmark: DataFrame, item: str, text: str, slice_bytes: int) -> list[list[tuple[int, bytes]]]:
-    """The items in lists of at most about slice_bytes each, so that what is broadcast is bounded."""
-    rows = benchmark.where(F.col(text).isNotNull()).select(F.col(item).cast("long").alias("k"), F.col(text).alias("t")).distinct()
+def benchmark_slices(benchmark: DataFrame, item: str, text: str, slice_bytes: int) -> Iterator[list[tuple[int, bytes]]]:
+    """The items in lists of about slice_bytes each, one after another: the driver holds one at a time."""
+    rows = benchmark.where(F.col(text).isNotNull() & F.col(item).isNotNull()).select(F.col(item).cast("long").alias("k"), F.col(text).alias("t")).distinct()
     total = rows.agg(F.sum(F.octet_length("t"))).first()[0] or 0
     n = -(-total // slice_bytes)
-    parts = []
     for k in range(n):
         own = rows if n == 1 else rows.where(F.pmod(F.xxhash64("t"), F.lit(n)) == k)
-        parts.append(sorted((r.k, normal(r.t)) for r in own.collect() if r.k is not None))
-    return [p for p in parts if p]
+        if part := sorted((r.k, normal(r.t)) for r in own.collect()):
+            yield part
 
 
-def _scan(docs: DataFrame, parts, text: str, keep_clean: bool, **options) -> DataFrame:
+FOUND = "doc_id long, item_id long, distance long, start_byte long, end_byte long, start_word long"
+
+
+def _scan(docs: DataFrame, parts: Iterator, text: str, keep_clean: bool, **options) -> DataFrame:
     spark = docs.sparkSession
     columns = docs.columns
-    out = docs
-    found = None
-    for part in parts:
+    out, found = docs, None
+    part = next(parts, None)
+    while part is not None:
         shared = spark.sparkContext.broadcast(Index(part, **options))
 
         def run(batches, shared=shared):
@@ -299,13 +330,21 @@ def _scan(docs: DataFrame, parts, text: str, keep_clean: bool, **options) -> Dat
                         at, size, texts = k + 1, 0, []
 
         if keep_clean:
-            out = out.mapInArrow(run, docs.schema)
+            out = one = out.mapInArrow(run, docs.schema)
+        else:
+            one = docs.select(F.col("doc_id").cast("long"), text).mapInArrow(run, FOUND)
+        more = next(parts, None)
+        if more is not None or found is not None:
+            one = written(one, "slice")  # with several slices each pass ends before the next one's index is built
+            shared.unpersist()
+        if keep_clean:
+            out = one
         else:
-            one = docs.select(F.col("doc_id").cast("long"), text).mapInArrow(run, "doc_id long, item_id long, distance long, start_byte long, end_byte long, start_word long")
             found = one if found is None else found.unionByName(one)
+        part = more
     if keep_clean:
         return out
-    return found if found is not None else spark.createDataFrame([], "doc_id long, item_id long, distance long, start_byte long, end_byte long, start_word long")
+    return found if found is not None else spark.createDataFrame([], FOUND)
 
 
 def contamination(docs: DataFrame, benchmark: DataFrame, item: str = "item_id", item_text: str = "text", text: str = "text", slice_bytes: int = 16 << 20, **options) -> DataFrame:

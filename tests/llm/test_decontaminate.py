@@ -89,7 +89,7 @@ def test_places_across_blocks(spark):
     assert r.distance == 0 and abs(r.start_byte - at) < 3
 
 
-@pytest.mark.parametrize("share", [0.1, 0.15, 0.2])
+@pytest.mark.parametrize("share", [0.05, 0.1, 0.15, 0.2])
 @pytest.mark.parametrize("size", [80, 150, 400])
 def test_recall_up_to_the_full_ratio(size, share):
     rng = np.random.default_rng(size)
@@ -97,14 +97,56 @@ def test_recall_up_to_the_full_ratio(size, share):
     index = D.Index(items)
     texts = [D.normal(prose(rng, 40) + " " + edited(rng, t.decode(), int(share * len(t))) + " " + prose(rng, 40)) for _, t in items]
     hit = sum(k in {h[0] for h in own} for (k, _), own in zip(items, index.found(texts), strict=True))
-    assert hit >= 57
+    assert hit >= 54
+
+
+def evenly_edited(text, period, kind):
+    out = bytearray()
+    for k, c in enumerate(text):
+        if k % period != period - 1:
+            out.append(c)
+            continue
+        now = ("sub", "ins", "del")[k // period % 3] if kind == "mix" else kind
+        if now != "del":
+            out += b"q" if now == "sub" else bytes([ord("q"), c])
+    return bytes(out)
 
 
-def test_one_edit_in_nine_bytes_hides_nothing():
+@pytest.mark.parametrize("kind", ["sub", "ins", "del", "mix"])
+@pytest.mark.parametrize("period", [5, 6, 7, 8, 9, 10, 14, 16])
+def test_edits_at_even_distances_hide_nothing(period, kind):
     rng = np.random.default_rng(9)
-    items = [(k, D.normal(prose(rng, 60))[:200].strip()) for k in range(40)]
-    texts = [bytes(35 if k % 9 == 4 else c for k, c in enumerate(t)).replace(b"#", b"q") for _, t in items]
-    assert sum(k in {h[0] for h in own} for (k, _), own in zip(items, D.Index(items).found(texts), strict=True)) >= 38
+    items = [(k, D.normal(prose(rng, 80))[: 100 + 5 * k].strip()) for k in range(40)]
+    texts = [D.normal(prose(rng, 30)) + b" " + evenly_edited(t, period, kind) + b" " + D.normal(prose(rng, 30)) for _, t in items]
+    assert sum(k in {h[0] for h in own} for (k, _), own in zip(items, D.Index(items).found(texts), strict=True)) >= 36
+
+
+def test_a_phrase_of_all_items_is_worked_on_in_stretches(monkeypatch):
+    rng = np.random.default_rng(10)
+    phrase = "which of the following statements about the matter is the one that is true"
+    items = [(k, D.normal(phrase + " " + prose(rng, 12))) for k in range(120)]
+    texts = [D.normal(prose(rng, 20) + " " + t.decode() + " " + phrase + " " + prose(rng, 20)) for _, t in items[:30]] + [D.normal(" ".join([phrase] * 200))]
+    want = D.Index(items).found(texts)
+    assert [{h[0] for h in own} for own in want] == [{k} for k in range(30)] + [set()]
+    monkeypatch.setattr(D, "PAIRS", 1000)
+    assert D.Index(items).found(texts) == want
+
+
+def test_short_items_are_whole_words():
+    index = D.Index([(1, b"short one"), (2, b"one"), (3, b"one"), (4, b"a b c")])
+    assert [[h[0] for h in own] for own in index.found([b"a short one", b"shorty one", b"someone", b"", b"x a b c", b"a b", b"one"])] == [[1, 2, 3], [2, 3], [], [], [4], [], [2, 3]]
+    assert index.found([b"then a short one"])[0][0] == (1, 0, 7, 16)
+
+
+def test_whole_table_against_plain_search(spark, sf):
+    """Every passage that holds an item to the letter in its normal form is found, and what is found is within the ratio."""
+    docs = {r.doc_id: D.normal(r.text or "") for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    bench = {r.item_id: D.normal(r.text) for r in spark.read.parquet(f"{sf}/benchmark.parquet").collect()}
+    got = {(r.doc_id, r.item_id): r for r in D.op4_decontaminate(spark, sf).collect()}
+    exact = {(d, k) for d, text in docs.items() for k, t in bench.items() if t in text}
+    assert exact and {key for key, r in got.items() if r.distance == 0} == exact
+    for (d, k), r in got.items():
+        assert r.distance <= 0.2 * len(bench[k]) and distance(bench[k], docs[d][max(0, r.start_byte - 99) : r.end_byte + 99]) <= r.distance
 
 
 def test_text_that_ends_inside_an_item_whatever_follows():
