@@ -3,7 +3,7 @@
 import hashlib
 
 import corpus_pipeline as P
-from ivskyline.llm import decontaminate, packing, secrets, simhash, toxicity
+from ivskyline.llm import decontaminate, packing, secrets, toxicity
 from ivskyline.llm.common import table
 
 
@@ -16,14 +16,15 @@ def test_stages(spark, sf):
     want = {k for k, r in rows.items() if model.score(r.text or "") < 0.7}
     assert {r.doc_id for r in kept.collect()} == want
 
-    prints = {k: simhash.fingerprint(rows[k].text) for k in want}
+    words = {k: (rows[k].text or "").lower().split() for k in want}
+    sets = {k: {tuple(w[j : j + 5]) for j in range(max(1, len(w) - 4))} for k, w in words.items()}
     group = {k: k for k in want}
     changed = True
     while changed:
         changed = False
         for a in want:
             for b in want:
-                if group[b] < group[a] and (prints[a] ^ prints[b]).bit_count() <= 3:
+                if group[b] < group[a] and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b]):
                     group[a], changed = group[b], True
     firsts = {k for k in want if group[k] == k}
     kept2 = P.drop_near_duplicates(spark, docs.where(docs.doc_id.isin(sorted(want))), sf)
