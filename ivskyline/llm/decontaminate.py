@@ -8,9 +8,10 @@ best-fitting stretch of the window, at most `ratio` of the item's length.
 
 Embedding a window at every byte of the corpus would cost hundreds of steps a byte. Windows are therefore laid where an item
 could lie: where at least a share SHARE of the item's seeds stand, all on places (seed's place in the text less its place in the item)
-no further apart than the edits allowed can move them. A seed is two strings of PART bytes, side by side or one byte apart; an item's seeds of either form meet a text's of either form. So one
-edit between the two, of any kind, leaves a seed whole, and edits one every five bytes, the densest that the ratio allows, still leave one seed an edit: a fifth of the item's length; one every six bytes,
-a sixth. Edits set at random leave more. What could still hide an item at the full ratio are edits that leave runs of two and of six bytes in turn: a tenth.
+no further apart than the edits allowed can move them. Seeds are strings of GRAM bytes, and pairs of strings of PART bytes that stand side by side in the one and a byte apart in the other, or
+a byte apart in both: an edit of any kind between the two leaves them whole. A passage within r edits of an item of n bytes keeps at least n - GRAM + 1 - GRAM * r strings,
+so up to about 14 % edits a window is laid wherever the edits are. Beyond that, edits set at random leave strings enough, and edits at even distances, down to one every five bytes, the densest
+that the ratio allows, leave a pair for each edit: a fifth of the item's length. What could still hide an item are edits that leave runs of two and of five or six bytes in turn.
 
 Text is compared in lower case with all ASCII marks as blanks and runs of blanks as one; items that leave fewer than
 LEAST bytes count only as whole words, exactly. The benchmark is taken in slices of bounded size, one at a time: the driver holds, and broadcasts, one slice; a larger benchmark takes more
@@ -35,8 +36,8 @@ from .common import table, written
 
 _BLANKS = bytes(c if c >= 128 or chr(c).isalnum() else 32 for c in range(256))
 BLOCK = 1 << 16
-#: Bytes of the two strings of a seed; items below LEAST bytes count only as whole words.
-PART, LEAST = 3, 16
+#: Bytes of a string, and of each of a pair; items below LEAST bytes count only as whole words.
+GRAM, PART, LEAST = 6, 4, 16
 #: The share of an item's length in seeds, on places no further apart than its edits allow, that lays a window.
 SHARE = 0.14
 PAIRS = 1 << 22
@@ -122,14 +123,15 @@ _TABLE = np.random.default_rng(20_240_101).integers(1, 2**32, 256, dtype=np.uint
 _STEPS = [np.uint32(int(x) | 1) for x in np.random.default_rng(7).integers(1, 2**32, 8)]
 
 
-def seeds(data: np.ndarray) -> list[np.ndarray]:
-    """Hashes of the two strings of PART bytes from each place on: side by side, and one byte apart."""
+def seeds(data: np.ndarray, of_item: bool) -> list[np.ndarray]:
+    """Hashes of the seeds from each place on: an item's and a text's agree for equal strings, for pairs a byte apart in both, and for pairs a byte apart in one of them."""
     two = _TABLE[data]
     two = two[:-1] * _STEPS[0] + two[1:]
-    part = two[:-1] * _STEPS[1] + _TABLE[data[PART - 1 :]]
-    near = part[: max(0, len(part) - PART)] * _STEPS[2] + part[PART:]
-    far = part[: max(0, len(part) - PART - 1)] * _STEPS[2] + part[PART + 1 :]
-    return [near, far]
+    four = two[:-2] * _STEPS[1] + two[2:]
+    string = four[:-2] * _STEPS[2] + two[4:]
+    beside = four[:-PART] * _STEPS[3] + four[PART:]
+    apart = four[: -PART - 1] * _STEPS[3] + four[PART + 1 :]
+    return [string, apart, beside * _STEPS[4]] if of_item else [string, apart, beside, apart * _STEPS[4]]
 
 
 def _padded(strings: list[bytes], width: int = 0) -> np.ndarray:
@@ -151,7 +153,7 @@ class Index:
         self.items = [(k, t) for k, t in items if len(t) >= LEAST]
         hashes, owner, offset = [], [], []
         for n, (_, t) in enumerate(self.items):
-            for h in seeds(np.frombuffer(t, dtype=np.uint8)):
+            for h in seeds(np.frombuffer(t, dtype=np.uint8), True):
                 hashes.append(h)
                 owner.append(np.full(len(h), n))
                 offset.append(np.arange(len(h)))
@@ -173,10 +175,10 @@ class Index:
 
     def windows(self, data: np.ndarray, begins: np.ndarray) -> set[tuple[int, int, int]]:
         """(text, item, start in the text) of the windows that the seeds in data point to; text d lies from begins[d] on."""
-        if len(data) < 2 * PART or not len(self.items):
+        if len(data) <= 2 * PART or not len(self.items):
             return set()
         hits, entries = [], []
-        for h in seeds(data):
+        for h in seeds(data, False):
             hit = np.flatnonzero(self.seen.take(h >> self.shift))
             at = np.minimum(np.searchsorted(self.hashes, h[hit]), len(self.hashes) - 1)
             own = self.hashes[at] == h[hit]
