@@ -10,8 +10,8 @@ Embedding a window at every byte of the corpus would cost hundreds of steps a by
 could lie: where at least a share SHARE of the item's seeds stand, all on places (seed's place in the text less its place in the item)
 no further apart than the edits allowed can move them. Seeds are strings of GRAM bytes, and pairs of strings of PART bytes that stand side by side in the one and a byte apart in the other, or
 a byte apart in both: an edit of any kind between the two leaves them whole. A passage within r edits of an item of n bytes keeps at least n - GRAM + 1 - GRAM * r strings,
-so up to about 14 % edits a window is laid wherever the edits are. Beyond that, edits set at random leave strings enough, and edits at even distances, down to one every five bytes, the densest
-that the ratio allows, leave a pair for each edit: a fifth of the item's length. What could still hide an item are edits that leave runs of two and of five or six bytes in turn.
+so up to about 11 % edits a window is laid wherever the edits are. Beyond that, edits set at random leave strings enough, and edits at even distances, down to one every five bytes, the densest
+that the ratio allows, leave a pair for each edit or strings between them: an eighth of the item's length or more. What could still hide an item are edits that leave short and long runs in turn, such as of two and of six bytes.
 
 Text is compared in lower case with all ASCII marks as blanks and runs of blanks as one; items that leave fewer than
 LEAST bytes count only as whole words, exactly. The benchmark is taken in slices of bounded size, one at a time: the driver holds, and broadcasts, one slice; a larger benchmark takes more
@@ -37,9 +37,9 @@ from .common import table, written
 _BLANKS = bytes(c if c >= 128 or chr(c).isalnum() else 32 for c in range(256))
 BLOCK = 1 << 16
 #: Bytes of a string, and of each of a pair; items below LEAST bytes count only as whole words.
-GRAM, PART, LEAST = 6, 4, 16
+GRAM, PART, LEAST = 8, 4, 16
 #: The share of an item's length in seeds, on places no further apart than its edits allow, that lays a window.
-SHARE = 0.14
+SHARE = 0.1
 PAIRS = 1 << 22
 
 
@@ -128,7 +128,7 @@ def seeds(data: np.ndarray, of_item: bool) -> list[np.ndarray]:
     two = _TABLE[data]
     two = two[:-1] * _STEPS[0] + two[1:]
     four = two[:-2] * _STEPS[1] + two[2:]
-    string = four[:-2] * _STEPS[2] + two[4:]
+    string = four[:-4] * _STEPS[2] + four[4:]
     beside = four[:-PART] * _STEPS[3] + four[PART:]
     apart = four[: -PART - 1] * _STEPS[3] + four[PART + 1 :]
     return [string, apart, beside * _STEPS[4]] if of_item else [string, apart, beside, apart * _STEPS[4]]
