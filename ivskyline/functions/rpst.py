@@ -93,33 +93,52 @@ def interval_min(xs: np.ndarray, ys: np.ndarray, i: int, j: int, w: int) -> np.n
 
 
 def replace(xs: np.ndarray, ys: np.ndarray, x: int, y: np.ndarray, w: int) -> None:
-    """Puts y in place of the value at x in every tree, on the one path from the root to x: the old point goes, its place is filled from below, the new one comes in."""
-    size = 1 << height(w)
-    for r in range(len(xs)):
-        # take out
-        p = 0
-        a, width = 0, size
-        while xs[r, p] != x:
-            half = width // 2
-            p, a, width = (2 * p + 1, a, half) if x < a + half else (2 * p + 2, a + half, half)
-        while True:
-            kids = [k for k in (2 * p + 1, 2 * p + 2) if k < xs.shape[1] and xs[r, k] != EMPTY]
-            if not kids:
-                xs[r, p] = EMPTY
-                break
-            k = min(kids, key=lambda k: ys[r, k])
-            xs[r, p], ys[r, p] = xs[r, k], ys[r, k]
-            p = k
-        # put in
-        p, a, width = 0, 0, size
-        px, py = x, y[r]
-        while xs[r, p] != EMPTY:
-            if py < ys[r, p]:
-                px, xs[r, p] = int(xs[r, p]), px
-                py, ys[r, p] = ys[r, p].copy(), py
-            half = width // 2
-            p, a, width = (2 * p + 1, a, half) if px < a + half else (2 * p + 2, a + half, half)
-        xs[r, p], ys[r, p] = px, py
+    """Puts y in place of the value at x in every tree: the old point goes, its place is filled from below, the new one comes in. All trees take a level at a time."""
+    n, size = xs.shape
+    rows, levels = np.arange(n), height(w)
+    # take out: go down towards x until its point is met, a range half as wide at each level
+    at, start = np.zeros(n, dtype=np.int64), np.zeros(n, dtype=np.int64)
+    for depth in range(levels + 1):
+        on = xs[rows, at] != x
+        if not on.any():
+            break
+        half = (1 << levels) >> (depth + 1)
+        right = on & (x >= start + half)
+        at = np.where(on, 2 * at + 1 + right, at)
+        start += np.where(right, half, 0)
+    # fill the place from below, the lower child first
+    live = rows
+    while len(live):
+        p = at[live]
+        left, right = 2 * p + 1, 2 * p + 2
+        has = [(k < size) & (xs[live, np.minimum(k, size - 1)] != EMPTY) for k in (left, right)]
+        yl, yr = (ys[live, np.minimum(k, size - 1)] for k in (left, right))
+        use = np.where(has[0] & (~has[1] | (yl <= yr)), left, right)
+        some = has[0] | has[1]
+        xs[live[~some], p[~some]] = EMPTY
+        live, p, use = live[some], p[some], use[some]
+        xs[live, p], ys[live, p] = xs[live, use], ys[live, use]
+        at[live] = use
+    # put in: the lower point stays at each place, the other goes on towards its own x
+    px, py = np.full(n, x, dtype=xs.dtype), np.asarray(y).astype(ys.dtype).copy()
+    at, start, live = np.zeros(n, dtype=np.int64), np.zeros(n, dtype=np.int64), rows
+    for depth in range(levels + 1):
+        p = at[live]
+        free = xs[live, p] == EMPTY
+        swap = ~free & (py[live] < ys[live, p])
+        down = live[swap]
+        q = p[swap]
+        px[down], xs[down, q] = xs[down, q], px[down]
+        py[down], ys[down, q] = ys[down, q], py[down]
+        done = live[free]
+        xs[done, p[free]], ys[done, p[free]] = px[done], py[done]
+        live = live[~free]
+        if not len(live):
+            break
+        half = (1 << levels) >> (depth + 1)
+        right = px[live] >= start[live] + half
+        at[live] = 2 * at[live] + 1 + right
+        start[live] += np.where(right, half, 0)
 
 
 def circular_values(vals: np.ndarray, lo: int, w: int) -> np.ndarray:

@@ -8,10 +8,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import kernels
+from ..store import written
 from .assemble import cut
 from .merge import matrix
 
-GROUP = 20_000  # series that one task treats together
+GROUP = 20_000  # series that one task treats together; more are treated in blocks by the same kernel
 WORD = 62  # flags in a long
 
 
@@ -34,12 +35,14 @@ def path_levels(packed: DataFrame, lo: int, his: list[int], kernel: str = "reduc
     """(hi, k, series_id): k is the greatest left end in [lo:hi] with the series in the skyline of [k:hi]; series that enter nowhere have no row.
 
     kernel: shared divide and conquer, over all series or reduced to those that can be in any of the skylines; pairwise blocking, or a divide and conquer for each interval by itself. Each right end is a path of its
-    own, so they run side by side; sets beyond `group` series are split over tasks.
+    own, so they run side by side. Sets beyond `group` series are dealt into blocks: the kernel finds each block's skylist, and the skylists are merged.
     """
     n = packed.count() if n is None else n
-    if n > group:
-        return path_levels_distributed(packed, lo, his, -(-n // group))
-    rows = paths(packed, lo, his)
+    return path_levels_distributed(packed, lo, his, -(-n // group), kernel, group) if n > group else _levelled(paths(packed, lo, his), lo, kernel)
+
+
+def _levelled(rows: DataFrame, lo: int, kernel: str) -> DataFrame:
+    """Levels of the rows (hi, series_id, vals), a task to each right end."""
     run = KERNELS[kernel]
 
     def one(t: pa.Table) -> pa.Table:
@@ -47,19 +50,32 @@ def path_levels(packed: DataFrame, lo: int, his: list[int], kernel: str = "reduc
         keep = np.flatnonzero(level >= 0)
         return pa.table({"hi": t["hi"].take(pa.array(keep)), "k": pa.array(level[keep] + lo, pa.int64()), "series_id": t["series_id"].take(pa.array(keep))})
 
-    kind = packed.schema["series_id"].dataType.simpleString()
+    kind = rows.schema["series_id"].dataType.simpleString()
     return rows.groupBy("hi").applyInArrow(one, f"hi long, k long, series_id {kind}")
 
 
-def path_levels_distributed(packed: DataFrame, lo: int, his: list[int], blocks: int) -> DataFrame:
-    """The same over blocks of series. A series is in the skyline of [k:hi] iff no block holds a dominator there; and a block's dominators may be sought
-    among those of its members that are in some skyline of the block itself. Each pair of blocks gives one flag for each k; all flags must hold.
+def path_levels_distributed(packed: DataFrame, lo: int, his: list[int], blocks: int, kernel: str = "shared", group: int = GROUP) -> DataFrame:
+    """The same over blocks of series. What dominates a series on [k:hi], or something that dominates it in turn, is in its block's skyline there; so only series that the kernel finds in
+    some element of their block's skylist can have a level, and only they need be looked at as dominators. While those of a path fit one task the kernel treats them
+    together. Beyond that each pair of blocks gives one flag for each k, and all flags must hold.
     """
+    rows = paths(packed, lo, his)
     width = max(his) - lo + 1
     words = -(-width // WORD)
-    kind = packed.schema["series_id"].dataType.simpleString()
+    kind = rows.schema["series_id"].dataType.simpleString()
+    vals = rows.schema["vals"].dataType.simpleString()
     names = [f"f{k}" for k in range(words)]
-    rows = paths(packed, lo, his).withColumn("b", F.pmod(F.xxhash64("series_id"), F.lit(blocks)).cast("int"))
+    flag_types = ", ".join(f"{f} long" for f in names)
+    run = KERNELS[kernel]
+
+    def own(t: pa.Table) -> pa.Table:
+        return t.take(pa.array(np.flatnonzero(run(matrix(t["vals"])) >= 0)))
+
+    dealt = rows.withColumn("b", F.pmod(F.xxhash64("series_id"), F.lit(blocks)).cast("int"))
+    local = written(dealt.groupBy("hi", "b").applyInArrow(own, f"hi long, series_id {kind}, vals {vals}, b int"), "skylists")
+    most = local.groupBy("hi").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
+    if most <= group:
+        return _levelled(local.drop("b"), lo, kernel)
 
     def as_words(free: np.ndarray) -> list[pa.Array]:
         wide = np.zeros((len(free), words * WORD), dtype=bool)
@@ -67,21 +83,9 @@ def path_levels_distributed(packed: DataFrame, lo: int, his: list[int], blocks:
         weights = np.int64(1) << np.arange(WORD, dtype=np.int64)
         return [pa.array((wide[:, k * WORD : (k + 1) * WORD] * weights).sum(axis=1), pa.int64()) for k in range(words)]
 
-    def own(t: pa.Table) -> pa.Table:
-        v = matrix(t["vals"])
-        free = kernels.unblocked(v, v)
-        keep = pa.array(np.flatnonzero(free.any(axis=1)))
-        flags = dict(zip(names, as_words(free), strict=True))
-        return pa.table({"hi": t["hi"], "b": t["b"], "series_id": t["series_id"], "vals": t["vals"], **flags}).take(keep)
-
-    flag_types = ", ".join(f"{f} long" for f in names)
-    vals = packed.schema["vals"].dataType.simpleString()
-    from ..store import written
-
-    local = written(rows.groupBy("hi", "b").applyInArrow(own, f"hi long, b int, series_id {kind}, vals {vals}, {flag_types}"), "paths")
-    others = F.explode(F.filter(F.sequence(F.lit(0), F.lit(blocks - 1)), lambda x: x != F.col("b")))
-    targets = local.select("hi", F.col("b").alias("tb"), "series_id", "vals", others.alias("sb"))
-    sources = local.select("hi", F.col("b").alias("sb"), "vals", others.alias("tb"))
+    every = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
+    targets = local.select("hi", F.col("b").alias("tb"), "series_id", "vals", every.alias("sb"))
+    sources = local.select("hi", F.col("b").alias("sb"), "vals", every.alias("tb"))
 
     def cross(left: pa.Table, right: pa.Table) -> pa.Table:
         if not left.num_rows:
@@ -91,8 +95,7 @@ def path_levels_distributed(packed: DataFrame, lo: int, his: list[int], blocks:
         return pa.table({"hi": left["hi"], "series_id": left["series_id"], **dict(zip(names, as_words(free), strict=True))})
 
     met = targets.groupBy("hi", "tb", "sb").cogroup(sources.groupBy("hi", "tb", "sb")).applyInArrow(cross, f"hi long, series_id {kind}, {flag_types}")
-    flags = local.select("hi", "series_id", *names).unionByName(met)
-    joined = flags.groupBy("hi", "series_id").agg(*[F.bit_and(f).alias(f) for f in names])
+    joined = met.groupBy("hi", "series_id").agg(*[F.bit_and(f).alias(f) for f in names])
     top = F.lit(None).cast("long")
     for k, f in enumerate(names):
         top = F.when(F.col(f) != 0, F.lit(k * WORD) + F.length(F.bin(f)) - 1).otherwise(top)

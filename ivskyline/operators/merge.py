@@ -111,14 +111,16 @@ def pivots(slices: DataFrame, k: int = 16) -> DataFrame:
     return slices.mapInArrow(run, slices.schema) if len(rows) else slices
 
 
-def global_skyline(slices: DataFrame, how: str = "auto", cap: int = BROADCAST_BYTES) -> DataFrame:
-    """(series_id) of the skyline of slices (series_id, vals)."""
-    local = written(local_skylines(slices), "local-skylines")
+def settled(local: DataFrame, how: str = "auto", cap: int = BROADCAST_BYTES) -> DataFrame:
+    """(series_id) of the skyline among local members (series_id, vals), a written table: by its size, broadcast or in blocks of about the cap."""
+    blocks = 4
     if how == "auto":
         r = local.agg(F.count("*").alias("n"), F.max(F.size("vals")).alias("m")).first()
         size = r.n * (r.m or 0) * 8
-        how = "broadcast" if size <= cap else "triangle"
-        blocks = max(2, -(-size // cap))
-    else:
-        blocks = 4
+        how, blocks = "broadcast" if size <= cap else "triangle", max(2, -(-size // cap))
     return broadcast_filter(local) if how == "broadcast" else block_triangle(local, blocks)
+
+
+def global_skyline(slices: DataFrame, how: str = "auto", cap: int = BROADCAST_BYTES) -> DataFrame:
+    """(series_id) of the skyline of slices (series_id, vals)."""
+    return settled(written(local_skylines(slices), "local-skylines"), how, cap)

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from ..functions import kernels, maxsketch, rangestats, rpst
 from ..store import written
 from .assemble import appended, cut
-from .merge import BROADCAST_BYTES, block_triangle, broadcast_filter, matrix
+from .merge import matrix, settled
 
 
 def bounded(packed: DataFrame, i: int, j: int, bound: str = "window", mins: DataFrame | None = None) -> DataFrame:
@@ -63,11 +63,7 @@ def scanned(rows: DataFrame, counted: bool = False) -> DataFrame:
 
 def query(packed: DataFrame, i: int, j: int, bound: str = "window", merge: str = "auto", mins: DataFrame | None = None) -> DataFrame:
     """(series_id) of the skyline on [i:j]."""
-    local = written(scanned(candidates(packed, i, j, bound, mins)), "candidates")
-    if merge == "auto":
-        r = local.agg(F.count("*").alias("n"), F.max(F.size("vals")).alias("m")).first()
-        merge = "broadcast" if r.n * (r.m or 0) * 8 <= BROADCAST_BYTES else "triangle"
-    return broadcast_filter(local) if merge == "broadcast" else block_triangle(local, 4)
+    return settled(written(scanned(candidates(packed, i, j, bound, mins)), "candidates"), merge)
 
 
 def query_many(packed: DataFrame, queries: DataFrame) -> DataFrame:

@@ -1,7 +1,8 @@
 """Many queries in one job.
 
-Where a view and its window's values are below a checked size, every task holds them and answers its share of the queries from arrays. Beyond it
-the queries join the view: each (query, stored row) pair within reach, then the same tie checks as for one query, for all at once.
+Where a view and its window's values are below a checked size, every task holds them and answers its share of the queries from arrays, by the method asked for. Beyond it
+the same method runs distributed: for the view the queries join it, each (query, stored row) pair within reach, then the same tie checks as for one query, for all at once; on the fly, all thresholds come from one
+scan; the baseline takes the queries one after the other.
 """
 
 from __future__ import annotations
@@ -13,6 +14,7 @@ from pyspark.sql import functions as F
 
 from ..functions import kernels
 from ..functions.local import LocalIndex
+from . import naive, otf
 from .merge import matrix
 
 HELD_BYTES = 64 << 20
@@ -28,6 +30,10 @@ def query_many(packed: DataFrame, nrsky: DataFrame, queries: DataFrame, lo: int,
     """(query_id, series_id) for queries (query_id, lo, hi) within [lo:hi]."""
     n = packed.count()
     if n * (hi - lo + 1) * 16 > held:
+        if method == "fly":
+            return otf.query_many(packed, queries)
+        if method == "naive":
+            return naive.sort_filter_many(packed, [(q.query_id, q.lo, q.hi) for q in queries.collect()])  # a list that a user writes
         return joined(packed, nrsky, queries, lo)
     spark = packed.sparkSession
     ids, index = local_index(packed, lo, hi, method == "view")

@@ -8,6 +8,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -23,16 +24,32 @@ from .assemble import cut
 from .dnc import path_levels
 from .merge import matrix
 
-SLICE = 50_000  # rows that are broadcast at a time
-
-
-def _slices(rows: DataFrame, size: int) -> list[pa.Table]:
-    """rows in Arrow tables of about `size` rows; each is broadcast by itself, so memory is bounded however many there are."""
-    first = rows.limit(size + 1).toArrow()
-    if first.num_rows <= size:
-        return [first]
-    parts = -(-rows.count() // size)
-    return [rows.where(F.pmod(F.xxhash64("series_id"), F.lit(parts)) == k).toArrow() for k in range(parts)]
+SLICE_BYTES = 16 << 20  # values that are broadcast at a time
+
+
+def _slices(rows: DataFrame, size: int) -> Iterator[pa.Table]:
+    """rows (series_id, vals, ..) in Arrow tables of about `size` bytes of values, one after another: the driver holds one at a time, however many there are."""
+    r = rows.agg(F.count("*").alias("n"), F.max(F.size("vals")).alias("m")).first()
+    parts = -(-r.n * ((r.m or 0) + 2) * 8 // size)
+    for k in range(parts):
+        part = rows if parts == 1 else rows.where(F.pmod(F.xxhash64("series_id"), F.lit(parts)) == k)
+        if (held := part.toArrow()).num_rows:
+            yield held
+
+
+def _each_slice(rows: DataFrame, size: int, shared_of, scan) -> DataFrame | None:
+    """The union of scan(broadcast) over the slices of rows. With several slices each scan ends, and its broadcast goes, before the next one is fetched."""
+    out, slices = None, _slices(rows, size)
+    part = next(slices, None)
+    while part is not None:
+        shared = rows.sparkSession.sparkContext.broadcast(shared_of(part))
+        one = scan(shared)
+        if out is not None or rows.count() > part.num_rows:
+            one = written(one, "slice")
+            shared.unpersist()
+        out = one if out is None else out.unionByName(one)
+        part = next(slices, None)
+    return out
 
 
 def _last_strict(winner: np.ndarray, loser: np.ndarray, lo: int) -> np.ndarray:
@@ -40,20 +57,16 @@ def _last_strict(winner: np.ndarray, loser: np.ndarray, lo: int) -> np.ndarray:
     return lo + gt.shape[1] - 1 - gt[:, ::-1].argmax(axis=1)
 
 
-def dominators(targets: DataFrame, sources: DataFrame, lo: int, size: int = SLICE) -> DataFrame:
+def dominators(targets: DataFrame, sources: DataFrame, lo: int, size: int = SLICE_BYTES) -> DataFrame:
     """(series_id, witness_id, last_strict_t): for each dominated target the dominator of greatest sum, one pass over the sources for each slice of targets.
 
     targets may carry `old`, the value that has just left the window, null where the first step's rule does not hold; sources then carry theirs.
     """
     kind = targets.schema["series_id"].dataType.simpleString()
     schema = f"series_id {kind}, witness_id {kind}, last_strict_t long, total double"
-    out = None
-    for part in _slices(targets, size):
-        if not part.num_rows:
-            continue
-        shared = targets.sparkSession.sparkContext.broadcast((part["series_id"].to_pylist(), matrix(part["vals"]), part["old"].to_pylist()))
 
-        def run(batches, shared=shared):
+    def scan(shared):
+        def run(batches):
             ids, values, old = shared.value
             known = np.array([o is not None for o in old])
             left = np.array([0 if o is None else o for o in old])
@@ -61,35 +74,30 @@ def dominators(targets: DataFrame, sources: DataFrame, lo: int, size: int = SLIC
                 if not batch.num_rows:
                     continue
                 v = matrix(batch.column(1))
-                allowed = v[None, :, -1] >= values[:, None, -1]
                 before = batch.column(2).to_numpy(zero_copy_only=False)
-                allowed &= ~known[:, None] | (before[None, :] <= left[:, None])
-                best = kernels.first_dominator(values, v, allowed)
-                hit = np.flatnonzero(best >= 0)
-                if len(hit):
-                    winners = v[best[hit]]
-                    yield pa.RecordBatch.from_arrays([pa.array([ids[k] for k in hit], batch.column(0).type), batch.column(0).take(pa.array(best[hit])), pa.array(_last_strict(winners, values[hit], lo), pa.int64()), pa.array(winners.sum(axis=1, dtype=float))], ["series_id", "witness_id", "last_strict_t", "total"])
-
-        one = sources.select("series_id", "vals", "old").mapInArrow(run, schema)
-        out = one if out is None else out.unionByName(one)
-    if out is None:
-        return targets.sparkSession.createDataFrame([], f"series_id {kind}, witness_id {kind}, last_strict_t long")
-    best = out.groupBy("series_id").agg(F.max(F.struct("total", "witness_id", "last_strict_t")).alias("m"))
-    return best.select("series_id", "m.witness_id", "m.last_strict_t")
+                step = max(1, kernels.CELL // len(v))
+                for k in range(0, len(values), step):
+                    own = slice(k, k + step)
+                    allowed = (v[None, :, -1] >= values[own, None, -1]) & (~known[own, None] | (before[None, :] <= left[own, None]))
+                    best = kernels.first_dominator(values[own], v, allowed)
+                    hit = np.flatnonzero(best >= 0)
+                    if len(hit):
+                        winners = v[best[hit]]
+                        yield pa.RecordBatch.from_arrays([pa.array([ids[k + h] for h in hit], batch.column(0).type), batch.column(0).take(pa.array(best[hit])), pa.array(_last_strict(winners, values[own][hit], lo), pa.int64()), pa.array(winners.sum(axis=1, dtype=float))], ["series_id", "witness_id", "last_strict_t", "total"])
 
+        return sources.select("series_id", "vals", "old").mapInArrow(run, schema)
 
-def witnesses(packed: DataFrame, sky: DataFrame, lo: int, hi: int, size: int = SLICE) -> DataFrame:
+    return _strongest(_each_slice(targets, size, lambda part: (part["series_id"].to_pylist(), matrix(part["vals"]), part["old"].to_pylist()), scan), targets)
+
+
+def witnesses(packed: DataFrame, sky: DataFrame, lo: int, hi: int, size: int = SLICE_BYTES) -> DataFrame:
     """(series_id, witness_id, last_strict_t) of every series outside the skyline: some member dominates it. Members are broadcast slice by slice."""
     own = cut(packed, lo, hi).select("series_id", "vals")
     rest = own.join(sky, "series_id", "left_anti")
     kind = packed.schema["series_id"].dataType.simpleString()
-    out = None
-    for part in _slices(own.join(sky, "series_id", "left_semi"), size):
-        if not part.num_rows:
-            continue
-        shared = packed.sparkSession.sparkContext.broadcast((part["series_id"].combine_chunks(), matrix(part["vals"])))
 
-        def run(batches, shared=shared):
+    def scan(shared):
+        def run(batches):
             ids, members = shared.value
             for batch in batches:
                 if batch.num_rows:
@@ -100,11 +108,18 @@ def witnesses(packed: DataFrame, sky: DataFrame, lo: int, hi: int, size: int = S
                     if len(hit):
                         yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(hit)), ids.take(pa.array(best[hit])), pa.array(_last_strict(winners, v[hit], lo), pa.int64()), pa.array(winners.sum(axis=1, dtype=float))], ["series_id", "witness_id", "last_strict_t", "total"])
 
-        one = rest.mapInArrow(run, f"series_id {kind}, witness_id {kind}, last_strict_t long, total double")
-        out = one if out is None else out.unionByName(one)
-    if out is None:
-        return packed.sparkSession.createDataFrame([], f"series_id {kind}, witness_id {kind}, last_strict_t long")
-    return out.groupBy("series_id").agg(F.max(F.struct("total", "witness_id", "last_strict_t")).alias("m")).select("series_id", "m.witness_id", "m.last_strict_t")
+        return rest.mapInArrow(run, f"series_id {kind}, witness_id {kind}, last_strict_t long, total double")
+
+    return _strongest(_each_slice(own.join(sky, "series_id", "left_semi"), size, lambda part: (part["series_id"].combine_chunks(), matrix(part["vals"])), scan), packed)
+
+
+def _strongest(found: DataFrame | None, series: DataFrame) -> DataFrame:
+    """(series_id, witness_id, last_strict_t) of the dominator of greatest sum."""
+    kind = series.schema["series_id"].dataType.simpleString()
+    if found is None:
+        return series.sparkSession.createDataFrame([], f"series_id {kind}, witness_id {kind}, last_strict_t long")
+    best = found.groupBy("series_id").agg(F.max(F.struct("total", "witness_id", "last_strict_t")).alias("m"))
+    return best.select("series_id", "m.witness_id", "m.last_strict_t")
 
 
 def surviving_pairs(packed: DataFrame, members: DataFrame, w_lo: int, t_new: int) -> DataFrame:

@@ -193,7 +193,8 @@ query("path_levels_shared_k4", sql.levels(sql.k4(11, 22), 11, [16, 22]))(lambda
 query("path_levels_reduced_k4", sql.levels(sql.k4(11, 22), 11, [16, 22]))(lambda s, d: dnc.path_levels(W.k4(s, d, 11, 22), 11, [16, 22], "reduced"))
 query("path_levels_pairwise_k4", sql.levels(sql.k4(11, 22), 11, [16, 22]))(lambda s, d: dnc.path_levels(W.k4(s, d, 11, 22), 11, [16, 22], "pairwise"))
 query("path_levels_separate_k4", sql.levels(sql.k4(11, 22), 11, [16, 22]))(lambda s, d: dnc.path_levels(W.k4(s, d, 11, 22), 11, [16, 22], "separate"))
-query("path_levels_distributed_k4", sql.levels(sql.k4(11, 22), 11, [16, 22]))(lambda s, d: dnc.path_levels_distributed(W.k4(s, d, 11, 22), 11, [16, 22], 3))
+query("path_levels_distributed_k4", sql.levels(sql.k4(11, 22), 11, [16, 22]))(lambda s, d: dnc.path_levels(W.k4(s, d, 11, 22), 11, [16, 22], "shared", group=10))
+query("path_levels_blocks_k5", sql.levels(sql.k5(11, 14), 11, [14]))(lambda s, d: dnc.path_levels(W.k5(s, d, 11, 14), 11, [14], "shared", group=400))
 
 
 def _slid(load, by: int, **options) -> slide.View:
@@ -263,14 +264,15 @@ def _shares(param: str, frames) -> DataFrame:
     return out
 
 
-query("skyline_share_sigma_k6", _share("sigma_tenths", {x: (sql.k6(x, 26, 63, 300), 45, 63) for x in (1, 3, 5, 7, 9)}))(lambda s, d: _shares("sigma_tenths", [(x, W.k6(s, d, x, 300, 26, 63), 45, 63) for x in (1, 3, 5, 7, 9)]))
+query("skyline_share_sigma_k6", _share("sigma_tenths", {x: (sql.k6(x, 26, 63), 45, 63) for x in (1, 3, 5, 7, 9)}))(lambda s, d: _shares("sigma_tenths", [(x, W.k6(s, d, x, None, 26, 63), 45, 63) for x in (1, 3, 5, 7, 9)]))
 query("skyline_share_n_k6", _share("series", {x: (sql.k6(5, 26, 63, x), 45, 63) for x in (100, 200, 300, 400, 500)}))(lambda s, d: _shares("series", [(x, W.k6(s, d, 5, x, 26, 63), 45, 63) for x in (100, 200, 300, 400, 500)]))
-query("skyline_share_m_k6", _share("m", {x: (sql.k6(5, 26, 63, 300), 64 - x, 63) for x in (6, 13, 19, 25, 32)}))(lambda s, d: _shares("m", [(x, W.k6(s, d, 5, 300, 26, 63), 64 - x, 63) for x in (6, 13, 19, 25, 32)]))
+query("skyline_share_m_k6", _share("m", {x: (sql.k6(5, 26, 63), 64 - x, 63) for x in (6, 13, 19, 25, 32)}))(lambda s, d: _shares("m", [(x, W.k6(s, d, 5, None, 26, 63), 64 - x, 63) for x in (6, 13, 19, 25, 32)]))
 
 
-@query("space_ratio_view_k6", sql.over_view(sql.k6(5, 52, 63, 100), 52, 63, "select count(*)::bigint as rows, floor(count(*) * 1000 / 1200)::bigint as per_mille from nrsky"))
+@query("space_ratio_view_k6", sql.over_view(sql.k6(5, 52, 63), 52, 63, "select count(*)::bigint as rows, floor(count(*) * 1000 / ((select count(*) from embeddings) * 12))::bigint as per_mille from nrsky"))
 def space_ratio_view_k6(s, d):
-    return measures.view_space(views.build(W.k6(s, d, 5, 100, 52, 63), 52, 63), 100, 12)
+    own = written(W.k6(s, d, 5, None, 52, 63), "window")
+    return measures.view_space(views.build(own, 52, 63), own.count(), 12)
 
 
 _SKETCH_SIZES = "(with o as materialized (" + sql.k6(5, 26, 63) + ") select series_id, count(*) as size from o a where not exists (select 1 from o b where b.series_id = a.series_id and b.t > a.t and b.v >= a.v) group by series_id)"

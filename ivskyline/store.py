@@ -11,11 +11,13 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The session's checkpoint folder; one of our own only where none is set."""
+    """The session's checkpoint folder. Where none is set, a temporary one, but only if driver and tasks are one machine."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if root:
         return root.rstrip("/")
     if not (own := getattr(spark, "_ivskyline_root", None)):
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all machines share")
         own = "file://" + tempfile.mkdtemp(prefix="ivskyline-")
         spark.sparkContext.setCheckpointDir(own)
         spark._ivskyline_root = own

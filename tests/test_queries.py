@@ -123,3 +123,37 @@ def test_first_step_counts(spark, sf):
     view = slide.start(own, 22, 12)
     slide.advance(view, own.select("series_id", F.element_at("vals", 13).alias("v")), counters=counters)
     assert set(counters) == {"members", "broken", "entering", "fresh"}
+
+
+@pytest.mark.parametrize("method", ["view", "fly", "naive"])
+def test_the_method_asked_for_runs_at_every_size(spark, sf, method, monkeypatch):
+    from ivskyline.operators import naive, otf, serve
+
+    called = []
+    for module, name, label in ((otf, "query_many", "fly"), (naive, "sort_filter_many", "naive"), (serve, "joined", "view")):
+        monkeypatch.setattr(module, name, lambda *a, f=getattr(module, name), label=label: called.append(label) or f(*a))
+    packed = W.k2(spark, sf, 11, 16)
+    view = views.build(packed, 11, 16)
+    queries = spark.createDataFrame([(1, 11, 13), (2, 12, 16)], "query_id int, lo long, hi long")
+    small = sorted(map(tuple, serve.query_many(packed, view, queries, 11, 16, method=method).collect()))
+    assert not called
+    assert sorted(map(tuple, serve.query_many(packed, view, queries, 11, 16, held=0, method=method).collect())) == small and called == [method]
+
+
+@pytest.mark.parametrize("kernel", ["shared", "reduced", "pairwise", "separate"])
+def test_blocks_of_a_path_give_what_one_task_gives(spark, sf, kernel):
+    from ivskyline.operators import dnc
+
+    packed = W.k5(spark, sf, 11, 14).cache()
+    whole = sorted(map(tuple, dnc.path_levels(packed, 11, [13, 14], kernel).collect()))
+    for group in (20, 100):  # the blocks' members meet by pairs, or in one task
+        assert sorted(map(tuple, dnc.path_levels(packed, 11, [13, 14], kernel, group=group).collect())) == whole
+
+
+def test_slices_of_few_bytes_give_what_one_gives(spark, sf):
+    from ivskyline.operators import otf, slide
+
+    packed = W.k4(spark, sf, 11, 15).cache()
+    sky = otf.query(packed, 11, 15).cache()
+    one = sorted(map(tuple, slide.witnesses(packed, sky, 11, 15).collect()))
+    assert sorted(map(tuple, slide.witnesses(packed, sky, 11, 15, size=100).collect())) == one
