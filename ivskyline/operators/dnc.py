@@ -19,7 +19,7 @@ WORD = 62  # flags in a long
 def paths(packed: DataFrame, lo: int, his: list[int]) -> DataFrame:
     """(hi, series_id, vals over [lo:hi]) for each right end."""
     own = cut(packed, lo, max(his))
-    ends = F.array(*[F.lit(h).cast("long") for h in sorted(his)])
+    ends = F.array(*[F.lit(h).cast("long") for h in sorted(set(his))])
     return own.select("series_id", "vals", F.explode(ends).alias("hi")).select("hi", "series_id", F.slice("vals", 1, (F.col("hi") - lo + 1).cast("int")).alias("vals"))
 
 
