@@ -100,18 +100,19 @@ class Walks:
     def of(self, rows: np.ndarray, sizes: np.ndarray) -> np.ndarray:
         """(rows, walks * keys) hashes of the sampled places of each embedding; row r holds sizes[r] bytes, then zeros."""
         steps = np.maximum(1, (1.8 * sizes).astype(np.int64))
-        wide = np.concatenate([rows, np.zeros((len(rows), 1), dtype=np.uint8)], axis=1)
+        # zeros as far as a pointer can go, so it needs no stop at the string's end
+        wide = np.zeros((len(rows), max(rows.shape[1], int(steps.max())) + 1), dtype=np.uint8)
+        wide[:, : rows.shape[1]] = rows
         base = np.arange(len(rows)) * wide.shape[1]
         flat, each = wide.ravel(), np.arange(len(rows))[:, None, None]
         out = np.empty((len(rows), self.walks, self.keys), dtype=np.uint64)
         embedded = np.empty((int(steps.max()), len(rows)), dtype=np.uint8)
         for w in range(self.walks):
             bits = self.bits(w, len(embedded))
-            at = np.zeros(len(rows), dtype=np.int64)
+            at = base.copy()
             for j in range(len(embedded)):
-                c = flat.take(base + at, out=embedded[j])
-                at += bits[j].take(c)
-                np.minimum(at, sizes, out=at)
+                c = flat.take(at, out=embedded[j], mode="clip")
+                at += bits[j].take(c, mode="clip")
             places = (self.places[w][None] * steps[:, None, None]).astype(np.int64)
             got = embedded[places, each].astype(np.uint64) + (places.astype(np.uint64) << np.uint64(8)) + np.uint64(1)
             out[:, w] = (got * self.salt[w][None]).sum(axis=2)
