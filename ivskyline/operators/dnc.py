@@ -13,6 +13,7 @@ from .assemble import cut
 from .merge import matrix
 
 GROUP = 20_000  # series that one task treats together; more are treated in blocks by the same kernel
+MEET = 8192  # series to a block where pairs of blocks meet: their number is squared, so blocks are never smaller than this
 WORD = 62  # flags in a long
 
 
@@ -41,6 +42,14 @@ def path_levels(packed: DataFrame, lo: int, his: list[int], kernel: str = "reduc
     return path_levels_distributed(packed, lo, his, -(-n // group), kernel, group) if n > group else _levelled(paths(packed, lo, his), lo, kernel)
 
 
+def distinct(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(distinct rows, the place of each row among them): equal series are blocked alike, so they are compared once. Decimals are left as they are."""
+    if values.dtype.kind == "O" or not len(values):
+        return values, np.arange(len(values))
+    rows, back = np.unique(values, axis=0, return_inverse=True)
+    return rows, back.reshape(-1)
+
+
 def _levelled(rows: DataFrame, lo: int, kernel: str) -> DataFrame:
     """Levels of the rows (hi, series_id, vals), a task to each right end."""
     run = KERNELS[kernel]
@@ -54,10 +63,10 @@ def _levelled(rows: DataFrame, lo: int, kernel: str) -> DataFrame:
     return rows.groupBy("hi").applyInArrow(one, f"hi long, k long, series_id {kind}")
 
 
-def path_levels_distributed(packed: DataFrame, lo: int, his: list[int], blocks: int, kernel: str = "shared", group: int = GROUP) -> DataFrame:
+def path_levels_distributed(packed: DataFrame, lo: int, his: list[int], blocks: int, kernel: str = "shared", group: int = GROUP, meet: int = MEET) -> DataFrame:
     """The same over blocks of series. What dominates a series on [k:hi], or something that dominates it in turn, is in its block's skyline there; so only series that the kernel finds in
     some element of their block's skylist can have a level, and only they need be looked at as dominators. While those of a path fit one task the kernel treats them
-    together. Beyond that each pair of blocks gives one flag for each k, and all flags must hold.
+    together. Beyond that they are dealt anew, into blocks of `group` series or of `meet` if that is more; each pair of blocks gives one flag for each k, and all flags must hold.
     """
     rows = paths(packed, lo, his)
     width = max(his) - lo + 1
@@ -83,15 +92,18 @@ def path_levels_distributed(packed: DataFrame, lo: int, his: list[int], blocks:
         weights = np.int64(1) << np.arange(WORD, dtype=np.int64)
         return [pa.array((wide[:, k * WORD : (k + 1) * WORD] * weights).sum(axis=1), pa.int64()) for k in range(words)]
 
+    # how many meet is known by now: pairs of the blocks from before would be as many as the square of their number, however few series each has
+    blocks = -(-most // max(group, meet))
     every = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
+    local = local.withColumn("b", F.pmod(F.xxhash64("series_id", F.lit(1)), F.lit(blocks)).cast("int"))
     targets = local.select("hi", F.col("b").alias("tb"), "series_id", "vals", every.alias("sb"))
     sources = local.select("hi", F.col("b").alias("sb"), "vals", every.alias("tb"))
 
     def cross(left: pa.Table, right: pa.Table) -> pa.Table:
         if not left.num_rows:
             return pa.table({"hi": pa.array([], pa.int64()), "series_id": left["series_id"], **{f: pa.array([], pa.int64()) for f in names}})
-        v = matrix(left["vals"])
-        free = kernels.unblocked(v, matrix(right["vals"])) if right.num_rows else np.ones(v.shape, dtype=bool)
+        (v, back), rivals = distinct(matrix(left["vals"])), distinct(matrix(right["vals"]))[0]
+        free = (kernels.unblocked(v, rivals) if len(rivals) else np.ones(v.shape, dtype=bool))[back]
         return pa.table({"hi": left["hi"], "series_id": left["series_id"], **dict(zip(names, as_words(free), strict=True))})
 
     met = targets.groupBy("hi", "tb", "sb").cogroup(sources.groupBy("hi", "tb", "sb")).applyInArrow(cross, f"hi long, series_id {kind}, {flag_types}")

@@ -3,6 +3,7 @@
 import contextlib
 import io
 import pathlib
+import re
 
 import duckdb
 import pandas as pd
@@ -157,3 +158,17 @@ def test_slices_of_few_bytes_give_what_one_gives(spark, sf):
     sky = otf.query(packed, 11, 15).cache()
     one = sorted(map(tuple, slide.witnesses(packed, sky, 11, 15).collect()))
     assert sorted(map(tuple, slide.witnesses(packed, sky, 11, 15, size=100).collect())) == one
+
+
+def test_blocks_that_meet_follow_from_how_many_series_are_left(spark, sf):
+    from ivskyline.operators import dnc
+
+    packed = W.k5(spark, sf, 11, 14).cache()
+    whole = sorted(map(tuple, dnc.path_levels(packed, 11, [13, 14], "shared").collect()))
+    for meet, blocks in ((20, None), (dnc.MEET, "0")):
+        df = dnc.path_levels_distributed(packed, 11, [13, 14], 50, "shared", group=3, meet=meet)
+        assert sorted(map(tuple, df.collect())) == whole
+        if blocks:  # 50 blocks of three series before; now all that are left meet in one
+            assert set(re.findall(r"sequence\(0, (\d+)", df._jdf.queryExecution().analyzed().toString())) == {blocks}
+    decimals = packed.withColumn("vals", F.expr("transform(vals, x -> cast(x as decimal(20,0)))"))
+    assert sorted(map(tuple, dnc.path_levels_distributed(decimals, 11, [13, 14], 50, "shared", group=3, meet=20).collect())) == whole
