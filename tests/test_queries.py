@@ -160,6 +160,15 @@ def test_slices_of_few_bytes_give_what_one_gives(spark, sf):
     assert sorted(map(tuple, slide.witnesses(packed, sky, 11, 15, size=100).collect())) == one
 
 
+@pytest.mark.parametrize("name", ["nrsky_five"])
+def test_the_five_series_come_from_a_table(spark, sf, name):
+    df = entry.queries()[name](spark, sf)
+    assert any(f.endswith("/events.parquet") for f in df.inputFiles())
+    c = duckdb.connect()
+    c.sql(f"create view events as select * from '{sf}/events.parquet'")
+    assert same(df.toPandas(), c.sql(entry.oracle_sql()[name]).df())
+
+
 def test_blocks_that_meet_follow_from_how_many_series_are_left(spark, sf):
     from ivskyline.operators import dnc
 
