@@ -160,7 +160,7 @@ def test_slices_of_few_bytes_give_what_one_gives(spark, sf):
     assert sorted(map(tuple, slide.witnesses(packed, sky, 11, 15, size=100).collect())) == one
 
 
-@pytest.mark.parametrize("name", ["nrsky_five"])
+@pytest.mark.parametrize("name", ["nrsky_five", "skylist_five"])
 def test_the_five_series_come_from_a_table(spark, sf, name):
     df = entry.queries()[name](spark, sf)
     assert any(f.endswith("/events.parquet") for f in df.inputFiles())
