@@ -53,6 +53,8 @@ MORE_RULES = (
 )
 RULES = BASE_RULES + MORE_RULES
 
+#: So many unseen pairs at most are broadcast, some 6 MB: enough for a small addition to a ledger. A first scan of a corpus moves its texts once, at any size.
+FEW = 20_000
 SPAN = "array<struct<start:int,kind:int,end:int>>"
 LEDGER = f"blob string, rules array<string>, found array<struct<rule:string,spans:{SPAN}>>"
 
@@ -100,7 +102,7 @@ def unseen(heads: DataFrame, ledger: DataFrame, rules=RULES) -> DataFrame:
     return todo.select("blob", "path", F.array_except(wanted, F.coalesce("seen", F.array().cast("array<string>"))).alias("rules")).where(F.size("rules") > 0)
 
 
-def scan(addressed: DataFrame, todo: DataFrame, rules=RULES, few: int = 200_000, watch: Observation | None = None) -> DataFrame:
+def scan(addressed: DataFrame, todo: DataFrame, rules=RULES, few: int = FEW, watch: Observation | None = None) -> DataFrame:
     """(blob, found): the rules of `todo` that find anything in a blob, with their spans. watch counts the texts that the regexes read.
 
     todo must be a written table: its rules are then values of a row, and no regex can be asked before the row is chosen.
@@ -118,7 +120,7 @@ def scan(addressed: DataFrame, todo: DataFrame, rules=RULES, few: int = 200_000,
     return spans.select("blob", F.filter(rows, lambda x: F.size(x["spans"]) > 0).alias("found"))
 
 
-def update(docs: DataFrame, ledger: str, path: str = "doc_id", text: str = "text", rules=RULES, few: int = 200_000, watch: Observation | None = None) -> DataFrame:
+def update(docs: DataFrame, ledger: str, path: str = "doc_id", text: str = "text", rules=RULES, few: int = FEW, watch: Observation | None = None) -> DataFrame:
     """Scans what the ledger at this path lacks and appends it. Returns (path, blob) of every row of docs."""
     addressed = blobs(docs, path, text)
     heads = written(addressed.select("path", "blob"), "heads")

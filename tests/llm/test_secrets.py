@@ -108,3 +108,13 @@ def test_odd_rows(spark, odd_docs, no_docs):
     assert [r.n_assign for r in out if r.doc_id is None] == [1]
     assert secrets.redacted(odd_docs).count() == 9 and secrets.redacted(odd_docs).columns == odd_docs.columns
     assert secrets.secret_scan(no_docs).count() == 0
+
+
+def test_a_first_scan_moves_its_texts_at_any_size(spark):
+    docs = spark.range(secrets.FEW + 1).selectExpr("id as doc_id", "concat('token=abcdefghijkl', id) as text")
+    addressed = secrets.blobs(docs, "doc_id", "text")
+    plans = []
+    for rows in (addressed, addressed.limit(100)):
+        todo = written(secrets.unseen(rows.select("path", "blob"), secrets.read_ledger(spark, "nowhere")), "unseen")
+        plans.append(secrets.scan(rows, todo)._jdf.queryExecution().optimizedPlan().toString().split("Join", 1)[1].splitlines()[0])
+    assert "broadcast" not in plans[0] and "shuffle_hash" in plans[0] and "broadcast" in plans[1]
