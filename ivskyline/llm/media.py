@@ -188,7 +188,7 @@ class _Parquet:
         self.fs, self.root = pafs.FileSystem.from_uri(uri)
         self.name, self.temporary = name, f"{self.root}/_temporary/{name}.{task.stageId()}-{task.taskAttemptId()}"
         self.out = self.fs.open_output_stream(self.temporary, compression=None)
-        self.writer = pq.ParquetWriter(self.out, schema, compression="zstd", compression_level=1, use_dictionary=False, write_statistics=False)
+        self.writer = pq.ParquetWriter(self.out, schema, compression="zstd", compression_level=1 if "tensor" in schema.names else 12, data_page_size=GROUP, use_dictionary=False, write_statistics=False)
 
     def add(self, columns: list, schema: pa.Schema) -> None:
         self.writer.write_table(pa.Table.from_arrays([c if isinstance(c, pa.Array) else pa.array(c, t) for c, t in zip(columns, schema.types, strict=True)], schema=schema), row_group_size=1 << 30)

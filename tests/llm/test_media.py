@@ -140,3 +140,12 @@ def test_files_roll(spark):
     media.store_tensors(spark, uri)
     rows = media.digests(spark, uri).collect()
     assert sorted(r.doc_id for r in rows) == list(range(60))
+
+
+def test_the_store_is_packed_closely(spark, sf, tmp_path):
+    docs = spark.read.parquet(f"{sf}/documents.parquet").coalesce(1)
+    media.store_media(docs, f"file://{tmp_path}/m")
+    files = sorted(tmp_path.glob("m/media-*.parquet"))
+    whole = pa.concat_tables([pq.read_table(f) for f in files])
+    pq.write_table(whole, tmp_path / "fast.parquet", compression="zstd", compression_level=1, use_dictionary=False, write_statistics=False)
+    assert sum(f.stat().st_size for f in files) < 0.85 * (tmp_path / "fast.parquet").stat().st_size
