@@ -5,9 +5,9 @@ within RADIUS bits, through covering tables, which finds close copies of any len
 that one could write reaches, by min-hashing: BANDS bands of ROWS minima, so that two of similarity s
 meet with probability 1 - (1 - s**ROWS)**BANDS, which is 0.9999 at 0.8. What meets is verified on the shingles' 64-bit hashes.
 
-In each bucket all members are compared with its least one. Buckets whose members are then in more than one component have
-their members of different components compared with one another, unless their sizes alone rule the similarity out. So every pair that meets is either
-compared or already in one component. Contents that many documents share and bands that many contents share are joined by broadcast.
+In each bucket all members are compared with its least one. The members of buckets that are then in more than one component are compared with those of other
+components where their prefixes (their rarest shingles) share one, which all similar pairs do. So every pair that meets is compared, already in one component, or too different for
+its prefixes to meet. Contents that many documents share and bands that many contents share are joined by broadcast.
 
 Texts of at most five words have one shingle, their whole. Null and empty texts, and those of blanks only, are one content.
 Null and repeated ids, very long texts, ties, extra columns and empty tables are treated as in `simhash`.
@@ -18,7 +18,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import joined, written
@@ -55,43 +55,101 @@ def bands(hashes: np.ndarray) -> np.ndarray:
     return out.view(np.int64)
 
 
+def parted(value) -> tuple[int, np.ndarray]:
+    """(hash of the content, its shingles) of a text."""
+    parts = (value.as_py() or "").encode("utf-8", "surrogatepass").lower().split()
+    return xxhash.xxh64_intdigest(b" ".join(parts), SEED), shingles(parts)
+
+
+def _long(x) -> pa.Array:
+    return pa.array(np.array(x, dtype=np.uint64).view(np.int64))
+
+
 def sketches(docs: DataFrame, doc: str, text: str) -> DataFrame:
-    """(doc_id, raw, node, fp, size, bands, shingles): node is the content's hash, fp its fingerprint, size the number of shingles."""
+    """(doc_id, raw, node, fp, size, bands): node is the content's hash, fp its fingerprint, size the number of shingles."""
 
     def run(batches):
         for whole in batches:
             for at in range(0, whole.num_rows, 512):
                 batch = whole.slice(at, 512)
-                node, fp, size, keys, own = [], [], [], [], []
+                node, fp, size, keys = [], [], [], []
                 for v in batch.column(2):
-                    parts = (v.as_py() or "").encode("utf-8", "surrogatepass").lower().split()
-                    s = shingles(parts)
-                    node.append(xxhash.xxh64_intdigest(b" ".join(parts), SEED))
+                    name, s = parted(v)
+                    node.append(name)
                     fp.append(majority(s))
                     size.append(len(s))
                     keys.append(bands(s) if len(s) else np.empty(0, np.int64))
-                    own.append(s.view(np.int64))
-                long = lambda x: pa.array(np.array(x, dtype=np.uint64).view(np.int64))
-                arrays = [batch.column(0), batch.column(1), long(node), long(fp), pa.array(size, pa.int64()), pa.array(keys, pa.list_(pa.int64())), pa.array(own, pa.list_(pa.int64()))]
-                yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "raw", "node", "fp", "size", "bands", "shingles"])
+                arrays = [batch.column(0), batch.column(1), _long(node), _long(fp), pa.array(size, pa.int64()), pa.array(keys, pa.list_(pa.int64()))]
+                yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "raw", "node", "fp", "size", "bands"])
+
+    return identified(docs, doc, text).mapInArrow(run, "doc_id long, raw long, node long, fp long, size long, bands array<long>")
+
+
+def _place(key: Column, bits: int) -> Column:
+    return F.pmod(F.xxhash64(key), F.lit(bits))
+
+
+def marks(keys: DataFrame, key: str, most: int = 1 << 26) -> tuple[np.ndarray, int]:
+    """(words, number of bits) of a filter that lets all these keys pass, and few others: some 16 bits a key, summed by tasks, at most 8 MB. Its size changes the work, not the links."""
+    bits = min(most, max(64, 1 << (16 * keys.count()).bit_length()))
+    at = keys.select(_place(F.col(key), bits).alias("at"))
+    rows = at.groupBy(F.shiftright("at", 6).alias("word")).agg(F.bit_or(F.expr("shiftleft(1L, cast(at & 63 as int))")).alias("set")).toArrow()
+    words = np.zeros(bits // 64, dtype=np.int64)
+    words[rows["word"].to_numpy()] = rows["set"].to_numpy()
+    return words, bits
 
-    return identified(docs, doc, text).mapInArrow(run, "doc_id long, raw long, node long, fp long, size long, bands array<long>, shingles array<long>")
 
+def shingled(nodes: DataFrame, docs: DataFrame, firsts: DataFrame, doc: str, text: str) -> DataFrame:
+    """(node, shingles) of these contents (node), each from one document that stands for it, so a content of many copies is not gathered.
 
-def verified(pairs: DataFrame, sketched: DataFrame, firsts: DataFrame, similarity: float) -> DataFrame:
-    """The pairs (u, v) of contents whose shingle sets are similar."""
-    nodes = pairs.select("u").union(pairs.select("v")).distinct().withColumnRenamed("u", "node")
-    # written first: while they are few, their size is then known and the shingles of all other documents stay where they lie
+    Shingles take more room than texts, so they are not stored with the sketches but made again, where the texts lie, for the documents that a filter lets pass.
+    """
     wanted = written(firsts.select("node", "least").join(nodes, "node").select(F.col("node").alias("w"), "least"), "wanted")
-    # one document stands for each content, so a content of many copies is not gathered
-    sets = sketched.join(wanted, (F.col("node") == F.col("w")) & F.col("doc_id").eqNullSafe(F.col("least")), "left_semi")
-    sets = written(sets.select("node", "shingles").dropDuplicates(["node"]), "shingles")
+    words, bits = marks(wanted, "least")
+    shared = docs.sparkSession.sparkContext.broadcast(words)
 
+    def run(batches):
+        for whole in batches:
+            at = whole.column(1).to_numpy()
+            passed = whole.filter(pa.array((shared.value[at >> 6] >> (at & 63)) & 1 == 1))
+            for k in range(0, passed.num_rows, 512):
+                batch = passed.slice(k, 512)
+                node, own = zip(*map(parted, batch.column(2)), strict=True)
+                yield pa.RecordBatch.from_arrays([batch.column(0), _long(node), pa.array([s.view(np.int64) for s in own], pa.list_(pa.int64()))], ["doc_id", "node", "shingles"])
+
+    rows = identified(docs, doc, text).select("doc_id", _place(F.col("doc_id"), bits).alias("at"), "text").mapInArrow(run, "doc_id long, node long, shingles array<long>")
+    sets = rows.join(wanted, (F.col("node") == F.col("w")) & F.col("doc_id").eqNullSafe(F.col("least")), "left_semi")
+    return written(sets.select("node", "shingles").dropDuplicates(["node"]), "shingles")
+
+
+def verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """The pairs (u, v) of contents whose shingle sets are similar. sets: (node, shingles)."""
     first, second = (sets.select(F.col("node").alias(k), F.col("shingles").alias(c)) for k, c in (("u", "a"), ("v", "b")))
     both = F.size(F.array_intersect("a", "b"))
     return pairs.join(second, "v").join(first, "u").where(both / (F.size("a") + F.size("b") - both) >= similarity).select("u", "v")
 
 
+def sharing(labels: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """(u, v): the contents of different labels that share a shingle of their prefixes, as all do whose similarity is reached. labels: (node, label).
+
+    Of two sets with |A & B| >= s |A|, whatever order shingles have, the first |A| - s |A| + 1 of each have one in common. Rare shingles come first, so those
+    that only one content has use the prefix up, and what all of a large group of mere relatives share stays out of it.
+    """
+    every = sets.select("node", F.size("shingles").alias("size"), F.explode("shingles").alias("shingle"))
+    known = every.groupBy("shingle").agg(F.count("*").alias("n")).where("n > 1")
+    held = every.join(known, "shingle").groupBy("node").agg(F.first("size").alias("size"), F.sort_array(F.collect_list(F.struct("n", "shingle"))).alias("held"))
+    # a millionth less, so that no rounding makes a prefix shorter
+    length = F.col("size") - F.ceil(F.col("size") * F.lit(similarity) - F.lit(1e-6)) + 1
+    left = F.greatest(length - (F.col("size") - F.size("held")), F.lit(0)).cast("int")
+    prefix = held.join(labels, "node").select("node", "label", "size", F.size("held").alias("shared"), F.posexplode(F.slice("held.shingle", F.lit(1), left)).alias("at", "shingle"))
+    # after is what a set has from this shingle on, so no more than the lesser of two is common if this is their first
+    prefix = written(prefix.select("node", "label", "size", "shingle", (F.col("shared") - F.col("at")).alias("after")), "prefixes")
+    a, b = prefix.alias("a"), prefix.alias("b")
+    fits = F.least("a.after", "b.after") >= (F.col("a.size") + F.col("b.size")) * F.lit(similarity / (1 + similarity)) - F.lit(1e-6)
+    met = a.join(b, (F.col("a.shingle") == F.col("b.shingle")) & (F.col("a.node") < F.col("b.node")) & (F.col("a.label") != F.col("b.label")) & fits)
+    return met.select(F.col("a.node").alias("u"), F.col("b.node").alias("v")).distinct()
+
+
 def by_fingerprint(contents: DataFrame, radius: int) -> DataFrame:
     """(u, v): contents of one fingerprint with the least of them, and the least of linked fingerprints with each other."""
     prints = written(contents.groupBy("fp").agg(F.min("node").alias("centre"), F.count("*").alias("n")), "fingerprints")
@@ -106,23 +164,22 @@ def near_copies(docs: DataFrame, doc: str = "doc_id", text: str = "text", simila
     sketched = written(sketches(docs, doc, text), "sketches")
     once = [F.first(c).alias(c) for c in ("fp", "size", "bands")]
     firsts = written(sketched.groupBy("node").agg(F.min("doc_id").alias("least"), F.count("*").alias("n"), *once), "contents")
-    keyed = firsts.select("node", "size", F.explode("bands").alias("band"))
+    keyed = firsts.select("node", F.explode("bands").alias("band"))
     crowded = written(keyed.groupBy("band").agg(F.min("node").alias("centre"), F.count("*").alias("n")).where("n > 1"), "bands")
     members = written(joined(keyed, "band", crowded, "n", keyed.count()), "members")
 
     star = members.where("node <> centre").select(F.col("centre").alias("u"), F.col("node").alias("v")).unionByName(by_fingerprint(firsts, radius)).distinct()
-    edges = written(verified(written(star, "pairs"), sketched, firsts, similarity), "links")
+    star = written(star, "pairs")
+    both = star.select(F.col("u").alias("node")).union(star.select(F.col("v").alias("node"))).distinct()
+    edges = written(verified(star, shingled(both, docs, firsts, doc, text), similarity), "links")
     linked = components(edges)
     roots = linked.select(F.col("node").alias("r"), "root")
-    labelled = members.join(roots, members["node"] == roots["r"], "left").select("band", "centre", "node", "size", F.coalesce("root", "node").alias("label"))
+    labelled = members.join(roots, members["node"] == roots["r"], "left").select("band", "centre", "node", F.coalesce("root", "node").alias("label"))
     several = labelled.groupBy("band").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select("band")
-    rest = written(labelled.where("node <> centre").join(several, "band"), "open")
-    a, b = rest.alias("a"), rest.alias("b")
-    fits = F.least("a.size", "b.size") >= F.greatest("a.size", "b.size") * F.lit(similarity)
-    cross = a.join(b, (F.col("a.band") == F.col("b.band")) & (F.col("a.node") < F.col("b.node")) & (F.col("a.label") != F.col("b.label")) & fits)
-    cross = written(cross.select(F.col("a.node").alias("u"), F.col("b.node").alias("v")).distinct(), "pairs")
-    if not cross.isEmpty():
-        linked = components(edges.unionByName(verified(cross, sketched, firsts, similarity)))
+    rest = written(labelled.where("node <> centre").join(several, "band").select("node", "label").distinct(), "open")
+    if not rest.isEmpty():
+        sets = shingled(rest.select("node"), docs, firsts, doc, text)
+        linked = components(edges.unionByName(verified(written(sharing(rest, sets, similarity), "pairs"), sets, similarity)))
     return named(sketched.select("doc_id", "raw", F.col("node").alias("content")), "content", firsts.select(F.col("node").alias("content"), "least", "n"), linked).select("doc_id", "raw", "root", "component_id")
 
 

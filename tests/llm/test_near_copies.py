@@ -59,3 +59,36 @@ def test_null_and_repeated_ids_lose_no_text(spark):
     assert b in texts and rows[4][1] in texts and rows[5][1] in texts and len(set(texts)) == len(texts)
     assert (a in texts) != (a + " more" in texts)
     assert len(kept) == len({r.root for r in N.near_copies(docs).collect()})
+
+
+def test_prefixes_lose_no_similar_pair_and_part_relatives(spark):
+    rng = np.random.default_rng(2)
+    base = np.unique(rng.integers(0, 2**62, 150))
+    sets = []
+    for k in range(60):  # from hardly changed to about half
+        own = base.copy()
+        at = rng.choice(len(base), int(rng.integers(1, 50)), replace=False)
+        own[at] = rng.integers(0, 2**62, len(at))
+        sets.append(np.unique(own[: int(rng.integers(120, 150))]))
+    sets += [np.array([k, 7]) for k in range(3)] + [np.array([9])]
+    rows = [(k, x.tolist()) for k, x in enumerate(sets)]
+    frame = spark.createDataFrame(rows, "node long, shingles array<long>").cache()
+    labels = spark.createDataFrame([(k, k // 2) for k in range(len(sets))], "node long, label long")
+    met = {tuple(r) for r in N.sharing(labels, frame, 0.8).collect()}
+    every = [(a, b) for a in range(len(sets)) for b in range(a + 1, len(sets)) if a // 2 != b // 2]
+    similar = {(a, b) for a, b in every if len(x := np.intersect1d(sets[a], sets[b])) / (len(sets[a]) + len(sets[b]) - len(x)) >= 0.8}
+    assert similar and similar <= met and len(met) < len(every) / 2
+
+
+def test_shingles_are_made_for_the_contents_asked_for_alone(spark, sf):
+    docs = table(spark, sf, "documents")
+    sketched = N.sketches(docs, "doc_id", "text").cache()
+    assert "shingles" not in sketched.columns
+    from pyspark.sql import functions as F
+
+    firsts = sketched.groupBy("node").agg(F.min("doc_id").alias("least")).cache()
+    some = firsts.where("node % 7 = 0").select("node").cache()
+    got = {r.node: r.shingles for r in N.shingled(some, docs, firsts, "doc_id", "text").collect()}
+    assert set(got) == {r.node for r in some.collect()}
+    sizes = {r.node: r["size"] for r in sketched.collect()}
+    assert all(len(v) == sizes[k] for k, v in got.items())
