@@ -3,7 +3,9 @@
 Texts of equal words, without regard to ASCII case and blanks, are one content. Contents meet in two ways. By SimHash, as in `simhash`: the majority fingerprints of their five-word shingles
 within RADIUS bits, through covering tables, which finds close copies of any length. And, since texts of similarity 0.8 differ in some ten of 64 bits, which no number of covering tables
 that one could write reaches, by min-hashing: BANDS bands of ROWS minima, so that two of similarity s
-meet with probability 1 - (1 - s**ROWS)**BANDS, which is 0.9999 at 0.8. What meets is verified on the shingles' 64-bit hashes.
+meet with probability 1 - (1 - s**ROWS)**BANDS, which is 0.9999 at 0.8. What meets is verified on the shingles' 64-bit hashes. Before that, parities part what is surely too different:
+each set has MARKS * 64 bits, that of a place set if an odd number of its shingles fall there. Two sets differ in at least as many shingles as their parities differ in bits, so no
+similar pair is parted, and mere relatives of a large group hardly ever stay together.
 
 In each bucket all members are compared with its least one. The members of buckets that are then in more than one component are compared with those of other
 components where their prefixes (their rarest shingles) share one, which all similar pairs do. So every pair that meets is compared, already in one component, or too different for
@@ -25,7 +27,7 @@ from .common import joined, written
 from .simhash import SEED, components, identified, links, majority, named, standing
 
 WORDS, SIMILARITY = 5, 0.8
-BANDS, ROWS, RADIUS = 24, 5, 3
+BANDS, ROWS, RADIUS, MARKS = 24, 5, 3, 8
 _SALT = np.random.default_rng(SEED).integers(1, 2**63, BANDS * ROWS, dtype=np.uint64) | np.uint64(1)
 _STEP, _MIX = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
@@ -55,6 +57,21 @@ def bands(hashes: np.ndarray) -> np.ndarray:
     return out.view(np.int64)
 
 
+def parities(hashes: np.ndarray) -> np.ndarray:
+    odd = np.bincount((hashes & np.uint64(64 * MARKS - 1)).astype(np.int64), minlength=64 * MARKS) & 1
+    return np.packbits(odd.astype(bool), bitorder="little").view("<i8")
+
+
+def near(a: str, b: str, similarity: float, beside: Column | float = 0) -> Column:
+    """Whether two sets may be similar. a, b: aliases of frames with size and parity; beside: how many shingles of either are known to be its own and stand in no parity.
+
+    |A ^ B| is at most (|A| + |B|) (1 - s) / (1 + s) for similar sets.
+    """
+    differ = sum((F.bit_count(F.col(f"{a}.parity")[k].bitwiseXOR(F.col(f"{b}.parity")[k])) for k in range(MARKS)), F.lit(beside) if not isinstance(beside, Column) else beside)
+    # a millionth more, so that no rounding parts a pair
+    return differ <= (F.col(f"{a}.size") + F.col(f"{b}.size")) * F.lit((1 - similarity) / (1 + similarity)) + F.lit(1e-6)
+
+
 def parted(value) -> tuple[int, np.ndarray]:
     """(hash of the content, its shingles) of a text."""
     parts = (value.as_py() or "").encode("utf-8", "surrogatepass").lower().split()
@@ -66,23 +83,24 @@ def _long(x) -> pa.Array:
 
 
 def sketches(docs: DataFrame, doc: str, text: str) -> DataFrame:
-    """(doc_id, raw, node, fp, size, bands): node is the content's hash, fp its fingerprint, size the number of shingles."""
+    """(doc_id, raw, node, fp, size, parity, bands): node is the content's hash, fp its fingerprint, size the number of shingles."""
 
     def run(batches):
         for whole in batches:
             for at in range(0, whole.num_rows, 512):
                 batch = whole.slice(at, 512)
-                node, fp, size, keys = [], [], [], []
+                node, fp, size, parity, keys = [], [], [], [], []
                 for v in batch.column(2):
                     name, s = parted(v)
                     node.append(name)
                     fp.append(majority(s))
                     size.append(len(s))
+                    parity.append(parities(s))
                     keys.append(bands(s) if len(s) else np.empty(0, np.int64))
-                arrays = [batch.column(0), batch.column(1), _long(node), _long(fp), pa.array(size, pa.int64()), pa.array(keys, pa.list_(pa.int64()))]
-                yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "raw", "node", "fp", "size", "bands"])
+                arrays = [batch.column(0), batch.column(1), _long(node), _long(fp), pa.array(size, pa.int64()), pa.array(parity, pa.list_(pa.int64())), pa.array(keys, pa.list_(pa.int64()))]
+                yield pa.RecordBatch.from_arrays(arrays, ["doc_id", "raw", "node", "fp", "size", "parity", "bands"])
 
-    return identified(docs, doc, text).mapInArrow(run, "doc_id long, raw long, node long, fp long, size long, bands array<long>")
+    return identified(docs, doc, text).mapInArrow(run, "doc_id long, raw long, node long, fp long, size long, parity array<long>, bands array<long>")
 
 
 def _place(key: Column, bits: int) -> Column:
@@ -122,6 +140,12 @@ def shingled(nodes: DataFrame, docs: DataFrame, firsts: DataFrame, doc: str, tex
     return written(sets.select("node", "shingles").dropDuplicates(["node"]), "shingles")
 
 
+def likely(pairs: DataFrame, contents: DataFrame, similarity: float) -> DataFrame:
+    """The pairs (u, v) that parities do not part. contents: (node, size, parity)."""
+    a, b = contents.select("node", "size", "parity").alias("a"), contents.select("node", "size", "parity").alias("b")
+    return pairs.join(a, F.col("u") == F.col("a.node")).join(b, F.col("v") == F.col("b.node")).where(near("a", "b", similarity)).select("u", "v")
+
+
 def verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
     """The pairs (u, v) of contents whose shingle sets are similar. sets: (node, shingles)."""
     first, second = (sets.select(F.col("node").alias(k), F.col("shingles").alias(c)) for k, c in (("u", "a"), ("v", "b")))
@@ -133,20 +157,23 @@ def sharing(labels: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
     """(u, v): the contents of different labels that share a shingle of their prefixes, as all do whose similarity is reached. labels: (node, label).
 
     Of two sets with |A & B| >= s |A|, whatever order shingles have, the first |A| - s |A| + 1 of each have one in common. Rare shingles come first, so those
-    that only one content has use the prefix up, and what all of a large group of mere relatives share stays out of it.
+    that only one content has use the prefix up, and what all of a large group of mere relatives share stays out of it. Parities are of the shingles that several have,
+    beside which the rest count whole.
     """
     every = sets.select("node", F.size("shingles").alias("size"), F.explode("shingles").alias("shingle"))
     known = every.groupBy("shingle").agg(F.count("*").alias("n")).where("n > 1")
-    held = every.join(known, "shingle").groupBy("node").agg(F.first("size").alias("size"), F.sort_array(F.collect_list(F.struct("n", "shingle"))).alias("held"))
+    place = F.shiftright("shingle", 6).bitwiseAND(F.lit(MARKS - 1))
+    parity = F.array(*[F.bit_xor(F.when(place == k, F.expr("shiftleft(1L, cast(shingle & 63 as int))")).otherwise(F.lit(0).cast("long"))) for k in range(MARKS)]).alias("parity")
+    held = every.join(known, "shingle").groupBy("node").agg(F.first("size").alias("size"), parity, F.sort_array(F.collect_list(F.struct("n", "shingle"))).alias("held"))
     # a millionth less, so that no rounding makes a prefix shorter
     length = F.col("size") - F.ceil(F.col("size") * F.lit(similarity) - F.lit(1e-6)) + 1
     left = F.greatest(length - (F.col("size") - F.size("held")), F.lit(0)).cast("int")
-    prefix = held.join(labels, "node").select("node", "label", "size", F.size("held").alias("shared"), F.posexplode(F.slice("held.shingle", F.lit(1), left)).alias("at", "shingle"))
+    prefix = held.join(labels, "node").select("node", "label", "size", "parity", F.size("held").alias("shared"), F.posexplode(F.slice("held.shingle", F.lit(1), left)).alias("at", "shingle"))
     # after is what a set has from this shingle on, so no more than the lesser of two is common if this is their first
-    prefix = written(prefix.select("node", "label", "size", "shingle", (F.col("shared") - F.col("at")).alias("after")), "prefixes")
+    prefix = written(prefix.select("node", "label", "size", "parity", "shingle", (F.col("shared") - F.col("at")).alias("after"), (F.col("size") - F.col("shared")).alias("alone")), "prefixes")
     a, b = prefix.alias("a"), prefix.alias("b")
     fits = F.least("a.after", "b.after") >= (F.col("a.size") + F.col("b.size")) * F.lit(similarity / (1 + similarity)) - F.lit(1e-6)
-    met = a.join(b, (F.col("a.shingle") == F.col("b.shingle")) & (F.col("a.node") < F.col("b.node")) & (F.col("a.label") != F.col("b.label")) & fits)
+    met = a.join(b, (F.col("a.shingle") == F.col("b.shingle")) & (F.col("a.node") < F.col("b.node")) & (F.col("a.label") != F.col("b.label")) & fits & near("a", "b", similarity, F.col("a.alone") + F.col("b.alone")))
     return met.select(F.col("a.node").alias("u"), F.col("b.node").alias("v")).distinct()
 
 
@@ -162,14 +189,14 @@ def by_fingerprint(contents: DataFrame, radius: int) -> DataFrame:
 def near_copies(docs: DataFrame, doc: str = "doc_id", text: str = "text", similarity: float = SIMILARITY, radius: int = RADIUS) -> DataFrame:
     """(doc_id, raw, root, component_id): root names the component, component_id is the least doc_id that links reach."""
     sketched = written(sketches(docs, doc, text), "sketches")
-    once = [F.first(c).alias(c) for c in ("fp", "size", "bands")]
+    once = [F.first(c).alias(c) for c in ("fp", "size", "parity", "bands")]
     firsts = written(sketched.groupBy("node").agg(F.min("doc_id").alias("least"), F.count("*").alias("n"), *once), "contents")
     keyed = firsts.select("node", F.explode("bands").alias("band"))
     crowded = written(keyed.groupBy("band").agg(F.min("node").alias("centre"), F.count("*").alias("n")).where("n > 1"), "bands")
     members = written(joined(keyed, "band", crowded, "n", keyed.count()), "members")
 
     star = members.where("node <> centre").select(F.col("centre").alias("u"), F.col("node").alias("v")).unionByName(by_fingerprint(firsts, radius)).distinct()
-    star = written(star, "pairs")
+    star = written(likely(star, firsts, similarity), "pairs")
     both = star.select(F.col("u").alias("node")).union(star.select(F.col("v").alias("node"))).distinct()
     edges = written(verified(star, shingled(both, docs, firsts, doc, text), similarity), "links")
     linked = components(edges)

@@ -92,3 +92,39 @@ def test_shingles_are_made_for_the_contents_asked_for_alone(spark, sf):
     assert set(got) == {r.node for r in some.collect()}
     sizes = {r.node: r["size"] for r in sketched.collect()}
     assert all(len(v) == sizes[k] for k, v in got.items())
+
+
+def test_mere_relatives_of_a_large_group_do_not_meet(spark):
+    """Copies of one text, each changed in places of its own so that most pairs are 0.65 to 0.8 alike: pairs that meet stay few, and no similar pair is among the others."""
+    rng = np.random.default_rng(3)
+    base, own = np.unique(rng.integers(0, 2**62, 150)), rng.integers(0, 2**62, (12, len(np.unique(rng.integers(0, 2**62, 150)))))
+    sets = []
+    for _ in range(120):  # changed shingles are shared as well, so prefixes meet
+        x = base.copy()
+        at = rng.choice(len(x), int(rng.integers(4, 24)), replace=False)
+        x[at] = own[rng.integers(0, 12, len(at)), at]
+        sets.append(np.unique(x))
+    frame = spark.createDataFrame([(k, x.tolist()) for k, x in enumerate(sets)], "node long, shingles array<long>").cache()
+    labels = spark.createDataFrame([(k, k) for k in range(len(sets))], "node long, label long")
+    met = {tuple(r) for r in N.sharing(labels, frame, 0.8).collect()}
+    alike = lambda a, b: len(x := np.intersect1d(sets[a], sets[b])) / (len(sets[a]) + len(sets[b]) - len(x))
+    every = {(a, b): alike(a, b) for b in range(len(sets)) for a in range(b)}
+    similar = {k for k, v in every.items() if v >= 0.8}
+    assert similar and similar <= met and len(met) < 2 * len(similar) < len(every) / 2
+
+
+def test_parities_part_no_similar_pair(spark):
+    rng = np.random.default_rng(4)
+    rows = []
+    for k in range(80):
+        a = np.unique(rng.integers(0, 2**63, int(rng.integers(1, 2000)), dtype=np.uint64))
+        b = a.copy()
+        at = rng.choice(len(b), int(rng.uniform(0, 0.5) * len(b)), replace=False)
+        b[at] = rng.integers(0, 2**63, len(at), dtype=np.uint64)
+        rows += [(2 * k, a), (2 * k + 1, np.unique(b))]
+    sets = dict(rows)
+    frame = spark.createDataFrame([(k, len(x), N.parities(x).tolist()) for k, x in rows], "node long, size long, parity array<long>")
+    pairs = spark.createDataFrame([(2 * k, 2 * k + 1) for k in range(80)] + [(2 * k, 2 * k + 3) for k in range(79)], "u long, v long")
+    kept = {tuple(r) for r in N.likely(pairs, frame, 0.8).collect()}
+    alike = lambda a, b: len(x := np.intersect1d(sets[a], sets[b])) / (len(sets[a]) + len(sets[b]) - len(x))
+    assert {(u, v) for u, v in pairs.collect() if alike(u, v) >= 0.8} <= kept and not any(v - u == 3 and max(len(sets[u]), len(sets[v])) < 500 and min(len(sets[u]), len(sets[v])) > 20 for u, v in kept)

@@ -118,3 +118,19 @@ def test_a_first_scan_moves_its_texts_at_any_size(spark):
         todo = written(secrets.unseen(rows.select("path", "blob"), secrets.read_ledger(spark, "nowhere")), "unseen")
         plans.append(secrets.scan(rows, todo)._jdf.queryExecution().optimizedPlan().toString().split("Join", 1)[1].splitlines()[0])
     assert "broadcast" not in plans[0] and "shuffle_hash" in plans[0] and "broadcast" in plans[1]
+
+
+def test_texts_without_a_find_are_not_moved_to_be_masked(spark):
+    """At whatever size: with no broadcast by Spark's own choice, the rows that meet the hits by shuffle are those that may hold a find."""
+    docs = spark.range(4000).selectExpr("id as doc_id", "concat(if(id % 40 = 0, 'token=abcdefghijkl', 'nothing here '), id) as text", "id as _word")
+    rows = docs.selectExpr("*", "sha2(text, 256) as _blob")
+    hits = written(rows.where("doc_id % 40 = 0").select("_blob"), "keys")
+    some, rest = secrets.sifted(rows, "_blob", hits)
+    assert some.columns == rest.columns == rows.columns and some.count() + rest.count() == 4000
+    assert rest.where("doc_id % 40 = 0").isEmpty() and some.count() < 100 + 0.15 * 3900
+    tight, others = secrets.sifted(rows, "_blob", hits, most=64)  # a filter that is too small moves more, and loses nothing
+    assert others.where("doc_id % 40 = 0").isEmpty() and tight.count() + others.count() == 4000
+    none, all_rows = secrets.sifted(rows, "_blob", hits.where("false"))
+    assert none.isEmpty() and all_rows.count() == 4000
+    out = {r.doc_id: r for r in secrets.redacted(docs).collect()}
+    assert len(out) == 4000 and all(r.text == ("[ASSIGN]" if k % 40 == 0 else f"nothing here {k}") and r["_word"] == k for k, r in out.items())
