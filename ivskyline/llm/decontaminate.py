@@ -41,6 +41,8 @@ GRAM, PART, LEAST = 8, 4, 16
 #: The share of an item's length in seeds, on places no further apart than its edits allow, that lays a window.
 SHARE = 0.1
 PAIRS = 1 << 22
+#: Fewer pairs than these are verified one by one.
+FEW = 24
 
 
 def normal(text: str) -> bytes:
@@ -79,6 +81,65 @@ def edit_distance_within(item: bytes, window: bytes) -> tuple[int, int]:
     return best, end
 
 
+def edit_distances_within(pairs: list[tuple[bytes, bytes]]) -> list[tuple[int, int]]:
+    """edit_distance_within of each (item, window): those whose items fill as many words of 64 bits go side by side, column by column."""
+    out: list[tuple[int, int]] = [(0, 0)] * len(pairs)
+    groups: dict[int, list[int]] = defaultdict(list)
+    for k, (item, _) in enumerate(pairs):
+        groups[-(-len(item) // 64)].append(k)
+    for words, own in groups.items():
+        own.sort(key=lambda k: -len(pairs[k][1]))
+        most = max(1, 4096 // max(1, words))  # 8 MB of places
+        for low in range(0, len(own), most):
+            part = own[low : low + most]
+            out_of = _side_by_side([pairs[k] for k in part], words) if words and len(part) >= FEW else [None] * len(part)
+            for k, v in zip(part, out_of, strict=True):
+                out[k] = v or edit_distance_within(*pairs[k])
+    return out
+
+
+def _side_by_side(pairs: list[tuple[bytes, bytes]], words: int) -> list[tuple[int, int] | None]:
+    """For pairs whose windows come longest first. None for the last few whose windows go on when all others have ended."""
+    one, bit = np.uint64(1), np.uint64(63)
+    of: dict[bytes, int] = {}
+    own = np.array([of.setdefault(item, len(of)) for item, _ in pairs]) * 256
+    places = np.zeros((words, len(of) * 256), dtype=np.uint64)
+    for item, n in of.items():
+        at = np.arange(len(item))
+        np.bitwise_or.at(places, (at // 64, 256 * n + np.frombuffer(item, dtype=np.uint8).astype(np.int64)), one << (at % 64).astype(np.uint64))
+    sizes = [len(w) for _, w in pairs]
+    text = np.ascontiguousarray(_padded([w for _, w in pairs]).T[: sizes[FEW - 1]])
+    score = np.array([len(item) for item, _ in pairs], dtype=np.int64)
+    top = ((score - 1) % 64).astype(np.uint64)
+    best, end = score.copy(), np.zeros(len(pairs), dtype=np.int64)
+    plus = [np.full(len(pairs), np.iinfo(np.uint64).max) for _ in range(words)]
+    minus = [np.zeros(len(pairs), dtype=np.uint64) for _ in range(words)]
+    none, n = np.zeros(len(pairs), dtype=np.uint64), len(pairs)
+    for j in range(len(text)):
+        while sizes[n - 1] <= j:
+            n -= 1
+        at, up, down = own[:n] + text[j, :n], none[:n], none[:n]
+        for w in range(words):
+            eq, p, m = places[w].take(at), plus[w][:n], minus[w][:n]
+            x = eq | m
+            eq |= down
+            d = (((eq & p) + p) ^ p) | eq
+            h_plus, h_minus = m | ~(d | p), p & d
+            if w == words - 1:
+                score[:n] += ((h_plus >> top[:n]) & one).view(np.int64)
+                score[:n] -= ((h_minus >> top[:n]) & one).view(np.int64)
+            else:
+                after = h_plus >> bit, h_minus >> bit
+            shifted, lower = (h_plus << one) | up, (h_minus << one) | down
+            plus[w][:n], minus[w][:n] = lower | ~(x | shifted), shifted & x
+            if w < words - 1:
+                up, down = after
+        less = np.flatnonzero(score[:n] < best[:n])
+        if len(less):
+            best[less], end[less] = score[less], j + 1
+    return [v if size <= len(text) else None for v, size in zip(zip(best.tolist(), end.tolist(), strict=True), sizes, strict=True)]
+
+
 #: Share of places in which the embeddings of an item and of a passage at the full ratio agree (measured), and windows to an item's length.
 AGREEMENT, STRIDE = 0.3, 40
 
@@ -166,6 +227,11 @@ class Index:
         self.shift = np.uint32(32 - 22)
         self.seen = np.zeros(1 << 22, dtype=bool)
         self.seen[self.hashes >> self.shift] = True
+        # where the hashes of each place of seen begin, and how many share one at most
+        self.first = np.zeros(1 << 22, dtype=np.int32)
+        beginning = np.flatnonzero(np.diff(self.hashes >> self.shift, prepend=np.uint32(1 << 22)))
+        self.first[self.hashes[beginning] >> self.shift] = beginning
+        self.most = int(np.diff(beginning, append=len(self.hashes)).max()) if len(beginning) else 0
         self.sizes = np.array([len(t) for _, t in self.items], dtype=np.int64)
         self.slack = (ratio * self.sizes).astype(np.int64)
         self.need = np.maximum(1, (SHARE * self.sizes).astype(np.int64))
@@ -174,6 +240,16 @@ class Index:
         parts = [[t for _, t in self.items[k : k + 4096]] for k in range(0, len(self.items), 4096)]
         self.keys = np.concatenate([self.walks.of(_padded(part), np.array([len(t) for t in part])) for part in parts]) if parts else None
 
+    def _entry(self, h: np.ndarray) -> np.ndarray:
+        """Where each of these hashes, all on places that are seen, stands among the index's if it is one of them."""
+        if self.most > 8:
+            return np.minimum(np.searchsorted(self.hashes, h), len(self.hashes) - 1)
+        at = self.first.take(h >> self.shift)
+        for _ in range(self.most - 1):
+            at += self.hashes.take(at) < h
+            np.minimum(at, len(self.hashes) - 1, out=at)
+        return at
+
     def windows(self, data: np.ndarray, begins: np.ndarray) -> set[tuple[int, int, int]]:
         """(text, item, start in the text) of the windows that the seeds in data point to; text d lies from begins[d] on."""
         if len(data) <= 2 * PART or not len(self.items):
@@ -181,7 +257,7 @@ class Index:
         hits, entries = [], []
         for h in seeds(data, False):
             hit = np.flatnonzero(self.seen.take(h >> self.shift))
-            at = np.minimum(np.searchsorted(self.hashes, h[hit]), len(self.hashes) - 1)
+            at = self._entry(h[hit])
             own = self.hashes[at] == h[hit]
             hits.append(hit[own])
             entries.append(at[own])
@@ -273,19 +349,35 @@ class Index:
                 near[-1][3] = start
             else:
                 near.append([d, n, start, start])
+        for k in range(0, len(near), 4096):
+            self._verify(near[k : k + 4096], texts, out)
+        return [sorted((key, *v) for key, v in o.items()) for o in out]
+
+
+    def _verify(self, near: list[list[int]], texts: list[bytes], out: list[dict[int, tuple[int, int, int]]]) -> None:
+        """Puts the items that are within the ratio in these windows, each at its closest place, into out."""
+        whole: set[tuple[int, int]] = {(d, key) for d in {x[0] for x in near} for key, v in out[d].items() if v[0] == 0}
+        places, open_ = [], []
         for d, n, first, last in near:
             key, item = self.items[n]
-            size, slack = len(item), int(self.slack[n])
-            best = out[d].get(key)
-            if best is not None and best[0] == 0:
+            if (d, key) in whole:
                 continue
-            a = max(0, first - slack)
-            window = texts[d][a : last + size + slack]
+            a = max(0, first - int(self.slack[n]))
+            window = texts[d][a : last + len(item) + int(self.slack[n])]
             p = window.find(item)
-            distance, end = (0, p + size) if p >= 0 else edit_distance_within(item, window)
-            if distance <= slack and (best is None or distance < best[0]):
-                out[d][key] = (distance, max(0, a + end - size), a + end)
-        return [sorted((key, *v) for key, v in o.items()) for o in out]
+            if p >= 0:
+                whole.add((d, key))
+                places.append((d, n, a, (0, p + len(item))))
+            else:
+                places.append((d, n, a, None))
+                open_.append((item, window))
+        distances = iter(edit_distances_within(open_))
+        for d, n, a, exact in places:
+            key, item = self.items[n]
+            distance, end = exact or next(distances)
+            best = out[d].get(key)
+            if distance <= self.slack[n] and (best is None or distance < best[0]):
+                out[d][key] = (distance, max(0, a + end - len(item)), a + end)
 
 
 def benchmark_slices(benchmark: DataFrame, item: str, text: str, slice_bytes: int) -> Iterator[list[tuple[int, bytes]]]:

@@ -171,3 +171,28 @@ def test_odd_rows(spark, odd_docs, no_docs):
 @pytest.mark.parametrize("text", ["", "   ", "!!!"])
 def test_normal_form(text):
     assert D.normal(text) == b""
+
+
+def test_windows_side_by_side_have_the_distances_of_each_alone(monkeypatch):
+    rng = np.random.default_rng(12)
+    word = lambda n: bytes(rng.integers(97, 101, n).astype(np.uint8))
+    items = [word(int(n)) for n in [1, 16, 63, 64, 65, 127, 128, 129, 200, 320, 400]]
+    pairs = []
+    for k in range(700):
+        item = items[k % len(items)]
+        text = edited(rng, item.decode(), int(rng.integers(0, 1 + len(item) // 3))).encode() if k % 3 else word(int(rng.integers(1, 300)))
+        pairs.append((item, word(int(rng.integers(0, 60))) + text + word(int(rng.integers(1, 60)))))
+    pairs += [(items[9], word(5000)), (word(9000), word(90)), (items[3], b"")]
+    want = [D.edit_distance_within(*p) for p in pairs]
+    alone = []
+    monkeypatch.setattr(D, "edit_distance_within", lambda *p, real=D.edit_distance_within: alone.append(1) or real(*p))
+    assert D.edit_distances_within(pairs) == want and len(alone) < len(pairs) / 2
+    assert D.edit_distances_within([]) == []
+
+
+def test_hashes_that_share_a_place_are_told_apart():
+    index = D.Index([(k, D.normal(prose(np.random.default_rng(k), 30))) for k in range(300)])
+    assert index.most > 1 and (index._entry(index.hashes) == np.arange(len(index.hashes))).all()
+    other = np.setdiff1d(index.hashes + np.uint32(1), index.hashes)
+    other = other[index.seen[other >> index.shift]]
+    assert len(other) and not (index.hashes[index._entry(other)] == other).any()
